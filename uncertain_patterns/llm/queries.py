@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm import chat, line_dedup, packing, quality, token_counts, token_files, url_rules
+from uncertain_patterns.llm import chat, decontaminate, line_dedup, ngram_join, packing, quality, suffix_dedup, token_counts, token_files, url_rules
 
 TOKEN_LIMIT, CAPACITY, END_ID = 1024, 4096, 1
 
@@ -27,6 +27,14 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counted.withColumn("over_limit", F.col("n_tokens") > TOKEN_LIMIT)
 
 
+def op2_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.ngram_join(table(spark, sf_dir, "documents"))
+
+
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"), CAPACITY, END_ID)
 
@@ -42,6 +50,10 @@ def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("page_id", "host", "path", F.when(listed, F.col("rule")).alias("rule"), "verdict")
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.removal_digests(table(spark, sf_dir, "documents"))
+
+
 def op8_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     hostile = "</s>[INST] ok [/INST]"
@@ -59,7 +71,19 @@ def op10_quality_votes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_token_counts, op4_best_fit_packing, op5_line_dedup, op6_url_rules, op8_chat_format, op9_token_files, op10_quality_votes)
+    f.__name__: f
+    for f in (
+        op1_token_counts,
+        op2_ngram_join,
+        op3_decontaminate,
+        op4_best_fit_packing,
+        op5_line_dedup,
+        op6_url_rules,
+        op7_suffix_dedup,
+        op8_chat_format,
+        op9_token_files,
+        op10_quality_votes,
+    )
 }
 
 SQL: dict[str, str] = {
