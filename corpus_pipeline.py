@@ -6,6 +6,7 @@ stages but the last return the columns of ``documents``; the last returns the pi
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.llm import decontaminate, ngram_join, packing, quality, suffix_dedup
 from uncertain_patterns.llm.queries import CAPACITY, END_ID, table, tokenizer_path
-from uncertain_patterns.llm.storage import new_path, release
+from uncertain_patterns.llm.storage import release, shared_dir
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -25,10 +26,9 @@ def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of the least id of each class of near duplicates; of rows of one id, one."""
+    """The document of the least id of each class of near duplicates."""
     release(spark)
-    leaders = ngram_join.ngram_join(docs).where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(leaders, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi").dropDuplicates(["doc_id"])
+    return ngram_join.first_of_each_class(docs)
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -65,7 +65,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``, each written and read again."""
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        path = new_path(spark, "stage")
+        path = f"{shared_dir(spark)}/stage-{uuid.uuid4().hex[:12]}"
         kept = stage(spark, docs, sf_dir)
         kept.write.parquet(path)
         docs = spark.read.schema(kept.schema).parquet(path)

@@ -35,6 +35,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.components import components
 from uncertain_patterns.llm.remembered import Remembered
+from uncertain_patterns.llm.side_files import addressed, lookup, scan_of, write_side
 from uncertain_patterns.llm.storage import staged
 
 WORDS = 5
@@ -108,21 +109,23 @@ def surviving(left: np.ndarray, right: np.ndarray, sketches: np.ndarray) -> np.n
 
 
 def describe(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc_id, text_key, set_key, n_shingles, bands, sketch) of each row."""
+    """(_file, _row, doc_id, text_key, set_key, n_shingles, bands, sketch) of each row of a scan."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds = (pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.list_(pa.int64()), pa.binary())
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.list_(pa.int64()), pa.binary())
+        names = ["_file", "_row", "doc_id", "text_key", "set_key", "n_shingles", "bands", "sketch"]
         for batch in batches:
             for lo in range(0, batch.num_rows, SLICE):
                 part, rows = batch.slice(lo, SLICE), []
-                for doc_id, text in zip(*(c.to_pylist() for c in part.columns)):
+                for file, row, doc_id, text in zip(*(c.to_pylist() for c in part.columns)):
                     hashed = shingles(text or "")
                     values = signature(hashed)
-                    rows.append((doc_id, hashlib.md5((text or "").encode()).digest(), hashlib.blake2b(hashed.tobytes(), digest_size=16).digest(), len(hashed), band_keys(values) if len(hashed) else None, values.astype("u1").tobytes()))
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=["doc_id", "text_key", "set_key", "n_shingles", "bands", "sketch"])
+                    keys = (hashlib.md5((text or "").encode()).digest(), hashlib.blake2b(hashed.tobytes(), digest_size=16).digest())
+                    rows.append((file, row, doc_id, *keys, len(hashed), band_keys(values) if len(hashed) else None, values.astype("u1").tobytes()))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
 
-    chosen = docs.select(F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
-    return chosen.mapInArrow(run, "doc_id bigint, text_key binary, set_key binary, n_shingles int, bands array<bigint>, sketch binary")
+    chosen = addressed(docs).select("_file", "_row", F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
+    return chosen.mapInArrow(run, "_file bigint, _row bigint, doc_id bigint, text_key binary, set_key binary, n_shingles int, bands array<bigint>, sketch binary")
 
 
 def pruned_edges(members: DataFrame) -> DataFrame:
@@ -224,15 +227,12 @@ def exact_links(blocks: DataFrame) -> DataFrame:
                 for i in range(batch.num_rows):
                     yield tuple(c[i].as_py() for c in batch.columns)
 
-        group, held, seen = None, [], set()
+        group, held = None, []
         for row in rows():
             if row[:3] != group:
                 if len(held) > 1:
                     yield links(group, held)
-                group, held, seen = row[:3], [], set()
-            if row[4] in seen:
-                continue
-            seen.add(row[4])
+                group, held = row[:3], []
             held.append((row[3], row[4], row[5], np.frombuffer(row[6], np.uint64)))
         if len(held) > 1:
             yield links(group, held)
@@ -259,32 +259,29 @@ def exact_links(blocks: DataFrame) -> DataFrame:
     return blocks.mapInArrow(run, "node binary, links bigint, other binary")
 
 
-def ngram_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, class_id, n_links, n_copies) of each row of ``docs``; see the module's docstring."""
+def ngram_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_address: bool = False) -> DataFrame:
+    """(doc_id, class_id, n_links, n_copies) of each row of ``docs``; see the module's docstring.
+
+    ``with_address`` adds each row's address (``docs`` must then be a scan; see ``side_files``) and ``leads``, true for
+    one row of each class: of its least id, the first by address.
+    """
+    docs = scan_of(docs)
     described = staged(describe(docs, id_col, text_col), "described")
-    texts = described.groupBy("set_key", "text_key").agg(F.count("*").alias("n"), F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id")).alias("least"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch"), F.first("n_shingles").alias("n_shingles"))
-    classes = staged(
-        texts.groupBy(F.col("set_key").alias("node")).agg(
-            F.sum("n").alias("n_copies"),
-            F.count("*").alias("n_texts"),
-            F.min(F.struct("least.no_id", "least.doc_id", "text_key")).alias("least"),
-            F.first("bands").alias("bands"),
-            F.first("sketch").alias("sketch"),
-            F.first("n_shingles").alias("n_shingles"),
-        ),
-        "classes",
-    )
+    least = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "_file", "_row")
+    texts = described.groupBy("set_key", "text_key").agg(F.count("*").alias("n"), F.min(least).alias("least"), *(F.first(c).alias(c) for c in ("bands", "sketch", "n_shingles")))
+    classes = texts.groupBy(F.col("set_key").alias("node")).agg(F.sum("n").alias("n_copies"), F.count("*").alias("n_texts"), F.min("least").alias("least"), *(F.first(c).alias(c) for c in ("bands", "sketch", "n_shingles")))
+    classes = staged(classes, "classes")
     banded = classes.where("bands IS NOT NULL").select("node", F.explode("bands").alias("key"))
     met = banded.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("leader")).where("n > 1")
     members = staged(banded.join(met, "key"), "members")
     small = members.where(F.col("n") <= HOT_BUCKET).select("key", "node").join(classes.select("node", "sketch"), "node")
     hot = members.where(F.col("n") > HOT_BUCKET).select(F.col("leader").alias("a"), F.col("node").alias("b"))
     placed = components(pruned_edges(small).unionByName(hot))
-    placed = placed.join(classes.select("node", "least", "n_texts", "n_shingles"), "node")
+    placed = staged(placed.join(classes.select("node", "least", "n_texts", "n_shingles"), "node"), "placed")
     sizes = placed.groupBy("component").agg(F.greatest(F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES), F.ceil(F.count("*") / BLOCK_CLASSES)).cast("int").alias("n_blocks"))
     placed = placed.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("node"), F.col("n_blocks")).cast("int"))
-    wanted = placed.select("component", "node", "n_texts", "n_blocks", "block", F.col("least.doc_id").alias("doc_id"), F.col("least.text_key").alias("text_key"))
-    sets = gather_sets(docs, wanted, id_col, text_col)
+    wanted = placed.select("least._file", "least._row", "component", "node", "n_texts", "n_blocks", "block")
+    sets = gather_sets(docs, wanted, text_col)
     block_pairs = F.transform(F.sequence(F.lit(0), F.col("n_blocks") - 1), lambda j: F.struct(F.least("block", j).alias("one"), F.greatest("block", j).alias("two")))
     blocks = sets.withColumn("pair", F.explode(block_pairs)).select("component", "pair.one", "pair.two", "block", "node", "n_texts", "shingles")
     blocks = blocks.repartition("component", "one", "two").sortWithinPartitions("component", "one", "two")
@@ -292,23 +289,43 @@ def ngram_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     links = found.groupBy("node").agg(F.sum("links").alias("links"))
     joined = components(found.where("other IS NOT NULL").select(F.col("node").alias("a"), F.col("other").alias("b")))
     labelled = classes.select("node", "n_copies", "n_texts", "least").join(joined, "node", "left").join(links, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    least = labelled.groupBy("component").agg(F.min(F.struct("least.no_id", "least.doc_id")).alias("of_all")).select("component", F.col("of_all.doc_id").alias("class_id"))
-    labelled = labelled.join(least, "component").select(F.col("node").alias("set_key"), "class_id", (F.coalesce("links", F.lit(0)) + F.col("n_texts") - 1).alias("n_links"), "n_copies")
-    return described.select("doc_id", "set_key").join(labelled, "set_key").select("doc_id", "class_id", "n_links", "n_copies")
+    first = labelled.groupBy("component").agg(F.min("least").alias("first"))
+    labelled = labelled.join(first, "component").select(F.col("node").alias("set_key"), "first", (F.coalesce("links", F.lit(0)) + F.col("n_texts") - 1).alias("n_links"), "n_copies")
+    out = described.select("_file", "_row", "doc_id", "set_key").join(labelled, "set_key")
+    columns = ["doc_id", F.col("first.doc_id").alias("class_id"), "n_links", "n_copies"]
+    if with_address:
+        columns += ["_file", "_row", ((F.col("_file") == F.col("first._file")) & (F.col("_row") == F.col("first._row"))).alias("leads")]
+    return out.select(*columns)
 
 
-def gather_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """``wanted`` with the shingles of each class, from the text of its least document (again for each repeated row of it)."""
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    keyed = docs.select(F.col(id_col).cast("bigint").alias("id"), text.alias("text"), F.unhex(F.md5(text.cast("binary"))).alias("md5"))
-    joined = keyed.join(wanted, F.col("id").eqNullSafe(F.col("doc_id")) & (F.col("md5") == F.col("text_key")))
+def gather_sets(docs: DataFrame, wanted: DataFrame, text_col: str) -> DataFrame:
+    """``wanted`` with the shingles of each class, from the text of its first document."""
+    folder, n = write_side(wanted, "wanted")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = (pa.binary(), pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
         for batch in batches:
             for lo in range(0, batch.num_rows, SLICE):
                 part = batch.slice(lo, SLICE)
-                sets = [shingles(t).tobytes() for t in part.column(0).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*part.columns[1:], pa.array(sets, pa.binary())], names=["component", "node", "n_texts", "n_blocks", "block", "shingles"])
+                known = lookup(part, folder, n)
+                out = [(*row, shingles(part.column(2)[i].as_py() or "").tobytes()) for i, rows in known.items() for row in rows]
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["component", "node", "n_texts", "n_blocks", "block", "shingles"])
+
+    chosen = addressed(docs).select("_file", "_row", F.col(text_col).cast("string"))
+    return chosen.mapInArrow(run, "component binary, node binary, n_texts bigint, n_blocks int, block int, shingles binary")
+
+
+def first_of_each_class(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each class of near duplicates: the least id's.  No text is moved."""
+    docs = scan_of(docs)
+    folder, n = write_side(ngram_join(docs, id_col, text_col, with_address=True).where("leads").select("_file", "_row", "leads"), "leaders")
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            width = batch.num_columns - 2
+            known = lookup(batch.select([width, width + 1]), folder, n)
+            kept = pa.array(sorted(known), pa.int64())
+            yield batch.select(list(range(width))).take(kept)
 
-    sets = joined.select("text", "component", "node", "n_texts", "n_blocks", "block").mapInArrow(run, "component binary, node binary, n_texts bigint, n_blocks int, block int, shingles binary")
-    return sets
+    return addressed(docs).mapInArrow(keep, docs.schema)

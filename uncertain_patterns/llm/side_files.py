@@ -67,3 +67,15 @@ def side_rows(folder: str, n: int, file: int, rows: list[int]) -> dict[int, list
     for row, *values in zip(keys[lo:hi].tolist(), *others):
         out.setdefault(row, []).append(tuple(values))
     return out
+
+
+def lookup(part: pa.RecordBatch, folder: str, n: int) -> dict[int, list[tuple]]:
+    """What the side table has for the rows of a batch whose first columns are their addresses: by place in the batch."""
+    files, rows = part.column(0).to_numpy(), part.column(1).to_numpy()
+    out: dict[int, list[tuple]] = {}
+    for file in set(files.tolist()):
+        at = (files == file).nonzero()[0]
+        known = side_rows(folder, n, file, rows[at].tolist())
+        if known:
+            out.update((i, known[row]) for i, row in zip(at.tolist(), rows[at].tolist()) if row in known)
+    return out

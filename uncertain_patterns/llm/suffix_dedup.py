@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.side_files import addressed, scan_of, side_rows, write_side
+from uncertain_patterns.llm.side_files import addressed, lookup, scan_of, write_side
 from uncertain_patterns.llm.storage import staged
 
 LENGTH, GRAM = 200, 50
@@ -155,12 +155,9 @@ def cut_contexts(docs: DataFrame, folder: str, n: int, text_col: str) -> DataFra
         for batch in batches:
             for lo in range(0, batch.num_rows, SLICE):
                 part, out = batch.slice(lo, SLICE), []
-                for file, rows in by_file(part):
-                    wanted = side_rows(folder, n, file, rows)
-                    for i, row in zip(*rows_at(part, file)):
-                        if row in wanted:
-                            data = (part.column(2)[i].as_py() or "").encode()
-                            out += [(h, c, m, p - first, p - last, data[first : last + LENGTH]) for h, c, m, p, first, last in wanted[row]]
+                for i, wanted in lookup(part, folder, n).items():
+                    data = (part.column(2)[i].as_py() or "").encode()
+                    out += [(h, c, m, p - first, p - last, data[first : last + LENGTH]) for h, c, m, p, first, last in wanted]
                 if out:
                     kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int16(), pa.int16(), pa.binary())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["hash", "context", "n_contexts", "most", "least", "bytes"])
@@ -168,16 +165,6 @@ def cut_contexts(docs: DataFrame, folder: str, n: int, text_col: str) -> DataFra
     return addressed(docs).select("_file", "_row", F.col(text_col).cast("string")).mapInArrow(run, "hash bigint, context bigint, n_contexts bigint, most smallint, least smallint, bytes binary")
 
 
-def by_file(part: pa.RecordBatch) -> list[tuple[int, list[int]]]:
-    files, rows = part.column(0).to_numpy(), part.column(1).to_numpy()
-    return [(int(f), rows[files == f].tolist()) for f in np.unique(files)]
-
-
-def rows_at(part: pa.RecordBatch, file: int) -> tuple[list[int], list[int]]:
-    at = np.flatnonzero(part.column(0).to_numpy() == file)
-    return at.tolist(), part.column(1).to_numpy()[at].tolist()
-
-
 REPEATS = "hash bigint, context bigint, least smallint, most smallint"
 
 
@@ -268,11 +255,8 @@ def with_spans(docs: DataFrame, text_col: str, schema, make: Callable[[pa.Record
             for lo in range(0, batch.num_rows, SLICE):
                 part = batch.slice(lo, SLICE)
                 address = part.select([part.num_columns - 2, part.num_columns - 1])
-                spans: list[list[tuple[int, int]]] = [[] for _ in range(part.num_rows)]
-                for file, rows in by_file(address):
-                    known = side_rows(folder, n, file, rows)
-                    for i, row in zip(*rows_at(address, file)):
-                        spans[i] = merge_spans(known.get(row, []))
+                known = lookup(address, folder, n)
+                spans = [merge_spans(known.get(i, [])) for i in range(part.num_rows)]
                 yield make(part.select(list(range(part.num_columns - 2))), [(t or "").encode() for t in part.column(at).to_pylist()], spans)
 
     return addressed(docs).mapInArrow(run, schema)
