@@ -12,6 +12,7 @@ gives no rows and the prior accuracies; other columns stay as they are.
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -25,47 +26,49 @@ LEAST_WORDS = 50
 FEATURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
+def let(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use`` of a value that is computed once, however often ``use`` names it."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
 def with_features(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with the counts of FEATURES, base_failed, and the helpers that votes use; one projection."""
+    """``docs`` with the counts of FEATURES, base_failed, and the helpers that votes use; projections only.
+
+    A window of three words is known by its 64-bit hash.
+    """
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    count = lambda pattern: F.regexp_count(text, F.lit(pattern))
     # characters of white space other than these six are word characters
-    words = F.filter(F.split(text, r"[\x20\x09-\x0D]+"), lambda w: w != "")
-    out = docs.withColumn("_words", words)
+    out = docs.withColumn("_words", F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), ""))
     n = F.size("_words")
-    triples = F.when(n >= 3, F.zip_with(F.zip_with(F.slice("_words", 1, n - 2), F.slice("_words", 2, n - 2), lambda a, b: F.concat(a, F.lit(" "), b)), F.slice("_words", 3, n - 2), lambda ab, c: F.concat(ab, F.lit(" "), c))).otherwise(F.array().cast("array<string>"))
+    windows = F.transform(F.arrays_zip(F.slice("_words", 1, n - 2), F.slice("_words", 2, n - 2), F.slice("_words", 3, n - 2)), lambda w: F.xxhash64(w))
+    out = out.withColumn("_windows", F.when(n >= 3, windows).otherwise(F.array().cast("array<bigint>")))
     lines = F.filter(F.split(text, "\n"), lambda line: F.rlike(line, F.lit(WORD)))
-    out = out.withColumns({"_triples": triples, "_lines": lines})
-    return (
-        out.withColumns(
-            {
-                "n_words": n.cast("bigint"),
-                "word_chars": F.length(F.regexp_replace(text, r"[\x20\x09-\x0D]+", "")).cast("bigint"),
-                "n_symbols": (F.length(text) - F.length(F.translate(text, "#*$%&|<>", ""))).cast("bigint"),
-                "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("bigint"),
-                "n_repeat_words": F.when(F.size(F.array_distinct("_triples")) < F.size("_triples"), repeated_cover(F.col("_triples"))).otherwise(F.lit(0)).cast("bigint"),
-                "_caps": F.length(text) - F.length(F.regexp_replace(text, r"\p{Lu}", "")),
-                "_marks": F.length(text) - F.length(F.translate(text, "!?", "")),
-                "_stops": F.length(text) - F.length(F.translate(text, ".", "")),
-                "_digits": F.length(text) - F.length(F.translate(text, "0123456789", "")),
-            }
-        )
-        .withColumn("base_failed", (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
-        .drop("_words", "_triples", "_lines")
+    out = out.withColumns(
+        {
+            "n_words": n.cast("bigint"),
+            "word_chars": F.length(F.array_join("_words", "")).cast("bigint"),
+            "n_symbols": count(SYMBOL_CLASS).cast("bigint"),
+            "n_dup_lines": let(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("bigint"),
+            "n_repeat_words": F.when(F.size(F.array_distinct("_windows")) < F.size("_windows"), repeated_cover(F.col("_windows"))).otherwise(F.lit(0)).cast("bigint"),
+            "_caps": count(r"\p{Lu}"),
+            "_marks": count("[!?]"),
+            "_stops": count("[.]"),
+            "_digits": count("[0-9]"),
+        }
     )
+    failed = (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
+    return out.drop("_words", "_windows").withColumn("base_failed", failed)
 
 
-def repeated_cover(triples: Column) -> Column:
+def repeated_cover(windows: Column) -> Column:
     """Words in windows that occur twice or more: sorted with their places, windows like a neighbour's are repeated;
     in order of place, each adds the words up to the next one, three at most."""
-    placed = F.array_sort(F.transform(triples, lambda t, i: F.struct(t.alias("t"), i.alias("i"))))
-    nothing = F.lit(None).cast("struct<t:string,i:int>")
-    with_left = F.zip_with(placed, F.concat(F.array(nothing), F.slice(placed, 1, F.size(placed) - 1)), lambda a, b: F.struct(a["i"].alias("i"), a["t"].alias("t"), F.coalesce(a["t"] == b["t"], F.lit(False)).alias("same")))
-    last = F.lit(None).cast("struct<i:int,t:string,same:boolean>")
-    places = F.array_sort(
-        F.array_compact(F.zip_with(with_left, F.concat(F.slice(with_left, 2, F.size(placed)), F.array(last)), lambda a, b: F.when(a["same"] | F.coalesce(b["same"], F.lit(False)), a["i"])))
-    )
-    gaps = F.zip_with(places, F.concat(F.slice(places, 2, F.size(places)), F.array(F.lit(2**30))), lambda a, b: F.least(b - a, F.lit(3)))
-    return F.aggregate(gaps, F.lit(0), lambda s, g: s + g)
+    placed = F.sort_array(F.transform(windows, lambda w, i: F.struct(w.alias("w"), i.alias("i"))))
+    like = lambda s, x, k: F.coalesce(F.get(s, k)["w"] == x["w"], F.lit(False))
+    repeated = let(placed, lambda s: F.sort_array(F.array_compact(F.transform(s, lambda x, k: F.when(like(s, x, k - 1) | like(s, x, k + 1), x["i"])))))
+    added = let(repeated, lambda s: F.transform(s, lambda i, k: F.coalesce(F.least(F.get(s, k + 1) - i, F.lit(3)), F.lit(3))))
+    return F.aggregate(added, F.lit(0), lambda a, x: a + x)
 
 
 def default_votes() -> dict[str, Column]:
