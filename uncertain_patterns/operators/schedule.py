@@ -31,7 +31,7 @@ def ranked(pairs: DataFrame, min_sup: float, order: str = "cbr", eps: float = EP
     out = pairs.withColumn("cost", evaluation_cost(F.col("x").cast("double"), min_sup, eps, delta))
     out = out.withColumn("cbr", cost_by_benefit(F.col("cost"), F.col("bound")))
     by = {"cbr": F.col("cbr"), "cost": F.col("cost"), "benefit": -F.col("bound"), "none": F.lit(0)}[order]
-    return out.withColumn("_by", by).withColumn("rank", F.row_number().over(W.partitionBy("pid").orderBy("_by", "graph_id"))).drop("_by")
+    return out.withColumn("_by", F.round(by, 9)).withColumn("rank", F.row_number().over(W.partitionBy("pid").orderBy("_by", "graph_id"))).drop("_by")
 
 
 def running(pairs: DataFrame) -> DataFrame:

@@ -153,7 +153,7 @@ def conv_turns(spark: SparkSession, sf_dir: str) -> GraphDB:
     gap = F.col("v_turn") - F.col("u_turn")
     pairs = u.join(v, "graph_id").where(gap.isin(1, 2))
     return assemble(
-        pairs.select("graph_id", F.col("u_turn").cast("string").alias("u_key"), "u_label", F.col("v_turn").cast("string").alias("v_key"), "v_label", F.when(gap == 1, "next").otherwise("skip").alias("e_label"), (1 / (gap + F.col("u_len") / 200)).alias("p")), "conv_turns"
+        pairs.select("graph_id", F.col("u_turn").cast("string").alias("u_key"), "u_label", F.col("v_turn").cast("string").alias("v_key"), "v_label", F.when(gap == 1, "next").otherwise("skip").alias("e_label"), F.try_divide(F.lit(1.0), gap + F.col("u_len") / 200).alias("p")), "conv_turns"
     )
 
 
