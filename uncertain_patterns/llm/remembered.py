@@ -29,3 +29,19 @@ class Remembered:
     def look_up(self, keys: list[str], make: Callable[[list[str]], list]) -> list:
         self.learn(set(keys), make)
         return list(map(self.young.__getitem__, keys))
+
+
+class Computed(dict):
+    """A dictionary that computes what it lacks.  ``trim`` between pieces of work empties it when it has grown too large."""
+
+    def __init__(self, make: Callable, entries: int):
+        super().__init__()
+        self.make, self.entries = make, entries
+
+    def __missing__(self, key):
+        value = self[key] = self.make(key)
+        return value
+
+    def trim(self) -> None:
+        if len(self) > self.entries:
+            self.clear()

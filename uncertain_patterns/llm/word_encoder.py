@@ -17,11 +17,12 @@ from array import array
 import regex
 from tokenizers import Tokenizer
 
-from uncertain_patterns.llm.remembered import Remembered
+from uncertain_patterns.llm.remembered import Computed
+from uncertain_patterns.llm.token_counts import byte_alphabet
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one task has one core
 
-CACHE_ENTRIES = 250_000
+CACHE_ENTRIES = 400_000
 #: A character outside the blocks where the regex module, Python and the library agree on classes, normal form and case;
 #: the library itself encodes the texts that have one.
 ODD = regex.compile(r"[^\u0000-\u0377\u0384-\u038A\u038C\u038E-\u03A1\u03A3-\u052F\u2010-\u2027\u2030-\u205E\u20A0-\u20BF\u2190-\u21FF\u3041-\u3096\u30A0-\u30FF\u4E00-\u9FA5\uAC00-\uD7A3\uFF01-\uFF5E]")
@@ -41,21 +42,17 @@ class WordEncoder:
         added = sorted(((t["content"], t["id"]) for t in spec["added_tokens"]), key=lambda t: -len(t[0]))
         self.added = {text: array("I", [i]).tobytes() for text, i in added}
         self.find_added = regex.compile("(" + "|".join(regex.escape(t) for t, _ in added) + ")") if added else None
-        self.by_word, self.by_stretch = Remembered(CACHE_ENTRIES), Remembered(CACHE_ENTRIES)
-
-    def encode_new_words(self, words: list[str]) -> list[bytes]:
-        out: list[bytes] = []
-        for lo in range(0, len(words), 8192):
-            part = words[lo : lo + 8192]
-            got = self.library.encode_batch_fast(part, add_special_tokens=False)
-            out += [array("I", e.ids).tobytes() for e in got]
-        return out
+        self.by_word, self.by_stretch = Computed(self.encode_word, CACHE_ENTRIES), Computed(self.encode_stretch, CACHE_ENTRIES)
+        self.byte_names = dict(enumerate(byte_alphabet()))
+
+    def encode_word(self, word: str) -> bytes:
+        mapped = word if word.isalpha() and word.isascii() else word.encode().decode("latin-1").translate(self.byte_names)
+        return array("I", [t.id for t in self.library.model.tokenize(mapped)]).tobytes()
 
-    def encode_stretches(self, stretches: list[str]) -> list[bytes]:
+    def encode_stretch(self, stretch: str) -> bytes:
         """Ids of normalised text; no word is cut, as no pattern of the split takes white space."""
-        cut = [self.pattern.findall(s) for s in stretches]
-        self.by_word.learn(set().union(*cut), self.encode_new_words)
-        return [b"".join(map(self.by_word.young.__getitem__, words)) for words in cut]
+        words = self.pattern.findall(stretch)
+        return self.by_word[words[0]] if len(words) == 1 else b"".join(map(self.by_word.__getitem__, words))
 
     def encode(self, texts: list[str], end_id: int | None = None) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers, ``end_id`` after them."""
@@ -69,9 +66,11 @@ class WordEncoder:
                 continue
             parts = self.find_added.split(text) if self.find_added is not None and "<|" in text else [text]
             cut.append([[p] if k % 2 else self.stretches(p) for k, p in enumerate(parts)])
-        self.by_stretch.learn({s for parts in cut for p in parts[::2] for s in p}, self.encode_stretches)
-        known = self.by_stretch.young
-        return [b"".join((self.added.get(p[0]) or self.by_library(p[0])) if k % 2 else b"".join(map(known.__getitem__, p)) for k, p in enumerate(parts)) + end for parts in cut]
+        known = self.by_stretch.__getitem__
+        out = [b"".join((self.added.get(p[0]) or self.by_library(p[0])) if k % 2 else b"".join(map(known, p)) for k, p in enumerate(parts)) + end for parts in cut]
+        self.by_stretch.trim()
+        self.by_word.trim()
+        return out
 
     def by_library(self, text: str) -> bytes:
         return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
