@@ -15,6 +15,7 @@ its seed; repeated documents or items are each reported; empty tables give no ro
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Callable, Iterator
 from functools import reduce
 
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.remembered import Remembered
+from uncertain_patterns.llm.remembered import Computed
 
 SEED_WORDS, LEAST_SEEDS = 3, 8
 BLOCK_WORDS = 1_000_000
@@ -126,11 +127,19 @@ class Seeds:
         hit = self.unique[at] == keys
         return places[hit], at[hit]
 
-    def leaks(self, ids: np.ndarray, threshold: float) -> list[tuple[int, float, int, int, int]]:
-        """(item's number, score, first and last word, seeds hit) of each passage that aligns well enough."""
+    def all_leaks(self, ids: np.ndarray, starts: np.ndarray, threshold: float) -> Iterator[tuple[int, list[tuple]]]:
+        """(number, leaks) of each text that holds a seed; texts after each other as ``Reader.read`` gives them."""
         places, seeds = self.find(ids)
-        if not len(places):
-            return []
+        order = np.argsort(places, kind="stable")
+        places, seeds = places[order], seeds[order]
+        owner = np.searchsorted(starts, places, "right") - 1
+        for i in np.unique(owner).tolist():
+            lo, hi = np.searchsorted(owner, [i, i + 1])
+            start, end = starts[i], starts[i + 1] - 1
+            yield i, self.leaks(ids[start:end], places[lo:hi] - start, seeds[lo:hi], threshold)
+
+    def leaks(self, ids: np.ndarray, places: np.ndarray, seeds: np.ndarray, threshold: float) -> list[tuple[int, float, int, int, int]]:
+        """(item's number, score, first and last word, seeds hit) of each passage that aligns well enough."""
         sizes = self.bounds[seeds + 1] - self.bounds[seeds]
         entry = np.repeat(self.bounds[seeds], sizes) + (np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes))
         owner, place = self.owner[entry], np.repeat(places, sizes)
@@ -156,16 +165,27 @@ class Reader:
     """Documents as numbers of a block's words, -1 for all others."""
 
     def __init__(self, words: dict[str, int]):
-        self.words, self.known = words, Remembered(CACHE_ENTRIES)
-
-    def number(self, stretches: list[str]) -> list[int]:
-        return [self.words.get(w, -1) if (w := plain_word(s)) else -2 for s in stretches]
-
-    def read(self, texts: list[str]) -> list[np.ndarray]:
-        cut = [t.split() for t in texts]
-        self.known.learn(set().union(*cut), self.number)
-        known = self.known.young
-        return [ids[ids != -2] for ids in (np.fromiter(map(known.__getitem__, s), np.int64, len(s)) for s in cut)]
+        self.words, self.known = words, Computed(self.number, CACHE_ENTRIES)
+
+    def number(self, stretch: str) -> int:
+        return self.words.get(w, -1) if (w := plain_word(stretch)) else -2
+
+    def read(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The words of all texts after each other, a gap after each that no seed spans, and where each text starts."""
+        known, numbers, sizes = self.known.__getitem__, array("q"), []
+        for text in texts:
+            before = len(numbers)
+            numbers.extend(map(known, text.split()))
+            numbers.append(-1)
+            sizes.append(len(numbers) - before)
+        self.known.trim()
+        ids = np.frombuffer(numbers, np.int64)
+        starts = np.cumsum([0, *sizes])
+        none = ids == -2
+        if none.any():
+            starts = starts - np.r_[0, np.cumsum(none)][starts]
+            ids = ids[~none]
+        return ids, starts
 
 
 def blocks(benchmark: DataFrame, id_col: str, text_col: str) -> Iterator[Seeds]:
@@ -190,8 +210,8 @@ def count_seeds(docs: DataFrame, seeds: Seeds, text_col: str) -> np.ndarray:
         reader, total = Reader(seeds.words), np.zeros(len(seeds.unique), np.int64)
         for batch in batches:
             for lo in range(0, batch.num_rows, SLICE):
-                for ids in reader.read([t or "" for t in batch.slice(lo, SLICE).column(0).to_pylist()]):
-                    total += np.bincount(seeds.find(ids)[1], minlength=len(total))
+                ids, _ = reader.read([t or "" for t in batch.slice(lo, SLICE).column(0).to_pylist()])
+                total += np.bincount(seeds.find(ids)[1], minlength=len(total))
         met = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(met, pa.int64()), pa.array(total[met], pa.int64())], names=["seed", "n"])
 
@@ -224,8 +244,10 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHO
                 for lo in range(0, batch.num_rows, SLICE):
                     part = batch.slice(lo, SLICE)
                     texts = [t or "" for t in part.column(1).to_pylist()]
-                    for doc_id, text, ids in zip(part.column(0).to_pylist(), texts, reader.read(texts)):
-                        if leaks := seeds.leaks(ids, threshold):
+                    doc_ids = part.column(0).to_pylist()
+                    for i, leaks in seeds.all_leaks(*reader.read(texts), threshold):
+                        doc_id, text = doc_ids[i], texts[i]
+                        if leaks:
                             spans = [m.span() for m in _stretch.finditer(text) if plain_word(m[0])]
                             rows += [(doc_id, seeds.ids[k], score, n, spans[a][0], spans[b - 1][1]) for k, score, a, b, n in leaks]
                 if rows:
@@ -250,8 +272,10 @@ def drop_leaking(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
             for batch in batches:
                 for lo in range(0, batch.num_rows, SLICE):
                     part = batch.slice(lo, SLICE)
-                    clean = [not seeds.leaks(ids, threshold) for ids in reader.read([t or "" for t in part.column(at).to_pylist()])]
-                    yield part.filter(pa.array(clean, pa.bool_()))
+                    clean = np.ones(part.num_rows, bool)
+                    for i, leaks in seeds.all_leaks(*reader.read([t or "" for t in part.column(at).to_pylist()]), threshold):
+                        clean[i] = not leaks
+                    yield part.filter(pa.array(clean))
 
         return keep
 
