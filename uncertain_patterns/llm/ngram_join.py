@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.components import components
-from uncertain_patterns.llm.remembered import Remembered
+from uncertain_patterns.llm.remembered import Computed
 from uncertain_patterns.llm.side_files import addressed, lookup, scan_of, write_side
 from uncertain_patterns.llm.storage import staged
 
@@ -45,12 +45,12 @@ BANDS, ROWS = 40, 5
 TOLERANCE = 1e-6
 STEP = 40
 HOT_BUCKET = 512
-BLOCK_SHINGLES, BLOCK_CLASSES = 1_500_000, 1536
-CACHE_ENTRIES = 300_000
+BLOCK_SHINGLES, BLOCK_CLASSES = 1_000_000, 1024
+CACHE_ENTRIES = 100_000
 SLICE = 256
 _mixing = np.random.default_rng(20_240_229).integers(1, 2**63, size=(4, BANDS * ROWS), dtype=np.uint64)
 ADD, MULTIPLY, JOIN = _mixing[0][:, None], (_mixing[1] | np.uint64(1))[:, None], (_mixing[2] | np.uint64(1)).reshape(BANDS, ROWS)
-_hashes = Remembered(CACHE_ENTRIES)
+_hashes = Computed(xxhash.xxh3_64_intdigest, CACHE_ENTRIES)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -63,7 +63,8 @@ def shingles(text: str) -> np.ndarray:
     words = text.lower().split()
     if not words:
         return np.array([], np.uint64)
-    h = np.fromiter(_hashes.look_up(words, lambda new: list(map(xxhash.xxh3_64_intdigest, new))), np.uint64, len(words))
+    h = np.fromiter(map(_hashes.__getitem__, words), np.uint64, len(words))
+    _hashes.trim()
     n = min(WORDS, len(words))
     out = np.full(len(words) - n + 1, n, np.uint64)
     with np.errstate(over="ignore"):
@@ -186,7 +187,8 @@ def root(parent: dict[int, int], x: int) -> int:
 
 
 def similar_in_block(sets: list[np.ndarray], first: np.ndarray, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Exact links (i, j) between sets, with i in the first block (``first``) and j in the second; within one block i < j.
+    """Exact links between sets, (i repeated, j) for one i after the other: i in the first block (``first``) and j in the
+    second; within one block i < j.
 
     Shingles that only one set has add nothing; the others are columns of an incidence matrix, some at a time.
     """
@@ -201,7 +203,7 @@ def similar_in_block(sets: list[np.ndarray], first: np.ndarray, same: bool) -> I
     owner, number = owner[order], number[order]
     ones, others = np.flatnonzero(first), np.flatnonzero(first if same else ~first)
     common = np.zeros((len(ones), len(others)), np.float32)
-    width = max(256, min(4096, 8_000_000 // max(1, len(sets))))
+    width = max(256, min(4096, 2_000_000 // max(1, len(sets))))
     for lo in range(0, int(shared.sum()), width):
         a, b = np.searchsorted(number, [lo, lo + width])
         x = np.zeros((len(sets), width), np.float32)
@@ -241,17 +243,16 @@ def exact_links(blocks: DataFrame) -> DataFrame:
         _, one, two = group
         first = np.array([h[0] == one for h in held])
         nodes, weight = [h[1] for h in held], np.array([h[2] for h in held], np.int64)
-        total, parent = np.zeros(len(held), np.int64), {}
+        total, part = np.zeros(len(held), np.int64), np.arange(len(held))
         edges = []
         if first.any() and (one == two or not first.all()):
             for i, j in similar_in_block([h[3] for h in held], first, one == two):
-                np.add.at(total, i, weight[j])
-                np.add.at(total, j, weight[i])
-                for a, b in zip(i.tolist(), j.tolist()):
-                    x, y = root(parent, a), root(parent, b)
-                    if x != y:
-                        parent[y] = x
-                        edges.append((a, b))
+                total[i[0]] += weight[j].sum()
+                total[j] += weight[i[0]]
+                a = int(i[0])
+                while len(j := j[part[j] != part[a]]):
+                    edges.append((a, int(j[0])))
+                    part[part == part[j[0]]] = part[a]
         linked = np.flatnonzero(total)
         out = [(nodes[i], int(total[i]), None) for i in linked] + [(nodes[a], 0, nodes[b]) for a, b in edges]
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*out)) or [(), (), ()], (pa.binary(), pa.int64(), pa.binary()))], names=["node", "links", "other"])
