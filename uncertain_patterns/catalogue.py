@@ -217,7 +217,7 @@ def exact_support(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def esup1(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     i = index_of(spark, sf_dir, name)
-    sums = i.edges.groupBy("key").agg(F.round(F.sum("p_key") / i.n, 6).alias("esup"))
+    sums = i.edges.groupBy("key").agg(F.round(F.sum("p_key") / i.n, 5).alias("esup"))
     return sums.join(ix.label_triples(i.labelled), "key").select("lu", "lv", "le", "esup")
 
 

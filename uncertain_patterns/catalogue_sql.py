@@ -131,7 +131,7 @@ def _sql() -> dict[str, str]:
                    (SELECT round(min(p), 6) FROM g_edges) AS p_min, (SELECT round(avg(p), 6) FROM g_edges) AS p_avg, (SELECT round(max(p), 6) FROM g_edges) AS p_max
             FROM per_graph JOIN per_vertex USING (graph_id)"""
         out[f"edge_index_{name}"] = f"{database_sql(name)}{_INDEX} {_INDEX_OUT}"
-        out[f"esup1_{name}"] = f"{database_sql(name)}{_INDEX} SELECT lu, lv, le, round(sum(p_key) / max(n), 6) AS esup FROM entries, g_size GROUP BY lu, lv, le"
+        out[f"esup1_{name}"] = f"{database_sql(name)}{_INDEX} SELECT lu, lv, le, round(sum(p_key) / max(n), 5) AS esup FROM entries, g_size GROUP BY lu, lv, le"
     for name in c.PATHS:
         out[f"path_pairs_{name}"] = f"""{database_sql(name)}{_ADJ}
             SELECT DISTINCT x.graph_id, 2::BIGINT AS len, least(x.lb, y.lb) AS la, greatest(x.lb, y.lb) AS lb FROM adj x JOIN adj y ON x.graph_id = y.graph_id AND x.a = y.a AND x.eid < y.eid

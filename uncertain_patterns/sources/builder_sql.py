@@ -5,7 +5,7 @@ from __future__ import annotations
 _LINES = """lines AS (SELECT l.*, r_name FROM lineitem l JOIN supplier ON s_suppkey = l_suppkey JOIN nation ON n_nationkey = s_nationkey JOIN region ON r_regionkey = n_regionkey)"""
 _EVENT_P = "1 / (1 + value / 50)"
 _ADJACENT = """SELECT graph_id, words[i] AS u_key, words[i] AS u_label, words[i + 1] AS v_key, words[i + 1] AS v_label, 'adj' AS e_label, 0.5::DOUBLE AS p
-    FROM (SELECT graph_id, words, unnest(range(1, len(words))) AS i FROM listed)"""
+    FROM (SELECT graph_id, words, unnest(range(1, len(words))) AS i FROM g_listed)"""
 
 RAW_SQL: dict[str, str] = {
     "order_flow": f"""{_LINES}, raw AS (
@@ -22,8 +22,8 @@ RAW_SQL: dict[str, str] = {
     "user_trans": f"""keyed AS (SELECT *, event_type || (hour(ts) // 12) AS k FROM events), raw AS (
         SELECT user_id AS graph_id, k AS u_key, k AS u_label, lead(k) OVER w AS v_key, lead(k) OVER w AS v_label, 'next' AS e_label, {_EVENT_P} AS p
         FROM keyed WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))""",
-    "doc_bigram": f"""listed AS (SELECT doc_id AS graph_id, regexp_extract_all(lower(text), '\\p{{L}}+')[1:40] AS words FROM documents), raw AS ({_ADJACENT})""",
-    "page_tags": f"""listed AS (SELECT page_id AS graph_id, regexp_extract_all(html, '<([a-z][a-z0-9]*)', 1) AS words FROM pages), raw AS ({_ADJACENT})""",
+    "doc_bigram": f"""g_listed AS (SELECT doc_id AS graph_id, regexp_extract_all(lower(text), '\\p{{L}}+')[1:40] AS words FROM documents), raw AS ({_ADJACENT})""",
+    "page_tags": f"""g_listed AS (SELECT page_id AS graph_id, regexp_extract_all(html, '<([a-z][a-z0-9]*)', 1) AS words FROM pages), raw AS ({_ADJACENT})""",
     "vec_sim": """vectors AS (SELECT vec_id // 10 AS graph_id, vec_id AS id, 'L' || (label % 3) AS label, embedding::DOUBLE[] AS x FROM embeddings), pairs AS (
         SELECT a.graph_id, a.id AS u, a.label AS lu, b.id AS v, b.label AS lv, list_cosine_similarity(a.x, b.x) AS c FROM vectors a JOIN vectors b ON a.graph_id = b.graph_id AND a.id < b.id), raw AS (
         SELECT graph_id, u::VARCHAR AS u_key, lu AS u_label, v::VARCHAR AS v_key, lv AS v_label, 'sim' AS e_label, least(1.0, 0.5 + c) AS p FROM pairs WHERE c > 0.1)""",
@@ -44,10 +44,10 @@ def database_sql(name: str) -> str:
     ranked AS (SELECT *, row_number() OVER (PARTITION BY graph_id, u, v ORDER BY p DESC, e_label) AS k FROM merged),
     chosen AS (SELECT graph_id, u, v, lu, lv, e_label AS label, round(greatest(p, 1e-6), 6) AS p FROM ranked WHERE k = 1),
     keyed_ends AS (SELECT graph_id, u AS key, lu AS label FROM chosen UNION SELECT graph_id, v, lv FROM chosen),
-    numbered AS (SELECT graph_id, key, min(label) AS label, row_number() OVER (PARTITION BY graph_id ORDER BY key) AS vid FROM keyed_ends GROUP BY graph_id, key),
-    g_vertices AS MATERIALIZED (SELECT graph_id, vid, label FROM numbered),
+    g_numbered AS (SELECT graph_id, key, min(label) AS label, row_number() OVER (PARTITION BY graph_id ORDER BY key) AS vid FROM keyed_ends GROUP BY graph_id, key),
+    g_vertices AS MATERIALIZED (SELECT graph_id, vid, label FROM g_numbered),
     g_labelled AS MATERIALIZED (SELECT c.graph_id, row_number() OVER (PARTITION BY c.graph_id ORDER BY a.vid, b.vid) AS eid, a.vid AS src, b.vid AS dst, c.label, c.p, a.label AS lu, b.label AS lv
-                   FROM chosen c JOIN numbered a ON a.graph_id = c.graph_id AND a.key = c.u JOIN numbered b ON b.graph_id = c.graph_id AND b.key = c.v),
+                   FROM chosen c JOIN g_numbered a ON a.graph_id = c.graph_id AND a.key = c.u JOIN g_numbered b ON b.graph_id = c.graph_id AND b.key = c.v),
     g_edges AS (SELECT graph_id, eid, src, dst, label, p FROM g_labelled),
     g_size AS (SELECT count(DISTINCT graph_id) AS n FROM g_edges)
     """
