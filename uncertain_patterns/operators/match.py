@@ -11,7 +11,6 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterable, Iterator
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -153,6 +152,13 @@ def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFr
             near.setdefault(a, []).append((b, le, way, lb, eid))
             label[a] = la
         out = [(pid, vmap, sorted(used)) for pid, code in codes.items() for vmap, used in search(code, label, near)]
-        return pd.DataFrame({"pid": [o[0] for o in out], "graph_id": rows["graph_id"].iloc[0], "vmap": [np.array(o[1]) for o in out], "edges": [[{"eid": e, "p": prob[e]} for e in o[2]] for o in out]})
+        return pd.DataFrame(
+            {
+                "pid": pd.Series([o[0] for o in out], dtype="int32"),
+                "graph_id": pd.Series([rows["graph_id"].iloc[0]] * len(out), dtype="int64"),
+                "vmap": pd.Series([list(map(int, o[1])) for o in out], dtype=object),
+                "edges": pd.Series([[{"eid": e, "p": prob[e]} for e in o[2]] for o in out], dtype=object),
+            }
+        )
 
     return adj.groupBy("graph_id").applyInPandas(match, f"pid int, graph_id bigint, vmap array<bigint>, edges {EDGE}")
