@@ -1,6 +1,7 @@
 """Operator 10: quality rules combined by weak supervision (DataFrame functions only).
 
-Each rule votes good (1), bad (-1) or abstains (0) on a document.  Votes of all documents are counted by pattern; the
+Each rule votes good (1), bad (-1) or abstains (0) on a document; how often it does so on good and on bad ones is its
+accuracy.  Votes of all documents are counted by pattern; the
 patterns, at most 3 to the number of rules whatever the corpus, are what expectation maximisation needs to estimate
 each rule's accuracy and the share of good documents without labels.  A document is kept when the posterior
 probability that it is good reaches the threshold.
@@ -72,20 +73,24 @@ def repeated_cover(windows: Column) -> Column:
 
 
 def default_votes() -> dict[str, Column]:
-    """Rules: good where the measure is in the usual range, bad where it is far out, else abstaining."""
+    """Rules: one for each kind of damage, which says bad or abstains; and two that say good or abstain."""
     words, chars = F.greatest(F.col("n_words"), F.lit(1)), F.greatest(F.col("word_chars"), F.lit(1))
-    measured = {
-        # name: (measure, good up to, bad from)
-        "symbols": (F.col("n_symbols") / words, 0.02, 0.10),
-        "capitals": (F.col("_caps") / chars, 0.12, 0.40),
-        "exclaims": (F.col("_marks") / words, 0.10, 0.50),
-        "repeats": (F.col("n_repeat_words") / words, 0.15, 0.35),
-        "same lines": (F.col("n_dup_lines") / words, 0.005, 0.02),
-        "digits": (F.col("_digits") / chars, 0.10, 0.30),
-        "word length": (F.abs(F.col("word_chars") / words - 5.5), 3.0, 5.0),
-        "sentences": (F.abs(F.col("_stops") / words - 0.10), 0.095, 0.25),
+    damage = {
+        # name: (measure, bad from)
+        "symbols": (F.col("n_symbols") / words, 0.10),
+        "capitals": (F.col("_caps") / chars, 0.40),
+        "exclaims": (F.col("_marks") / words, 0.30),
+        "repeats": (F.col("n_repeat_words") / words, 0.35),
+        "same lines": ((F.col("n_dup_lines") - 2) / words, 0.02),
+        "digits": (F.col("_digits") / chars, 0.30),
+        "word length": (F.abs(F.col("word_chars") / words - 5.5), 5.0),
     }
-    return {name: F.when(m <= good, 1).when(m >= bad, -1).otherwise(0) for name, (m, good, bad) in measured.items()}
+    votes = {name: F.when(m >= bad, -1).otherwise(0) for name, (m, bad) in damage.items()}
+    whole = F.lit(True)
+    for m, bad in damage.values():
+        whole = whole & (m < bad / 2)
+    stops = F.col("_stops") / words
+    return votes | {"undamaged": F.when(whole, 1).otherwise(0), "sentences": F.when((stops >= 0.01) & (stops <= 0.35), 1).otherwise(0)}
 
 
 @dataclass(frozen=True)
@@ -101,38 +106,32 @@ class VoteModel:
         total = F.lit(math.log(self.good / (1 - self.good)))
         for name, vote in votes.items():
             ratio = [math.log(g / b) for g, b in zip(self.given_good[name], self.given_bad[name])]
-            total = total + F.when(vote == -1, ratio[0]).when(vote == 1, ratio[2]).otherwise(0.0)
+            total = total + F.when(vote == -1, ratio[0]).when(vote == 1, ratio[2]).otherwise(ratio[1])
         return total
 
 
-def fit_votes(patterns: list[tuple[tuple[int, ...], int]], names: list[str], rounds: int = 100) -> VoteModel:
-    """Expectation maximisation over counted vote patterns.  An abstention tells nothing (its ratio is one), and each
-    rule starts as better than chance, which fixes which class is the good one."""
-    good, accuracy_good, accuracy_bad = 0.8, {n: 0.9 for n in names}, {n: 0.7 for n in names}
+def fit_votes(patterns: list[tuple[tuple[int, ...], int]], names: list[str], rounds: int = 60) -> VoteModel:
+    """Expectation maximisation over counted vote patterns: each class has a probability of each vote of each rule, votes
+    are independent given the class.  The first guess is the sum of a document's votes, which fixes which class is the
+    good one; a few prior documents of each kind keep probabilities inside (0, 1)."""
+    share = [1 / (1 + math.exp(-(1 + 2 * sum(votes)))) for votes, _ in patterns]
+    prior = {"good": (0.02, 0.98, 1.0), "bad": (0.5, 1.4, 0.1)}
+    model = None
     for _ in range(rounds):
-        sums = {n: [1.8, 0.2, 0.6, 1.4] for n in names}  # prior counts: good said good, good said bad, bad said good, bad said bad
-        total_good, total = 0.8, 1.0
-        for votes, count in patterns:
-            odds = math.log(good / (1 - good))
-            for n, v in zip(names, votes):
-                if v == 1:
-                    odds += math.log(accuracy_good[n] / (1 - accuracy_bad[n]))
-                elif v == -1:
-                    odds += math.log((1 - accuracy_good[n]) / accuracy_bad[n])
-            p = 1 / (1 + math.exp(-max(-500.0, min(500.0, odds))))
-            total_good, total = total_good + p * count, total + count
-            for n, v in zip(names, votes):
-                if v:
-                    sums[n][v == -1] += p * count
-                    sums[n][2 + (v == -1)] += (1 - p) * count
-        good = min(max(total_good / total, 0.001), 0.999)
-        for n in names:
-            gg, gb, bg, bb = sums[n]
-            accuracy_good[n] = min(max(gg / (gg + gb), 0.5), 0.9999)
-            accuracy_bad[n] = min(max(bb / (bg + bb), 0.05), 0.9999)
-    given_good = {n: (1 - accuracy_good[n], 1.0, accuracy_good[n]) for n in names}
-    given_bad = {n: (accuracy_bad[n], 1.0, 1 - accuracy_bad[n]) for n in names}
-    return VoteModel(good, given_good, given_bad)
+        sums = {c: {n: list(prior[c]) for n in names} for c in prior}
+        total = {"good": 0.9, "bad": 0.1}
+        for (votes, count), p in zip(patterns, share):
+            for c, w in (("good", p * count), ("bad", (1 - p) * count)):
+                total[c] += w
+                for n, v in zip(names, votes):
+                    sums[c][n][v + 1] += w
+        given = {c: {n: tuple(x / sum(s) for x in s) for n, s in sums[c].items()} for c in sums}
+        model = VoteModel(total["good"] / (total["good"] + total["bad"]), given["good"], given["bad"])
+        share = []
+        for votes, _ in patterns:
+            odds = math.log(model.good / (1 - model.good)) + sum(math.log(given["good"][n][v + 1] / given["bad"][n][v + 1]) for n, v in zip(names, votes))
+            share.append(1 / (1 + math.exp(-max(-500.0, min(500.0, odds)))))
+    return model
 
 
 def learn_votes(scored: DataFrame, votes: dict[str, Column]) -> VoteModel:
