@@ -88,7 +88,7 @@ def default_votes() -> dict[str, Column]:
     votes = {name: F.when(m >= bad, -1).otherwise(0) for name, (m, bad) in damage.items()}
     whole = F.lit(True)
     for m, bad in damage.values():
-        whole = whole & (m < bad / 2)
+        whole = whole & (m < bad)
     stops = F.col("_stops") / words
     return votes | {"undamaged": F.when(whole, 1).otherwise(0), "sentences": F.when((stops >= 0.01) & (stops <= 0.35), 1).otherwise(0)}
 
