@@ -95,7 +95,8 @@ def test_packing_places_every_token_once(spark, docs):
         assert at <= 256
     total = sum(r["length"] for r in out)
     assert total == sum(len(p) // 4 for p in WordEncoder(WORDS).encode([t or "" for _, t in rows], 1))
-    assert len(sequences) <= -(-total // 256) * 1.03 + 1
+    bound = packing.lower_bound(np.array([r["length"] for r in out]), 256)
+    assert bound <= len(sequences) <= 1.05 * bound + 1
     assert packing.pack_documents(docs([]), WORDS).count() == 0
 
 

@@ -1,7 +1,7 @@
 """Operator 3: benchmark decontamination by rare seeds and local alignment.
 
 Words are stretches between white space without their punctuation, in lower case.  The word 3-grams of the test items
-are counted over the whole corpus; the rarer half of each item's 3-grams are its seeds.  A document position that holds
+are counted over the whole corpus; of each item's 3-grams that occur there, the rarer half are its seeds.  A document position that holds
 a seed opens a window as long as the item to either side, and Smith-Waterman alignment of words scores the window, so
 that copies with words changed, added or left out are found.  The score is a share of the item's score against itself.
 
@@ -97,10 +97,11 @@ class Seeds:
         return np.where((a >= 0) & (b >= 0) & (c >= 0), (a * self.base + b) * self.base + c, np.int64(-(2**62)))
 
     def keep_rare(self, counts: np.ndarray) -> None:
-        """Leave the rarer half of each item's seeds (ties stay, and LEAST_SEEDS at least)."""
+        """Leave the rarer half of each item's seeds that occur at all (ties stay, and LEAST_SEEDS at least)."""
         frequency = np.repeat(counts, np.diff(self.bounds))
         keep = np.zeros(len(self.key), bool)
         order = np.lexsort((frequency, self.owner))
+        order = order[frequency[order] > 0]
         starts = np.flatnonzero(np.r_[True, np.diff(self.owner[order]) != 0]) if len(order) else []
         for lo, hi in zip(starts, np.r_[starts[1:], len(order)] if len(order) else []):
             at = order[lo:hi]

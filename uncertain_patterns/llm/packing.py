@@ -25,8 +25,8 @@ from uncertain_patterns.llm.storage import staged
 from uncertain_patterns.llm.word_encoder import word_encoder
 
 SLICE = 256
-#: Pieces of a partition, about, and the least number of partitions that the first round has.
-PARTITION_PIECES, LEAST_PARTITIONS = 50_000, 16
+#: Pieces of a partition, about, and partitions of the first round where a thousand pieces each are left for so many.
+PARTITION_PIECES, FIRST_PARTITIONS = 50_000, 16
 
 
 def token_pieces(docs: DataFrame, tokenizer: str, capacity: int, end_id: int | None = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -128,7 +128,7 @@ def pack(pieces: DataFrame, capacity: int) -> DataFrame:
     left = pieces.where(F.col("length") < capacity).select("uid", "length")
     n, first, placed, turn = left.count(), True, [], 0
     while n and turn < 30:
-        buckets = max(LEAST_PARTITIONS if first else 1, -(-n // PARTITION_PIECES))
+        buckets = max(1, min(FIRST_PARTITIONS, n // 1000) if first else 1, -(-n // PARTITION_PIECES))
         last = buckets == 1
         dealt = left.withColumn("bucket", F.pmod(F.xxhash64("uid", F.lit(turn)), F.lit(buckets)))
         done = staged(dealt.groupBy("bucket").applyInPandas(bucket_packer(capacity, turn, last), "uid bigint, length bigint, sequence_id bigint, offset bigint, given boolean, bound bigint"), "packed")

@@ -48,7 +48,7 @@ def host_rule(rule: str, verdict: str) -> Rule:
 CONTRACT_RULES = (
     host_rule("com/en/", BLOCK),
     host_rule("example.com/en/7", ALLOW),
-    host_rule("net/de/", BLOCK),
+    host_rule("net/de/", ALLOW),
     host_rule("example.net/de/8", BLOCK),
     host_rule("org/es/", BLOCK),
 )
