@@ -22,9 +22,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.storage import staged
+from uncertain_patterns.llm.stretches import slices
 from uncertain_patterns.llm.word_encoder import word_encoder
 
-SLICE = 256
 #: Pieces of a partition, about, and partitions of the first round where a thousand pieces each are left for so many.
 PARTITION_PIECES, FIRST_PARTITIONS = 50_000, 16
 
@@ -35,8 +35,8 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int, end_id: int | N
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = word_encoder(tokenizer)
         for batch in batches:
-            for lo in range(0, batch.num_rows, SLICE):
-                part, rows = batch.slice(lo, SLICE), []
+            for part in slices(batch, 1):
+                rows = []
                 texts = [t or "" for t in part.column(1).to_pylist()]
                 for doc_id, payload in zip(part.column(0).to_pylist(), encoder.encode(texts, end_id)):
                     for k, start in enumerate(range(0, len(payload), 4 * capacity)):

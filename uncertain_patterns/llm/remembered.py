@@ -32,16 +32,23 @@ class Remembered:
 
 
 class Computed(dict):
-    """A dictionary that computes what it lacks.  ``trim`` between pieces of work empties it when it has grown too large."""
+    """A dictionary that computes what it lacks.
+
+    ``trim`` between pieces of work makes it the old generation once it holds half the entries; what is met again moves back.
+    """
 
     def __init__(self, make: Callable, entries: int):
         super().__init__()
-        self.make, self.entries = make, entries
+        self.make, self.entries, self.old = make, entries, {}
 
     def __missing__(self, key):
-        value = self[key] = self.make(key)
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        self[key] = value
         return value
 
     def trim(self) -> None:
-        if len(self) > self.entries:
+        if len(self) > self.entries // 2:
+            self.old = dict(self)
             self.clear()

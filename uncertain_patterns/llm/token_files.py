@@ -30,11 +30,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.storage import file_system, new_path
+from uncertain_patterns.llm.stretches import slices
 from uncertain_patterns.llm.word_encoder import word_encoder
 
 MAGIC = b"IDSHARD1"
 DICTIONARY_DOCUMENTS, DICTIONARY_BYTES, SAMPLE_IDS = 1024, 65536, 16384
 SLICE = 256
+LEVEL = 3
 
 
 def narrow(payload: bytes, width: int) -> bytes:
@@ -64,13 +66,22 @@ def load_dictionary(folder: str, name: str) -> zstandard.ZstdCompressionDict | N
     return zstandard.ZstdCompressionDict(data) if data else None
 
 
+@functools.lru_cache(maxsize=2)
+def compressor_of(folder: str, name: str) -> zstandard.ZstdCompressor:
+    """A compressor whose tables of the dictionary are made once, not for each document."""
+    dictionary = load_dictionary(folder, name)
+    if dictionary is not None:
+        dictionary.precompute_compress(level=LEVEL)
+    return zstandard.ZstdCompressor(level=LEVEL, dict_data=dictionary, write_content_size=True)
+
+
 class ShardWriter:
-    def __init__(self, uri: str, dictionary: zstandard.ZstdCompressionDict | None, name: str, width: int):
+    def __init__(self, uri: str, compressor: zstandard.ZstdCompressor, name: str, width: int):
         self.fs, self.path = file_system(uri)
         self.partial = f"{self.path}.{uuid.uuid4().hex}.partial"
         self.out = self.fs.open_output_stream(self.partial)
         self.out.write(MAGIC)
-        self.compressor = zstandard.ZstdCompressor(level=3, dict_data=dictionary, write_content_size=True)
+        self.compressor = compressor
         self.name, self.width, self.end = name, width, len(MAGIC)
         self.ids, self.nulls, self.ends, self.counts, self.sums = [], [], [], [], []
 
@@ -140,8 +151,8 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
     def payloads(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = word_encoder(tokenizer)
         for batch in batches:
-            for lo in range(0, batch.num_rows, SLICE):
-                got = encoder.encode([t or "" for t in batch.slice(lo, SLICE).column(0).to_pylist()], end_id)
+            for part in slices(batch, 0):
+                got = encoder.encode([t or "" for t in part.column(0).to_pylist()], end_id)
                 yield pa.RecordBatch.from_arrays([pa.array([narrow(p[: 4 * SAMPLE_IDS], width) for p in got], pa.binary())], names=["ids"])
 
     sample = docs.select(F.col(text_col).cast("string")).limit(DICTIONARY_DOCUMENTS).mapInArrow(payloads, "ids binary").collect()
@@ -155,12 +166,11 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder, shard, writer, n_ids, first = word_encoder(tokenizer), f"part-{TaskContext.get().partitionId():07d}.ids", None, 0, None
         for batch in batches:
-            for lo in range(0, batch.num_rows, SLICE):
-                part = batch.slice(lo, SLICE)
+            for part in slices(batch, 1):
                 ids = part.column(0).to_pylist()
                 for doc_id, payload in zip(ids, encoder.encode([t or "" for t in part.column(1).to_pylist()], end_id)):
                     if writer is None:
-                        writer, first = ShardWriter(f"{folder}/{shard}", load_dictionary(folder, name), name, width), doc_id
+                        writer, first = ShardWriter(f"{folder}/{shard}", compressor_of(folder, name), name, width), doc_id
                     writer.add(doc_id, payload)
                     n_ids += len(payload) // 4
         if writer is not None:
