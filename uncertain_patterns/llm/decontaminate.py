@@ -15,7 +15,7 @@ its seed; repeated documents or items are each reported; empty tables give no ro
 from __future__ import annotations
 
 import re
-from array import array
+import string
 from collections.abc import Callable, Iterator
 from functools import reduce
 
@@ -24,20 +24,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.remembered import Computed
+from uncertain_patterns.llm.stretches import numbered, slices
 
 SEED_WORDS, LEAST_SEEDS = 3, 8
 BLOCK_WORDS = 1_000_000
 MATCH, MISMATCH, GAP = 2, 1, 1
 THRESHOLD = 0.5
-SLICE = 256
-CACHE_ENTRIES = 300_000
 _punctuation = re.compile(r"[\W_]+")
 _stretch = re.compile(r"\S+")
 
 
 def plain_word(stretch: str) -> str:
-    return _punctuation.sub("", stretch.lower())
+    bare = stretch.lower().strip(string.punctuation)
+    return bare if bare.isalnum() else _punctuation.sub("", bare)
 
 
 def align(item: np.ndarray, window: np.ndarray) -> tuple[int, int, int]:
@@ -46,16 +45,16 @@ def align(item: np.ndarray, window: np.ndarray) -> tuple[int, int, int]:
     A row at a time: gaps along the row are a running maximum.  Starts are carried beside the scores.
     """
     n = len(window)
-    slope = GAP * np.arange(n + 1)
-    score, start = np.zeros(n + 1, np.int64), np.arange(n + 1)
+    places, zero = np.arange(n + 1), np.zeros(1, np.int64)
+    slope, score, start = GAP * places, np.zeros(n + 1, np.int64), places
     best = (0, 0, 0)
     for word in item:
-        diagonal = np.r_[0, score[:-1] + np.where(window == word, MATCH, -MISMATCH)]
+        diagonal = np.concatenate((zero, score[:-1] + np.where(window == word, MATCH, -MISMATCH)))
         up = score - GAP
         new = np.maximum(np.maximum(diagonal, up), 0)
-        begin = np.where(new == 0, np.arange(n + 1), np.where(new == diagonal, np.r_[0, start[:-1]], start))
+        begin = np.where(new == 0, places, np.where(new == diagonal, np.concatenate((zero, start[:-1])), start))
         lifted = np.maximum.accumulate(new + slope)
-        source = np.maximum.accumulate(np.where(new + slope == lifted, np.arange(n + 1), 0))
+        source = np.maximum.accumulate(np.where(new + slope == lifted, places, 0))
         row = lifted - slope
         start = np.where(row > new, begin[source], begin)
         score = row
@@ -166,22 +165,16 @@ class Reader:
     """Documents as numbers of a block's words, -1 for all others."""
 
     def __init__(self, words: dict[str, int]):
-        self.words, self.known = words, Computed(self.number, CACHE_ENTRIES)
+        self.words = words | {"": -2}
 
-    def number(self, stretch: str) -> int:
-        return self.words.get(w, -1) if (w := plain_word(stretch)) else -2
-
-    def read(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def read(self, texts: list[str] | pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The words of all texts after each other, a gap after each that no seed spans, and where each text starts."""
-        known, numbers, sizes = self.known.__getitem__, array("q"), []
-        for text in texts:
-            before = len(numbers)
-            numbers.extend(map(known, text.split()))
-            numbers.append(-1)
-            sizes.append(len(numbers) - before)
-        self.known.trim()
-        ids = np.frombuffer(numbers, np.int64)
-        starts = np.cumsum([0, *sizes])
+        stretches, which, offsets = numbered(texts)
+        get = self.words.get
+        numbers = np.fromiter((get(plain_word(s), -1) for s in stretches), np.int64, len(stretches))
+        ids = np.full(len(which) + len(texts), -1)
+        ids[np.arange(len(which)) + np.repeat(np.arange(len(texts)), np.diff(offsets))] = numbers[which]
+        starts = offsets + np.arange(len(offsets))
         none = ids == -2
         if none.any():
             starts = starts - np.r_[0, np.cumsum(none)][starts]
@@ -210,8 +203,8 @@ def count_seeds(docs: DataFrame, seeds: Seeds, text_col: str) -> np.ndarray:
         seeds = shipped.value
         reader, total = Reader(seeds.words), np.zeros(len(seeds.unique), np.int64)
         for batch in batches:
-            for lo in range(0, batch.num_rows, SLICE):
-                ids, _ = reader.read([t or "" for t in batch.slice(lo, SLICE).column(0).to_pylist()])
+            for part in slices(batch, 0):
+                ids, _ = reader.read(part.column(0))
                 total += np.bincount(seeds.find(ids)[1], minlength=len(total))
         met = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(met, pa.int64()), pa.array(total[met], pa.int64())], names=["seed", "n"])
@@ -242,13 +235,10 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHO
             reader = Reader(seeds.words)
             for batch in batches:
                 rows = []
-                for lo in range(0, batch.num_rows, SLICE):
-                    part = batch.slice(lo, SLICE)
-                    texts = [t or "" for t in part.column(1).to_pylist()]
-                    doc_ids = part.column(0).to_pylist()
-                    for i, leaks in seeds.all_leaks(*reader.read(texts), threshold):
-                        doc_id, text = doc_ids[i], texts[i]
+                for part in slices(batch, 1):
+                    for i, leaks in seeds.all_leaks(*reader.read(part.column(1)), threshold):
                         if leaks:
+                            doc_id, text = part.column(0)[i].as_py(), part.column(1)[i].as_py()
                             spans = [m.span() for m in _stretch.finditer(text) if plain_word(m[0])]
                             rows += [(doc_id, seeds.ids[k], score, n, spans[a][0], spans[b - 1][1]) for k, score, a, b, n in leaks]
                 if rows:
@@ -271,10 +261,9 @@ def drop_leaking(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
             seeds = shipped.value
             reader = Reader(seeds.words)
             for batch in batches:
-                for lo in range(0, batch.num_rows, SLICE):
-                    part = batch.slice(lo, SLICE)
+                for part in slices(batch, at):
                     clean = np.ones(part.num_rows, bool)
-                    for i, leaks in seeds.all_leaks(*reader.read([t or "" for t in part.column(at).to_pylist()]), threshold):
+                    for i, leaks in seeds.all_leaks(*reader.read(part.column(at)), threshold):
                         clean[i] = not leaks
                     yield part.filter(pa.array(clean))
 

@@ -22,11 +22,12 @@ def slices(batch: pa.RecordBatch, column: int) -> Iterator[pa.RecordBatch]:
         yield batch.slice(lo, hi - lo)
 
 
-def numbered(texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
+def numbered(texts: list[str] | pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
     """Distinct stretches, the number of the one at each place of all texts, and where each text starts (and the end).
 
-    White space is that of ``str.split``; where a text starts or ends with it, there is an empty stretch.
+    White space is that of ``str.split``; where a text starts or ends with it, there is an empty stretch.  Null is an empty text.
     """
-    cut = pc.utf8_split_whitespace(pa.array(texts, pa.large_string()))
+    column = texts.cast(pa.large_string()) if isinstance(texts, pa.Array) else pa.array(texts, pa.large_string())
+    cut = pc.utf8_split_whitespace(pc.fill_null(column, ""))
     coded = cut.values.dictionary_encode()
     return coded.dictionary.to_pylist(), coded.indices.to_numpy(zero_copy_only=False), cut.offsets.to_numpy()
