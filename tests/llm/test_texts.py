@@ -88,6 +88,27 @@ def test_leaks_are_found_and_clean_documents_stay(spark, docs, tmp_path):
     assert decontaminate.find_leaks(df, bench.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("every", [4, 5])
+def test_an_intact_copy_does_not_hide_an_edited_one(spark, docs, every):
+    rnd = random.Random(9)
+    item = prose(rnd, 40)
+    changed = " ".join("changed" if k % every == every - 1 else w for k, w in enumerate(item.split()))
+    rows = [(1, f"{prose(rnd, 50)} {item} {prose(rnd, 50)}"), (2, f"{prose(rnd, 50)} {changed} {prose(rnd, 50)}"), (3, prose(rnd, 90)), *((k, item) for k in range(10, 14))]
+    bench = spark.createDataFrame([(7, item)], "item_id bigint, text string")
+    got = {r["doc_id"]: r["score"] for r in decontaminate.find_leaks(docs(rows), bench).collect()}
+    assert set(got) == {1, 2, 10, 11, 12, 13} and got[1] == 1 and 0.5 <= got[2] < 0.75
+    assert [r["doc_id"] for r in decontaminate.drop_leaking(docs(rows), bench).collect()] == [3]
+
+
+def test_copies_after_each_other_are_each_reported(spark, docs):
+    rnd = random.Random(10)
+    item, between = prose(rnd, 20), prose(rnd, 5)
+    bench = spark.createDataFrame([(7, item)], "item_id bigint, text string")
+    text = f"{item} {between} {edited(rnd, item, 2)} {item}"
+    got = sorted(tuple(r) for r in decontaminate.find_leaks(docs([(1, text)]), bench).select("start", "end").collect())
+    assert len(got) == 3 and text[slice(*got[0])] == text[slice(*got[2])] == item
+
+
 def test_alignment_against_the_plain_table():
     rnd = random.Random(8)
     for _ in range(60):
@@ -99,6 +120,13 @@ def test_alignment_against_the_plain_table():
         assert decontaminate.align(np.array(a), np.array(b))[0] == max(h.values())
 
 
+def test_the_bound_on_an_alignment_holds():
+    rnd = random.Random(11)
+    for _ in range(200):
+        a, b = (np.array([rnd.randrange(6) for _ in range(rnd.randint(1, 12))]) for _ in range(2))
+        assert decontaminate.most(a, b) >= decontaminate.align(a, b)[0]
+
+
 def test_lines_keep_their_first_occurrence(spark, docs):
     line = "a line of more than five words"
     rows = [(2, f"{line}\nother\n{line.upper()}"), (1, f"x\n{line}"), (3, None), (4, "short line\nshort line")]

@@ -1,9 +1,11 @@
-"""Operator 3: benchmark decontamination by rare seeds and local alignment.
+"""Operator 3: benchmark decontamination by seeds and local alignment.
 
-Words are stretches between white space without their punctuation, in lower case.  The word 3-grams of the test items
-are counted over the whole corpus; of each item's 3-grams that occur there, the rarer half are its seeds.  A document position that holds
-a seed opens a window as long as the item to either side, and Smith-Waterman alignment of words scores the window, so
-that copies with words changed, added or left out are found.  The score is a share of the item's score against itself.
+Words are stretches between white space without their punctuation, in lower case.  Every word 3-gram of a test item is
+a seed: how often it occurs says nothing of its use, as the 3-grams that an edited copy keeps are more frequent than
+those it broke wherever the item also occurs intact.  A document position that holds a seed opens a window as long as
+the item to either side, and Smith-Waterman alignment of words scores the window, so that copies with words changed,
+added or left out are found.  The score is a share of the item's score against itself.  What a passage leaves of its
+window is aligned again, and windows that cannot score enough by their known words are not aligned at all.
 
 The test items are the query set: they are taken in blocks of at most ``BLOCK_WORDS`` words, which bounds what is
 shipped to the tasks whatever the number of items; documents are only mapped, never shuffled.
@@ -26,7 +28,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.stretches import numbered, slices
 
-SEED_WORDS, LEAST_SEEDS = 3, 8
+SEED_WORDS = 3
 BLOCK_WORDS = 1_000_000
 MATCH, MISMATCH, GAP = 2, 1, 1
 THRESHOLD = 0.5
@@ -64,6 +66,12 @@ def align(item: np.ndarray, window: np.ndarray) -> tuple[int, int, int]:
     return best
 
 
+def most(item: np.ndarray, window: np.ndarray) -> int:
+    """A bound on the alignment's score: each word of a passage adds MATCH if the item has it, and else costs one."""
+    sums = np.cumsum(np.r_[0, np.where(np.isin(window, item), MATCH, -min(MISMATCH, GAP))])
+    return int((sums - np.minimum.accumulate(sums)).max())
+
+
 class Seeds:
     """A block of test items: their words, and the places of their 3-grams in sorted arrays."""
 
@@ -95,21 +103,6 @@ class Seeds:
         a, b, c = ids[:-2], ids[1:-1], ids[2:]
         return np.where((a >= 0) & (b >= 0) & (c >= 0), (a * self.base + b) * self.base + c, np.int64(-(2**62)))
 
-    def keep_rare(self, counts: np.ndarray) -> None:
-        """Leave the rarer half of each item's seeds that occur at all (ties stay, and LEAST_SEEDS at least)."""
-        frequency = np.repeat(counts, np.diff(self.bounds))
-        keep = np.zeros(len(self.key), bool)
-        order = np.lexsort((frequency, self.owner))
-        order = order[frequency[order] > 0]
-        starts = np.flatnonzero(np.r_[True, np.diff(self.owner[order]) != 0]) if len(order) else []
-        for lo, hi in zip(starts, np.r_[starts[1:], len(order)] if len(order) else []):
-            at = order[lo:hi]
-            cut = frequency[at[min(len(at), max(LEAST_SEEDS, (len(at) + 1) // 2)) - 1]]
-            keep[at[frequency[at] <= cut]] = True
-        self.key, self.owner, self.place = self.key[keep], self.owner[keep], self.place[keep]
-        self.unique, self.first = np.unique(self.key, return_index=True)
-        self.bounds = np.r_[self.first, len(self.key)]
-
     def find(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Places in a document and the seeds (numbers of ``unique``) there."""
         if not len(self.unique):
@@ -151,13 +144,17 @@ class Seeds:
         for lo, hi in zip(starts, np.r_[starts[1:], len(place)]):
             k, item = int(owner[lo]), self.items[owner[lo]]
             low, high = max(0, int(place[lo]) - len(item)), int(place[hi - 1]) + len(item) + SEED_WORDS
-            window = ids[low:high]
-            need = threshold * MATCH * len(item)
-            if MATCH * np.isin(window, item).sum() < need:
-                continue  # not even all known words of the window together score enough
-            score, start, end = align(item, window)
-            if score >= need:
-                out.append((k, score / (MATCH * len(item)), low + start, low + end, hi - lo))
+            need, open_windows = threshold * MATCH * len(item), [(low, high)]
+            while open_windows:
+                low, high = open_windows.pop()
+                first, last = lo + np.searchsorted(place[lo:hi], [low, high])
+                if first == last or most(item, ids[low:high]) < need:
+                    continue
+                score, start, end = align(item, ids[low:high])
+                if score >= need:
+                    held = np.searchsorted(place[lo:hi], [low + start, low + end])
+                    out.append((k, score / (MATCH * len(item)), low + start, low + end, int(held[1] - held[0])))
+                    open_windows += [(low + end, high), (low, low + start)]
         return out
 
 
@@ -194,35 +191,6 @@ def blocks(benchmark: DataFrame, id_col: str, text_col: str) -> Iterator[Seeds]:
         yield Seeds(held)
 
 
-def count_seeds(docs: DataFrame, seeds: Seeds, text_col: str) -> np.ndarray:
-    """Occurrences of each distinct seed in the corpus; a task sends a row for each seed that it met."""
-    spark = docs.sparkSession
-    shipped = spark.sparkContext.broadcast(seeds)
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seeds = shipped.value
-        reader, total = Reader(seeds.words), np.zeros(len(seeds.unique), np.int64)
-        for batch in batches:
-            for part in slices(batch, 0):
-                ids, _ = reader.read(part.column(0))
-                total += np.bincount(seeds.find(ids)[1], minlength=len(total))
-        met = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(met, pa.int64()), pa.array(total[met], pa.int64())], names=["seed", "n"])
-
-    out = np.zeros(len(seeds.unique), np.int64)
-    for row in docs.select(F.col(text_col).cast("string")).mapInArrow(count, "seed bigint, n bigint").groupBy("seed").sum("n").collect():
-        out[row[0]] = row[1]
-    return out
-
-
-def rare_seeds(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str) -> list[Seeds]:
-    found = []
-    for seeds in blocks(benchmark, item_col, text_col):
-        seeds.keep_rare(count_seeds(docs, seeds, text_col))
-        found.append(seeds)
-    return found
-
-
 LEAKS = "doc_id bigint, item_id bigint, score double, n_seeds bigint, start bigint, end bigint"
 
 
@@ -248,7 +216,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHO
 
     spark = docs.sparkSession
     chosen = docs.select(F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
-    found = [chosen.mapInArrow(finder(spark.sparkContext.broadcast(s)), LEAKS) for s in rare_seeds(docs, benchmark, text_col, item_col)]
+    found = [chosen.mapInArrow(finder(spark.sparkContext.broadcast(s)), LEAKS) for s in blocks(benchmark, item_col, text_col)]
     return reduce(DataFrame.unionByName, found) if found else spark.createDataFrame([], LEAKS)
 
 
@@ -270,6 +238,6 @@ def drop_leaking(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
         return keep
 
     out = docs
-    for seeds in rare_seeds(docs, benchmark, text_col, item_col):
+    for seeds in blocks(benchmark, item_col, text_col):
         out = out.mapInArrow(keeper(docs.sparkSession.sparkContext.broadcast(seeds)), docs.schema)
     return out
