@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 
 
-from uncertain_patterns.llm import chat, decontaminate, line_dedup, ngram_join, quality, suffix_dedup, template, url_rules
+from uncertain_patterns.llm import chat, decontaminate, line_dedup, ngram_join, quality, queries, suffix_dedup, template, url_rules
 
 WORDS = "the of and harbor quiet lantern meadow copper signal winter garden river stone cloud paper forest bridge candle market window".split()
 
@@ -137,6 +137,23 @@ def test_lines_keep_their_first_occurrence(spark, docs):
     assert counts == {1: (0, 0), 2: (2, 2 * len(line)), 3: (0, 0), 4: (0, 0)}
 
 
+def test_the_query_takes_short_lines_too(spark, docs, tmp_path):
+    rows = [(1, "Read more\nAll rights reserved.\n\n \n" + "漢" * 300), (2, "read  MORE\n\n \nown\n" + "漢" * 300), (3, "All rights reserved."), (4, None), (5, "\n\n")]
+    docs(rows, tmp_path / "documents.parquet")
+    seen, want = set(), {}
+    for i, text in rows:
+        units = [" ".join(line.lower().split()) for line in (text or "").split("\n")]
+        lines = list(zip((text or "").split("\n"), units))
+        gone = []
+        for line, unit in lines:
+            if unit and unit in seen:
+                gone.append(len(line))
+            seen.add(unit)
+        want[i] = (len(gone), sum(gone))
+    got = {r["doc_id"]: (r["n_removed"], r["n_removed_chars"]) for r in queries.QUERIES["op5_line_dedup"](spark, str(tmp_path)).collect()}
+    assert got == want == {1: (0, 0), 2: (2, 310), 3: (1, 20), 4: (0, 0), 5: (0, 0)}
+
+
 def measures(text):
     text = text or ""
     words, seen, doubled = re.findall(r"[^\x20\x09-\x0D]+", text), set(), 0

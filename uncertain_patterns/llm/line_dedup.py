@@ -6,7 +6,8 @@ ones are removed; removed spans are offsets of the original text.  Digests are c
 only the repeated ones are joined back, and Spark splits skewed partitions of that join, so a line that is in every
 document is no hot spot.
 
-Units of fewer than ``LEAST_WORDS`` words are left alone: they repeat by chance.  Defined cases: null text is empty and
+Units of fewer than ``least_words`` words are left alone, empty ones always; the query takes every unit with a word, as
+a line of a script without spaces is one word however long.  Defined cases: null text is empty and
 has no units; repeated rows are later occurrences of the first (rows of one id are told apart by their place in the
 table); an empty table gives no rows; other columns of the documents stay.
 """

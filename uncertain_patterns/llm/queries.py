@@ -40,7 +40,8 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.removal_counts(table(spark, sf_dir, "documents"))
+    """Every line that has a word, however short."""
+    return line_dedup.removal_counts(table(spark, sf_dir, "documents"), least_words=1)
 
 
 def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
