@@ -127,7 +127,7 @@ def _adjacent(words: DataFrame, origin: str) -> GraphDB:
 
 
 def doc_bigram(spark: SparkSession, sf_dir: str) -> GraphDB:
-    words = F.slice(F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0)), 1, 40)
+    words = F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0))
     return _adjacent(table(spark, sf_dir, "documents").select(F.col("doc_id").alias("graph_id"), words.alias("words")), "doc_bigram")
 
 
