@@ -5,6 +5,8 @@ import re
 from collections import Counter, defaultdict
 
 from uncertain_patterns import catalogue
+from uncertain_patterns.operators import mine
+from uncertain_patterns.operators.patterns import direct_subpatterns, to_text
 
 
 def test_document_graphs_hold_every_word(spark, tmp_path):
@@ -23,3 +25,22 @@ def test_document_graphs_hold_every_word(spark, tmp_path):
     assert {(r["lu"], r["lv"]): r["esup"] for r in run("esup1_doc_bigram")} == {p: round(round(s, 6) / 2, 5) for p, s in sums.items()}
     assert run("stats_doc_bigram")[0]["edges"] == len(run("edge_index_doc_bigram")) == sum(want.values())
     assert run("triple_ratio")[0]["ratio"] == round(len(sums) / sum(want.values()), 6)
+
+
+def test_conversation_patterns_go_beyond_three_edges(spark, tmp_path):
+    rows = [(c, t, "user" if t % 2 == 0 else "assistant", "x") for c in (1, 2) for t in range(4)]
+    spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    run = lambda q: catalogue.QUERIES[q](spark, str(tmp_path)).collect()
+    found = mine.naive(catalogue.database(spark, str(tmp_path), "conv_turns"), 0.04, 9).frequent()
+    every = {to_text(d.code): (len(d.code), round(d.esup_low, 6)) for d in found}
+    assert max(n for n, _ in every.values()) == 5
+    assert {r["code"]: (r["n_edges"], r["esup"]) for r in run("mine_indexed_conv_turns")} == every
+    above = {}
+    for d in found:
+        for s in direct_subpatterns(d.code):
+            above.setdefault(to_text(s), []).append(to_text(d.code))
+    assert {r["code"] for r in run("maximal_patterns")} == {c for c in every if c not in above}
+    assert {r["code"] for r in run("closed_patterns")} == {c for c in every if all(every[s][1] != every[c][1] for s in above.get(c, []))}
+    assert len(run("pattern_lattice")) == sum(map(len, above.values()))
+    best = sorted(every, key=lambda c: (-every[c][1], c))[:10]
+    assert [r["code"] for r in run("top_k_patterns")] == best and any(every[c][0] > 2 for c in best)

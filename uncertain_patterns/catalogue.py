@@ -29,6 +29,8 @@ MINING = {
     "cust_net": (0.06, 2),
     "event_day": (0.004, 2),
 }
+#: Databases whose mining query goes on until no candidate is frequent, whatever is in MINING.
+EVERY_LEVEL, COMPLETE = 1 << 30, ("conv_turns", "vec_sim", "page_tags", "event_day")
 SCAN_ALL = ("conv_turns", "vec_sim", "page_tags")
 EXACT_GRAPHS = {"conv_turns": (0.3, 3), "vec_sim": (0.3, 3), "event_day": (0.01, 2), "page_tags": (0.3, 3)}
 PATHS = ("order_flow", "page_tags", "conv_turns", "cust_net")
@@ -259,12 +261,17 @@ def bound_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.where(F.col("esup") > F.col("bound") + 1e-9).agg(F.count("*").alias("n_above"))
 
 
+def _mining(name: str) -> tuple[float, int]:
+    min_sup, most = MINING[name]
+    return min_sup, EVERY_LEVEL if name in COMPLETE else most
+
+
 def mine_indexed(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mined(spark, sf_dir, name, *MINING[name]).patterns()
+    return mined(spark, sf_dir, name, *_mining(name)).patterns()
 
 
 def mine_scan_all(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mined(spark, sf_dir, name, *MINING[name], method="scan_all").patterns()
+    return mined(spark, sf_dir, name, *_mining(name), method="scan_all").patterns()
 
 
 def mine_exact_graphs(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -369,19 +376,19 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def maximal_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.maximal(mined(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
+    return post.maximal(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
 
 
 def closed_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.closed(mined(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
+    return post.closed(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
 
 
 def pattern_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.lattice(mined(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
+    return post.lattice(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
 
 
 def top_k_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.top_k(index_of(spark, sf_dir, "conv_turns"), 10, 2)
+    return post.top_k(index_of(spark, sf_dir, "conv_turns"), 10, EVERY_LEVEL)
 
 
 def containing_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
