@@ -79,6 +79,17 @@ def test_best_fit_and_bound():
     assert packing.lower_bound(np.array([60] * 5), 100) == 5
 
 
+def test_no_piece_is_lost_when_partitions_never_become_one(spark, monkeypatch):
+    monkeypatch.setattr(packing, "PARTITION_PIECES", 1)
+    pieces = spark.createDataFrame([(k, 3) for k in range(6)], "doc_id bigint, length bigint")
+    out = packing.pack(pieces, 10).collect()
+    assert sorted(r["doc_id"] for r in out) == list(range(6))
+    held = defaultdict(list)
+    for r in out:
+        held[r["sequence_id"]].append(r["offset"])
+    assert all(sorted(o) == [3 * k for k in range(len(o))] and len(o) <= 3 for o in held.values())
+
+
 def test_packing_places_every_token_once(spark, docs):
     rnd = random.Random(2)
     rows = [(i, "stone river " * rnd.randint(0, 120)) for i in range(150)] + [(3, "stone"), (200, None), (201, "cloud " * 1000)]

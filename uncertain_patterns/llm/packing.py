@@ -4,7 +4,7 @@ Documents become token ids; those longer than a sequence are cut into pieces of
 alone.  The others are dealt evenly into partitions; each packs its own by best-fit decreasing and proves a lower
 bound on its bin count with dual feasible functions.  A partition that meets its bound is done.  One with a gap gives
 up its worst bins; those documents meet the ones of other partitions, fewer and fewer, and are packed again, until
-no gap or one partition is left.  Every document is placed exactly once.
+no gap, one partition or no round is left.  Every document is placed exactly once.
 
 Defined cases: null or empty text is the end id alone (one token); repeated rows are packed each by itself; an empty
 table gives no rows; other columns are not read.
@@ -27,6 +27,8 @@ from uncertain_patterns.llm.word_encoder import word_encoder
 
 #: Pieces of a partition, about, and partitions of the first round where a thousand pieces each are left for so many.
 PARTITION_PIECES, FIRST_PARTITIONS = 50_000, 16
+#: In the last of so many rounds nothing is given up.
+MOST_ROUNDS = 30
 
 
 def token_pieces(docs: DataFrame, tokenizer: str, capacity: int, end_id: int | None = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -127,9 +129,9 @@ def pack(pieces: DataFrame, capacity: int) -> DataFrame:
     pieces = staged(pieces.withColumn("uid", F.monotonically_increasing_id()), "pieces")
     left = pieces.where(F.col("length") < capacity).select("uid", "length")
     n, first, placed, turn = left.count(), True, [], 0
-    while n and turn < 30:
+    while n:
         buckets = max(1, min(FIRST_PARTITIONS, n // 1000) if first else 1, -(-n // PARTITION_PIECES))
-        last = buckets == 1
+        last = buckets == 1 or turn == MOST_ROUNDS - 1
         dealt = left.withColumn("bucket", F.pmod(F.xxhash64("uid", F.lit(turn)), F.lit(buckets)))
         done = staged(dealt.groupBy("bucket").applyInPandas(bucket_packer(capacity, turn, last), "uid bigint, length bigint, sequence_id bigint, offset bigint, given boolean, bound bigint"), "packed")
         placed.append(done.where(~F.col("given")).select("uid", "sequence_id", "offset"))
