@@ -44,3 +44,10 @@ def test_conversation_patterns_go_beyond_three_edges(spark, tmp_path):
     assert len(run("pattern_lattice")) == sum(map(len, above.values()))
     best = sorted(every, key=lambda c: (-every[c][1], c))[:10]
     assert [r["code"] for r in run("top_k_patterns")] == best and any(every[c][0] > 2 for c in best)
+
+
+def test_worlds_of_six_turns(spark, tmp_path):
+    rows = [(1, t, "user", "x") for t in range(6)]
+    spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    got = catalogue.QUERIES["worlds_conv_turns"](spark, str(tmp_path)).collect()
+    assert sorted(r["world"] for r in got) == list(range(2**9)) and abs(sum(r["prob"] for r in got) - 1) < 1e-3

@@ -178,7 +178,7 @@ def toy_index(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def worlds(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    w = model.possible_worlds(database(spark, sf_dir, name).edges, 8)
+    w = model.possible_worlds(database(spark, sf_dir, name).edges)
     return w.select("graph_id", "world", F.size("eids").cast("bigint").alias("n_kept"), F.round("prob", 6).alias("prob"))
 
 
