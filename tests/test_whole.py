@@ -51,3 +51,11 @@ def test_worlds_of_six_turns(spark, tmp_path):
     spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
     got = catalogue.QUERIES["worlds_conv_turns"](spark, str(tmp_path)).collect()
     assert sorted(r["world"] for r in got) == list(range(2**9)) and abs(sum(r["prob"] for r in got) - 1) < 1e-3
+
+
+def test_ranking_holds_every_graph(spark, monkeypatch):
+    pairs = spark.createDataFrame([(0, g, 1, 0.5, (g + 1) / 40) for g in range(30)], "pid int, graph_id bigint, x bigint, esup double, bound double")
+    names = spark.createDataFrame([(0, "(a)-[b]-(c)")], "pid int, code string")
+    monkeypatch.setattr(catalogue, "hosts_with_bounds", lambda *_: (pairs, names, 30))
+    got = {r["rank"]: r["graph_id"] for r in catalogue.QUERIES["cbr_rank"](spark, "").collect()}
+    assert got == {k + 1: 29 - k for k in range(30)}

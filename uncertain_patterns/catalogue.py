@@ -334,7 +334,7 @@ def cbr_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
     name, min_sup = REPLAY
     pairs, names, _ = hosts_with_bounds(spark, sf_dir, name, min_sup)
     r = schedule.ranked(pairs, min_sup).join(names, "pid")
-    return r.where("rank <= 10").select("code", "graph_id", F.col("rank").cast("bigint").alias("rank"), F.round("cost", 6).alias("cost"), F.round("cbr", 6).alias("cbr"))
+    return r.select("code", "graph_id", F.col("rank").cast("bigint").alias("rank"), F.round("cost", 6).alias("cost"), F.round("cbr", 6).alias("cbr"))
 
 
 def test_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
