@@ -4,8 +4,10 @@ import random
 import re
 from collections import Counter, defaultdict
 
+from pyspark.sql import functions as F
+
 from uncertain_patterns import catalogue
-from uncertain_patterns.operators import mine
+from uncertain_patterns.operators import mine, support
 from uncertain_patterns.operators.patterns import direct_subpatterns, to_text
 
 
@@ -59,3 +61,18 @@ def test_ranking_holds_every_graph(spark, monkeypatch):
     monkeypatch.setattr(catalogue, "hosts_with_bounds", lambda *_: (pairs, names, 30))
     got = {r["rank"]: r["graph_id"] for r in catalogue.QUERIES["cbr_rank"](spark, "").collect()}
     assert got == {k + 1: 29 - k for k in range(30)}
+
+
+def test_routes_are_compared_on_pairs_of_many_embeddings(spark, monkeypatch):
+    clauses = [[(e, 0.5), (e + 1, 0.5)] for e in range(14)]
+    pairs = spark.createDataFrame([(0, 1, clauses, 14), (0, 2, clauses[:3], 3)], "pid int, graph_id bigint, clauses array<array<struct<eid:int,p:double>>>, x bigint")
+    monkeypatch.setattr(catalogue, "pairs2", lambda *_: ({}, pairs))
+    assert catalogue.QUERIES["esup_routes"](spark, "").collect()[0]["worst"] == 0
+    right = support.evaluate
+
+    def wrong(df, *a, **k):
+        out = right(df, *a, **k)
+        return out.withColumn("esup", F.col("esup") + F.when(F.col("x") > 12, 0.25).otherwise(0)) if k.get("exact_route") == "worlds" else out
+
+    monkeypatch.setattr(support, "evaluate", wrong)
+    assert catalogue.QUERIES["esup_routes"](spark, "").collect()[0]["worst"] == 0.25

@@ -231,11 +231,14 @@ def esup2(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def esup_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Largest difference between the exact routes on the pairs with most embeddings (0)."""
+    """Largest difference between the exact routes on the pairs with several embeddings (0); inclusion-exclusion, which
+    has 2^x terms, only where there are at most 12."""
     codes, pairs = pairs2(spark, sf_dir, "conv_turns")
-    hard = pairs.where((F.col("x") > 1) & (F.col("x") <= 12))
-    routes = [support.evaluate(hard, 0.1, "exact", exact_route=r, closed=False).select("pid", "graph_id", F.col("esup").alias(r)) for r in support.ROUTES]
-    joined = routes[0].join(routes[1], ["pid", "graph_id"]).join(routes[2], ["pid", "graph_id"]).join(support.evaluate(hard, 0.1, "exact"), ["pid", "graph_id"])
+    hard = pairs.where("x > 1")
+    joined = support.evaluate(hard, 0.1, "exact")
+    for r in support.ROUTES:
+        asked = hard.where("x <= 12") if r == "incl_excl" else hard
+        joined = joined.join(support.evaluate(asked, 0.1, "exact", exact_route=r, closed=False).select("pid", "graph_id", F.col("esup").alias(r)), ["pid", "graph_id"], "left")
     worst = F.max(F.greatest(*(F.abs(F.col(r) - F.col("esup")) for r in support.ROUTES)))
     return joined.agg(F.round(worst, 6).alias("worst"))
 
