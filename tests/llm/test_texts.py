@@ -46,8 +46,8 @@ def test_ngram_join_is_exact(spark, docs, tmp_path, monkeypatch):
     for _ in rows:
         for a, _ in rows:
             root[a] = min(root[b] for b, _ in rows if alike(a, b))
-    for limit in (512, 2):  # the second takes the way of hot buckets
-        monkeypatch.setattr(ngram_join, "HOT_BUCKET", limit)
+    for limit in (2048, 2):  # the second deals buckets into blocks
+        monkeypatch.setattr(ngram_join, "BUCKET_BLOCK", limit)
         got = {r["doc_id"]: r for r in ngram_join.ngram_join(docs(rows, tmp_path / f"d{limit}")).collect()}
         assert {i: (r["class_id"], r["n_links"]) for i, r in got.items()} == {i: (root[i], len(links[i])) for i, _ in rows}
     kept = ngram_join.first_of_each_class(docs(rows, tmp_path / "k")).collect()
@@ -130,10 +130,10 @@ def test_the_bound_on_an_alignment_holds():
 def test_lines_keep_their_first_occurrence(spark, docs):
     line = "a line of more than five words"
     rows = [(2, f"{line}\nother\n{line.upper()}"), (1, f"x\n{line}"), (3, None), (4, "short line\nshort line")]
-    got = {r["doc_id"]: r for r in line_dedup.dedup_units(docs(rows)).collect()}
+    got = {r["doc_id"]: r for r in line_dedup.dedup_units(docs(rows), least_words=5).collect()}
     assert got[1]["kept_text"] == rows[1][1] and got[2]["kept_text"] == "other\n" and got[4]["kept_text"] == rows[3][1]
     assert got[3]["kept_text"] is None
-    counts = {r["doc_id"]: (r["n_removed"], r["n_removed_chars"]) for r in line_dedup.removal_counts(docs(rows)).collect()}
+    counts = {r["doc_id"]: (r["n_removed"], r["n_removed_chars"]) for r in line_dedup.removal_counts(docs(rows), least_words=5).collect()}
     assert counts == {1: (0, 0), 2: (2, 2 * len(line)), 3: (0, 0), 4: (0, 0)}
 
 

@@ -112,12 +112,14 @@ def test_packing_places_every_token_once(spark, docs):
 
 
 def test_shared_folder_of_the_session(spark):
-    path = storage.new_path(spark, "x")
-    assert path.startswith(storage.shared_dir(spark))
-    storage.release(spark)
+    with storage.recorded() as made:
+        kept = storage.staged(spark.range(3), "x")
+    assert made[0].startswith(storage.shared_dir(spark)) and kept.count() == 3
+    other = storage.staged(spark.range(4), "y")
+    storage.delete(spark, made)
+    assert made == [] and other.count() == 4  # only what was recorded goes
 
 
-@pytest.fixture(autouse=True)
-def _clean(spark):
-    yield
-    storage.release(spark)
+def test_columns_of_taken_names_are_set_aside(spark):
+    df = spark.createDataFrame([(1, 2, 3, 4)], "a int, Kept int, kept_input int, text int")
+    assert storage.set_aside(df, ("kept", "text"), but="text").columns == ["a", "Kept_input_input", "kept_input", "text"]

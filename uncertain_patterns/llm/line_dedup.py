@@ -2,14 +2,14 @@
 
 A unit is a line, or a paragraph (lines up to an empty one).  Normalised (lower case, white space runs as one space),
 its 128-bit digest groups it with its copies everywhere.  The earliest occurrence by (document, place) stays, all later
-ones are removed; removed spans are offsets of the original text.  Digests are counted with map-side combination before
-only the repeated ones are joined back, and Spark splits skewed partitions of that join, so a line that is in every
-document is no hot spot.
-
-Units of fewer than ``least_words`` words are left alone, empty ones always; the query takes every unit with a word, as
-a line of a script without spaces is one word however long.  Defined cases: null text is empty and
-has no units; repeated rows are later occurrences of the first (rows of one id are told apart by their place in the
-table); an empty table gives no rows; other columns of the documents stay.
+ones are removed; removed spans are offsets of the original text.  Digests are counted with map-side combination, and
+only the repeated ones are joined back: very frequent ones, few by their count, by broadcast, so that a line that is in
+every document is no hot spot (see ``hot_keys``).
+
+Every unit with a word is taken, however short; ``least_words`` leaves shorter ones alone where a caller asks for it.
+Defined cases: null text is empty and has no units; repeated rows are later occurrences of the first (rows of one id
+are told apart by their place in the table); documents without an id come first; an empty table gives no rows; other
+columns of the documents stay, those named like a result column come back with ``_input`` added to their names.
 """
 
 from __future__ import annotations
@@ -22,9 +22,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.storage import staged
+from uncertain_patterns.llm.hot_keys import join_counted
+from uncertain_patterns.llm.storage import frugal, set_aside, staged
 
-LEAST_WORDS = 5
+LEAST_WORDS = 1
+RESULT = ("removed", "n_removed_chars", "kept_text")
 _cuts = {"line": re.compile(r"\n"), "paragraph": re.compile(r"\n[ \t\r]*\n\s*")}
 
 
@@ -62,16 +64,16 @@ def long_units(docs: DataFrame, unit: str, least_words: int, id_col: str, text_c
                         ends.append(end)
                 yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array(ids, pa.int64()), pa.array(digests, pa.binary()), pa.array(starts, pa.int32()), pa.array(ends, pa.int32())], names=["row", "doc_id", "digest", "start", "end"])
 
-    return docs.select("_row", F.col(id_col).cast("bigint"), F.col(text_col).cast("string")).mapInArrow(cut, "row bigint, doc_id bigint, digest binary, start int, end int")
+    return docs.select("__row", F.col(id_col).cast("bigint"), F.col(text_col).cast("string")).mapInArrow(frugal(cut), "row bigint, doc_id bigint, digest binary, start int, end int")
 
 
 def repeated_units(units: DataFrame) -> DataFrame:
-    """(row, start, end) of every unit that is not its earliest occurrence."""
+    """(row, start, end) of every unit that is not its earliest occurrence; ``units``: a written table."""
     found = units.where("digest IS NOT NULL")
     rank = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "row", "start")
     first = found.groupBy("digest").agg(F.count("*").alias("n"), F.min(rank).alias("first")).where("n > 1")
-    first = first.select("digest", F.col("first.row").alias("first_row"), F.col("first.start").alias("first_start"))
-    later = found.select("row", "digest", "start", "end").join(first, "digest")
+    first = first.select("digest", "n", F.col("first.row").alias("first_row"), F.col("first.start").alias("first_start"))
+    later = join_counted(found.select("row", "digest", "start", "end"), first, ["digest"], units.count())
     return later.where((F.col("row") != F.col("first_row")) | (F.col("start") != F.col("first_start"))).select("row", "start", "end")
 
 
@@ -80,10 +82,11 @@ def dedup_units(docs: DataFrame, unit: str = "line", least_words: int = LEAST_WO
 
     A removed unit takes the separator after it along; at the end of a text, the one before it.
     """
-    numbered = staged(docs.withColumn("_row", F.monotonically_increasing_id()), "numbered")
+    docs = set_aside(docs, (*RESULT, "__row", "__of"), but=text_col)
+    numbered = staged(docs.withColumn("__row", F.monotonically_increasing_id()), "numbered")
     units = staged(long_units(numbered, unit, least_words, id_col, text_col), "units")
-    spans = repeated_units(units).groupBy("row").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("removed"))
-    joined = numbered.join(spans, numbered["_row"] == spans["row"], "left").drop("row", "_row")
+    spans = repeated_units(units).groupBy(F.col("row").alias("__of")).agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("removed"))
+    joined = numbered.join(spans, F.col("__row") == F.col("__of"), "left").drop("__row", "__of")
     kept = F.aggregate(
         "removed",
         F.struct(F.lit("").alias("text"), F.lit(0).alias("at")),
@@ -94,10 +97,10 @@ def dedup_units(docs: DataFrame, unit: str = "line", least_words: int = LEAST_WO
 
 
 def removal_counts(docs: DataFrame, unit: str = "line", least_words: int = LEAST_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_chars, n_removed, n_removed_chars, spans): what ``dedup_units`` removes, without moving a text."""
-    numbered = docs.select(F.col(id_col), F.col(text_col)).withColumn("_row", F.monotonically_increasing_id())
-    units = staged(long_units(numbered, unit, least_words, id_col, text_col), "units")
+    """(doc_id, n_removed, n_removed_chars, removed_spans): what ``dedup_units`` removes, without moving a text."""
+    numbered = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).withColumn("__row", F.monotonically_increasing_id())
+    units = staged(long_units(numbered, unit, least_words, "doc_id", "text"), "units")
     spans = repeated_units(units).groupBy("row").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("spans"))
-    joined = units.where("digest IS NULL").select("row", "doc_id", F.col("end").cast("bigint").alias("n_chars")).join(spans, "row", "left")
+    joined = units.where("digest IS NULL").select("row", "doc_id").join(spans, "row", "left")
     empty = F.coalesce("spans", F.array().cast("array<struct<start:int,end:int>>"))
-    return joined.select("doc_id", "n_chars", F.size(empty).cast("bigint").alias("n_removed"), F.aggregate(empty, F.lit(0).cast("bigint"), lambda a, s: a + s["end"] - s["start"]).alias("n_removed_chars"), F.to_json(empty).alias("removed_spans"))
+    return joined.select("doc_id", F.size(empty).cast("bigint").alias("n_removed"), F.aggregate(empty, F.lit(0).cast("bigint"), lambda a, s: a + s["end"] - s["start"]).alias("n_removed_chars"), F.to_json(empty).alias("removed_spans"))

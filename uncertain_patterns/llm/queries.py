@@ -40,8 +40,7 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every line that has a word, however short."""
-    return line_dedup.removal_counts(table(spark, sf_dir, "documents"), least_words=1)
+    return line_dedup.removal_counts(table(spark, sf_dir, "documents"))
 
 
 def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -88,21 +87,18 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 SQL: dict[str, str] = {
-    "op5_line_dedup": f"""
+    "op5_line_dedup": """
         WITH lines AS (
             SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS k FROM documents),
         placed AS (
             SELECT doc_id, k, line, sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY k) - length(line) - 1 AS start,
                    trim(regexp_replace(lower(line), '\\s+', ' ', 'g')) AS unit FROM lines),
-        ranked AS (
-            SELECT *, row_number() OVER (PARTITION BY md5(unit) ORDER BY doc_id, start) AS turn FROM placed
-            WHERE length(unit) - length(replace(unit, ' ', '')) + 1 >= {line_dedup.LEAST_WORDS}),
+        ranked AS (SELECT *, row_number() OVER (PARTITION BY md5(unit) ORDER BY doc_id, start) AS turn FROM placed WHERE unit <> ''),
         gone AS (
             SELECT doc_id, count(*) AS n, sum(length(line)) AS chars,
-                   '[' || string_agg('{{"start":' || start::BIGINT || ',"end":' || (start + length(line))::BIGINT || '}}', ',' ORDER BY start) || ']' AS spans
+                   '[' || string_agg('{"start":' || start::BIGINT || ',"end":' || (start + length(line))::BIGINT || '}', ',' ORDER BY start) || ']' AS spans
             FROM ranked WHERE turn > 1 GROUP BY doc_id)
-        SELECT doc_id, coalesce(length(text), 0)::BIGINT AS n_chars, coalesce(n, 0)::BIGINT AS n_removed,
-               coalesce(chars, 0)::BIGINT AS n_removed_chars, coalesce(spans, '[]') AS removed_spans
+        SELECT doc_id, coalesce(n, 0)::BIGINT AS n_removed, coalesce(chars, 0)::BIGINT AS n_removed_chars, coalesce(spans, '[]') AS removed_spans
         FROM documents LEFT JOIN gone USING (doc_id)""",
     "op6_url_rules": url_rules.judge_sql(url_rules.CONTRACT_RULES + url_rules.GENERIC_RULES),
     "op8_chat_format": r"""
