@@ -7,7 +7,7 @@ anchors at equal distances, and about every 75th byte is an anchor of some strin
 anchors with the strings that are theirs: a stretch of places before the anchor, called its context.  Only contexts
 whose anchor occurs twice go on.
 
-* Contexts equal as a whole are settled by their hash: all their strings repeat.
+* Contexts equal as a whole, by a 128-bit digest of their bytes, are settled: all their strings repeat.
 * Distinct contexts of an anchor are compared symbol by symbol.  They are short documents aligned at the anchor; each
   round inserts one symbol per document, from the last column to the first, and updates the order of their suffixes
   (the collection's Burrows-Wheeler transform is the symbols in that order) and the common prefixes of neighbours.  A
@@ -32,13 +32,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.side_files import addressed, lookup, scan_of, write_side
-from uncertain_patterns.llm.storage import staged
+from uncertain_patterns.llm.hot_keys import join_counted
+from uncertain_patterns.llm.side_files import address_of, addressed, lookup, scan_of, write_side
+from uncertain_patterns.llm.storage import frugal, staged
 
 LENGTH, GRAM = 200, 50
 SPAN = LENGTH - GRAM + 1
 COLUMNS = 2 * LENGTH - GRAM
-SEGMENT = 1 << 19
+SEGMENT = 1 << 17
 MANY_CONTEXTS = 50_000
 BLOCK_CONTEXTS = 16_384
 SLICE = 128
@@ -69,8 +70,9 @@ def sliding_least(x: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(back[: n - w + 1], ahead[w - 1 : n])
 
 
-def anchors(data: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(hash, context's hash, place, first and last start of its strings) of each anchor of a text of bytes."""
+def anchors(data: bytes) -> tuple[np.ndarray, ...]:
+    """(hash, place, first and last start of its strings) of each anchor of a text."""
+    data = np.frombuffer(data, np.uint8)
     found = []
     for at in range(0, max(0, len(data) - LENGTH + 1), SEGMENT):
         part = data[at : at + SEGMENT + LENGTH - 1]
@@ -85,9 +87,14 @@ def anchors(data: np.ndarray) -> tuple[np.ndarray, ...]:
         first = np.flatnonzero(np.r_[True, chosen[1:] != chosen[:-1]])
         last = np.r_[first[1:], len(chosen)] - 1
         place = chosen[first]
-        whole = mix((sums[last + LENGTH] - sums[first]) * down[first] + ((place - first) * 256 + (last - first)).astype(np.uint64))
-        found.append((grams[place].view(np.int64), whole.view(np.int64), place + at, first + at, last + at))
-    return tuple(np.concatenate(c) for c in zip(*found)) if found else tuple(np.array([], np.int64) for _ in range(5))
+        found.append((grams[place].view(np.int64), place + at, first + at, last + at))
+    return tuple(np.concatenate(c) for c in zip(*found)) if found else tuple(np.array([], np.int64) for _ in range(4))
+
+
+def context_digests(data: bytes, place: np.ndarray, first: np.ndarray, last: np.ndarray) -> list[bytes]:
+    """128 bits of each context: its bytes and where its anchor is."""
+    made = zip((place - first).tolist(), first.tolist(), (last + LENGTH).tolist())
+    return [hashlib.blake2b(data[lo:hi], digest_size=16, salt=before.to_bytes(8, "little")).digest() for before, lo, hi in made]
 
 
 def repeated_starts(contexts: np.ndarray, group: np.ndarray) -> np.ndarray:
@@ -130,22 +137,27 @@ def runs(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return row, first, np.nonzero(edge == -1)[1] - 1
 
 
-ANCHORS = "_file bigint, _row bigint, anchors array<struct<hash:bigint,context:bigint,place:bigint,first:bigint,last:bigint>>"
+ANCHORS = "_file bigint, _row bigint, anchors array<struct<hash:bigint,context:binary,place:bigint,first:bigint,last:bigint>>"
 
 
 def find_anchors(docs: DataFrame, text_col: str) -> DataFrame:
-    kind = pa.list_(pa.struct([(c, pa.int64()) for c in ("hash", "context", "place", "first", "last")]))
+    kind = pa.list_(pa.struct([("hash", pa.int64()), ("context", pa.binary()), *((c, pa.int64()) for c in ("place", "first", "last"))]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, batch.num_rows, SLICE):
                 part = batch.slice(lo, SLICE)
-                found = [anchors(np.frombuffer((t or "").encode(), np.uint8)) for t in part.column(2).to_pylist()]
+                found, digests = [], []
+                for text in part.column(2).to_pylist():
+                    data = (text or "").encode()
+                    found.append(anchors(data))
+                    digests += context_digests(data, *found[-1][1:])
                 ends = np.cumsum([0, *(len(f[0]) for f in found)])
-                flat = pa.StructArray.from_arrays([pa.array(np.concatenate(c)) for c in zip(*found)], fields=list(kind.value_type))
+                hashes, place, first, last = (pa.array(np.concatenate(c)) for c in zip(*found))
+                flat = pa.StructArray.from_arrays([hashes, pa.array(digests, pa.binary()), place, first, last], fields=list(kind.value_type))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat, type=kind)], names=["_file", "_row", "anchors"])
 
-    return addressed(docs).select("_file", "_row", F.col(text_col).cast("string")).mapInArrow(run, ANCHORS)
+    return docs.select(*address_of(docs), F.col(text_col).cast("string")).mapInArrow(frugal(run), ANCHORS)
 
 
 def cut_contexts(docs: DataFrame, folder: str, n: int, text_col: str) -> DataFrame:
@@ -159,13 +171,13 @@ def cut_contexts(docs: DataFrame, folder: str, n: int, text_col: str) -> DataFra
                     data = (part.column(2)[i].as_py() or "").encode()
                     out += [(h, c, m, p - first, p - last, data[first : last + LENGTH]) for h, c, m, p, first, last in wanted]
                 if out:
-                    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int16(), pa.int16(), pa.binary())
+                    kinds = (pa.int64(), pa.binary(), pa.int64(), pa.int16(), pa.int16(), pa.binary())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["hash", "context", "n_contexts", "most", "least", "bytes"])
 
-    return addressed(docs).select("_file", "_row", F.col(text_col).cast("string")).mapInArrow(run, "hash bigint, context bigint, n_contexts bigint, most smallint, least smallint, bytes binary")
+    return docs.select(*address_of(docs), F.col(text_col).cast("string")).mapInArrow(frugal(run), "hash bigint, context binary, n_contexts bigint, most smallint, least smallint, bytes binary")
 
 
-REPEATS = "hash bigint, context bigint, least smallint, most smallint"
+REPEATS = "hash bigint, context binary, least smallint, most smallint"
 
 
 def compare_contexts(contexts: DataFrame) -> DataFrame:
@@ -187,16 +199,16 @@ def compare_contexts(contexts: DataFrame) -> DataFrame:
         table = np.full((len(rows), COLUMNS), 256, np.uint16)
         for i, (_, _, most, _, data) in enumerate(rows):
             table[i, SPAN - 1 - most : SPAN - 1 - most + len(data)] = np.frombuffer(data, np.uint8)
-        hashes, keys, most, least = (np.array(c, np.int64) for c in list(zip(*rows))[:4])
+        hashes, most, least = (np.array([r[k] for r in rows], np.int64) for k in (0, 2, 3))
         flags = repeated_starts(table, np.cumsum(np.r_[0, hashes[1:] != hashes[:-1]]))
         distance = SPAN - 1 - np.arange(SPAN)
         flags &= (distance >= least[:, None]) & (distance <= most[:, None])
         row, first, last = runs(flags)
         if len(row):
-            yield pa.RecordBatch.from_arrays([pa.array(hashes[row]), pa.array(keys[row]), pa.array(SPAN - 1 - last, pa.int16()), pa.array(SPAN - 1 - first, pa.int16())], names=["hash", "context", "least", "most"])
+            yield pa.RecordBatch.from_arrays([pa.array(hashes[row]), pa.array([rows[i][1] for i in row.tolist()], pa.binary()), pa.array(SPAN - 1 - last, pa.int16()), pa.array(SPAN - 1 - first, pa.int16())], names=["hash", "context", "least", "most"])
 
     few = contexts.where(F.col("n_contexts") <= MANY_CONTEXTS).select("hash", "context", "most", "least", "bytes")
-    return few.repartition("hash").sortWithinPartitions("hash").mapInArrow(run, REPEATS)
+    return few.repartition("hash").sortWithinPartitions("hash").mapInArrow(frugal(run), REPEATS)
 
 
 def count_strings(contexts: DataFrame) -> DataFrame:
@@ -207,11 +219,11 @@ def count_strings(contexts: DataFrame) -> DataFrame:
             for row in zip(*(c.to_pylist() for c in batch.columns)):
                 h, context, most, least, data = row
                 at = range(most - least + 1)
-                digests = [int.from_bytes(hashlib.blake2b(data[i : i + LENGTH], digest_size=8, key=h.to_bytes(8, "little", signed=True)).digest(), "little", signed=True) for i in at]
-                yield pa.RecordBatch.from_pydict({"hash": [h] * len(at), "context": [context] * len(at), "distance": pa.array([most - i for i in at], pa.int16()), "digest": digests})
+                digests = [hashlib.blake2b(data[i : i + LENGTH], digest_size=16, key=h.to_bytes(8, "little", signed=True)).digest() for i in at]
+                yield pa.RecordBatch.from_pydict({"hash": [h] * len(at), "context": pa.array([context] * len(at), pa.binary()), "distance": pa.array([most - i for i in at], pa.int16()), "digest": pa.array(digests, pa.binary())})
 
     many = contexts.where(F.col("n_contexts") > MANY_CONTEXTS).select("hash", "context", "most", "least", "bytes")
-    strings = staged(many.mapInArrow(run, "hash bigint, context bigint, distance smallint, digest bigint"), "strings")
+    strings = staged(many.mapInArrow(frugal(run), "hash bigint, context binary, distance smallint, digest binary"), "strings")
     repeated = strings.groupBy("hash", "distance", "digest").agg(F.count("*").alias("n")).where("n > 1").drop("n")
     return strings.join(repeated, ["hash", "distance", "digest"]).select("hash", "context", F.col("distance").alias("least"), F.col("distance").alias("most"))
 
@@ -219,20 +231,24 @@ def count_strings(contexts: DataFrame) -> DataFrame:
 def repeated_spans(docs: DataFrame, text_col: str) -> DataFrame:
     """(_file, _row, start, end) of bytes covered by repeated strings; spans of a row may overlap.  ``docs``: a scan."""
     found = staged(find_anchors(docs, text_col), "anchors")
-    repeated = found.select(F.explode("anchors.hash").alias("hash")).groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").select("hash")
+    total = found.agg(F.coalesce(F.sum(F.size("anchors")), F.lit(0))).first()[0]
+    repeated = found.select(F.explode("anchors.hash").alias("hash")).groupBy("hash").agg(F.count("*").alias("n")).where("n > 1")
     each = found.select("_file", "_row", F.explode("anchors").alias("a")).select("_file", "_row", "a.*")
-    met = staged(each.join(repeated, "hash"), "met")
+    met = staged(join_counted(each, repeated, ["hash"], total).drop("n"), "met")
     distinct = staged(met.groupBy("hash", "context").agg(F.count("*").alias("n"), F.min(F.struct("_file", "_row", "place", "first", "last")).alias("at")), "contexts")
     several = distinct.groupBy("hash").agg(F.count("*").alias("n_contexts")).where("n_contexts > 1")
-    wanted = distinct.join(several, "hash").select("at._file", "at._row", "hash", "context", "n_contexts", "at.place", "at.first", "at.last")
+    wanted = join_counted(distinct, several, ["hash"], distinct.count(), "n_contexts").select("at._file", "at._row", "hash", "context", "n_contexts", "at.place", "at.first", "at.last")
     contexts = staged(cut_contexts(docs, *write_side(wanted, "wanted"), text_col), "cut")
     repeats = compare_contexts(contexts)
     if not several.where(F.col("n_contexts") > MANY_CONTEXTS).isEmpty():
         repeats = repeats.unionByName(count_strings(contexts))
     whole = distinct.where("n > 1").select("hash", "context", F.lit(0).cast("smallint").alias("least"), F.lit(SPAN - 1).cast("smallint").alias("most"))
-    places = met.join(repeats.unionByName(whole), ["hash", "context"])
-    start = F.greatest("first", F.col("place") - F.col("most"))
-    return places.select("_file", "_row", start.alias("start"), (F.least("last", F.col("place") - F.col("least")) + LENGTH).alias("end"))
+    # a context has one row for each run of its repeated strings, all of them here
+    runs_of = repeats.unionByName(whole).groupBy("hash", "context").agg(F.collect_set(F.struct("least", "most")).alias("runs"))
+    runs_of = staged(runs_of.join(distinct.select("hash", "context", "n"), ["hash", "context"]), "runs")
+    places = join_counted(met, runs_of, ["hash", "context"], total).withColumn("r", F.explode("runs"))
+    start = F.greatest("first", F.col("place") - F.col("r.most"))
+    return places.select("_file", "_row", start.alias("start"), (F.least("last", F.col("place") - F.col("r.least")) + LENGTH).alias("end"))
 
 
 def merge_spans(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -259,7 +275,7 @@ def with_spans(docs: DataFrame, text_col: str, schema, make: Callable[[pa.Record
                 spans = [merge_spans(known.get(i, [])) for i in range(part.num_rows)]
                 yield make(part.select(list(range(part.num_columns - 2))), [(t or "").encode() for t in part.column(at).to_pylist()], spans)
 
-    return addressed(docs).mapInArrow(run, schema)
+    return addressed(docs).mapInArrow(frugal(run), schema)
 
 
 def kept_bytes(data: bytes, spans: list[tuple[int, int]]) -> bytes:
