@@ -7,7 +7,7 @@
 3. Classes that share a band key are candidates.  Within a bucket, signatures are compared a stretch at a time; a pair
    is dropped as soon as the posterior probability that its similarity reaches the threshold (uniform prior) is below
    ``TOLERANCE``.  Survivors give edges of a spanning forest of the bucket, not all pairs.  A bucket of more than
-   ``HOT_BUCKET`` classes is not compared: its members are linked to its least one, which drops nothing.
+   ``BUCKET_BLOCK`` classes is dealt into blocks, and every pair of blocks is compared by itself, a strip at a time.
 4. Components of these edges hold every candidate pair.  Each component's sets are gathered in blocks of bounded size,
    every block pair is one unit of work, and all similarities are exact, from products of incidence matrices.  Links
    are counted where they are found; pairs are not written.
@@ -18,7 +18,7 @@ very set.
 
 Defined cases: texts of one to four words have one shingle, all their words; null and empty texts have none, are
 copies of each other and link to nothing else; repeated rows are copies; null ids sort last; an empty table gives no
-rows; other columns are not read.
+rows; other columns are not read, whatever their names; a text is read whole, however long.
 """
 
 from __future__ import annotations
@@ -34,9 +34,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.components import components
+from uncertain_patterns.llm.hot_keys import join_counted
 from uncertain_patterns.llm.remembered import Computed
-from uncertain_patterns.llm.side_files import addressed, lookup, scan_of, write_side
-from uncertain_patterns.llm.storage import staged
+from uncertain_patterns.llm.side_files import address_of, addressed, lookup, scan_of, write_side
+from uncertain_patterns.llm.storage import frugal, staged
 
 WORDS = 5
 #: The threshold as a fraction, for exact comparisons.
@@ -44,7 +45,7 @@ THRESHOLD = (4, 5)
 BANDS, ROWS = 40, 5
 TOLERANCE = 1e-6
 STEP = 40
-HOT_BUCKET = 512
+BUCKET_BLOCK, STRIP = 2048, 64
 BLOCK_SHINGLES, BLOCK_CLASSES = 1_000_000, 1024
 CACHE_ENTRIES = 100_000
 SLICE = 256
@@ -125,8 +126,8 @@ def describe(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                     rows.append((file, row, doc_id, *keys, len(hashed), band_keys(values) if len(hashed) else None, values.astype("u1").tobytes()))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
 
-    chosen = addressed(docs).select("_file", "_row", F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
-    return chosen.mapInArrow(run, "_file bigint, _row bigint, doc_id bigint, text_key binary, set_key binary, n_shingles int, bands array<bigint>, sketch binary")
+    chosen = docs.select(*address_of(docs), F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
+    return chosen.mapInArrow(frugal(run), "_file bigint, _row bigint, doc_id bigint, text_key binary, set_key binary, n_shingles int, bands array<bigint>, sketch binary")
 
 
 def pruned_edges(members: DataFrame) -> DataFrame:
@@ -177,7 +178,56 @@ def pruned_edges(members: DataFrame) -> DataFrame:
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary()) for c in zip(*out)], names=["a", "b"])
 
-    return members.repartition("key").sortWithinPartitions("key").select("key", "node", "sketch").mapInArrow(run, "a binary, b binary")
+    return members.repartition("key").sortWithinPartitions("key").select("key", "node", "sketch").mapInArrow(frugal(run), "a binary, b binary")
+
+
+def block_edges(members: DataFrame) -> DataFrame:
+    """The same for buckets of more than BUCKET_BLOCK classes, dealt into blocks; members: (key, n, node, sketch)."""
+    n_blocks = F.ceil(F.col("n") / BUCKET_BLOCK).cast("int")
+    dealt = members.withColumn("block", F.pmod(F.xxhash64("node"), n_blocks).cast("int"))
+    pair = F.transform(F.sequence(F.lit(0), n_blocks - 1), lambda j: F.struct(F.least("block", j).alias("one"), F.greatest("block", j).alias("two")))
+    dealt = dealt.withColumn("pair", F.explode(pair)).select("key", "pair.one", "pair.two", "block", "node", "sketch")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group, held = None, []
+        for batch in batches:
+            for row in zip(*(c.to_pylist() for c in batch.columns)):
+                if row[:3] != group:
+                    yield from edges(group, held)
+                    group, held = row[:3], []
+                held.append(row[3:])
+        yield from edges(group, held)
+
+    def edges(group: tuple | None, held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        first = [h for h in held if h[0] == group[1]]
+        second = first if group is None or group[1] == group[2] else [h for h in held if h[0] == group[2]]
+        if not first or not second:
+            return
+        nodes, parent, out = [h[1] for h in first + second], {}, []
+        a, b = (np.frombuffer(b"".join(h[2] for h in part), np.uint8).reshape(len(part), -1) for part in (first, second))
+        whole = np.concatenate((a, b))
+        for lo in range(0, len(a), STRIP):
+            # the first stretch of a strip against the whole other block, the rest for what is left
+            n, least = least_matches()[0]
+            matches = np.zeros((len(a[lo : lo + STRIP]), len(b)), np.int16)
+            for k in range(n):
+                matches += a[lo : lo + STRIP, k][:, None] == b[:, k][None]
+            i, j = np.nonzero(matches >= least)
+            i += lo
+            if first is second:
+                i, j = i[i < j], j[i < j]
+            left, right = i, j + len(first)
+            for k in surviving(left, right, whole).tolist():
+                x, y = int(left[k]), int(right[k]) - (len(first) if first is second else 0)
+                p, q = root(parent, x), root(parent, y)
+                if p != q:
+                    parent[q] = p
+                    out.append((nodes[x], nodes[y]))
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary()) for c in zip(*out)], names=["a", "b"])
+
+    placed = dealt.repartition("key", "one", "two").sortWithinPartitions("key", "one", "two")
+    return placed.mapInArrow(frugal(run), "a binary, b binary")
 
 
 def root(parent: dict[int, int], x: int) -> int:
@@ -257,7 +307,7 @@ def exact_links(blocks: DataFrame) -> DataFrame:
         out = [(nodes[i], int(total[i]), None) for i in linked] + [(nodes[a], 0, nodes[b]) for a, b in edges]
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*out)) or [(), (), ()], (pa.binary(), pa.int64(), pa.binary()))], names=["node", "links", "other"])
 
-    return blocks.mapInArrow(run, "node binary, links bigint, other binary")
+    return blocks.mapInArrow(frugal(run), "node binary, links bigint, other binary")
 
 
 def ngram_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_address: bool = False) -> DataFrame:
@@ -273,11 +323,11 @@ def ngram_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     classes = texts.groupBy(F.col("set_key").alias("node")).agg(F.sum("n").alias("n_copies"), F.count("*").alias("n_texts"), F.min("least").alias("least"), *(F.first(c).alias(c) for c in ("bands", "sketch", "n_shingles")))
     classes = staged(classes, "classes")
     banded = classes.where("bands IS NOT NULL").select("node", F.explode("bands").alias("key"))
-    met = banded.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("leader")).where("n > 1")
-    members = staged(banded.join(met, "key"), "members")
-    small = members.where(F.col("n") <= HOT_BUCKET).select("key", "node").join(classes.select("node", "sketch"), "node")
-    hot = members.where(F.col("n") > HOT_BUCKET).select(F.col("leader").alias("a"), F.col("node").alias("b"))
-    placed = components(pruned_edges(small).unionByName(hot))
+    met = banded.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    members = staged(join_counted(banded, met, ["key"], BANDS * classes.count()), "members")
+    sketched = members.join(classes.select("node", "sketch"), "node")
+    edges = pruned_edges(sketched.where(F.col("n") <= BUCKET_BLOCK)).unionByName(block_edges(sketched.where(F.col("n") > BUCKET_BLOCK)))
+    placed = components(edges)
     placed = staged(placed.join(classes.select("node", "least", "n_texts", "n_shingles"), "node"), "placed")
     sizes = placed.groupBy("component").agg(F.greatest(F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES), F.ceil(F.count("*") / BLOCK_CLASSES)).cast("int").alias("n_blocks"))
     placed = placed.join(sizes, "component").withColumn("block", F.pmod(F.xxhash64("node"), F.col("n_blocks")).cast("int"))
@@ -313,8 +363,8 @@ def gather_sets(docs: DataFrame, wanted: DataFrame, text_col: str) -> DataFrame:
                 if out:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["component", "node", "n_texts", "n_blocks", "block", "shingles"])
 
-    chosen = addressed(docs).select("_file", "_row", F.col(text_col).cast("string"))
-    return chosen.mapInArrow(run, "component binary, node binary, n_texts bigint, n_blocks int, block int, shingles binary")
+    chosen = docs.select(*address_of(docs), F.col(text_col).cast("string"))
+    return chosen.mapInArrow(frugal(run), "component binary, node binary, n_texts bigint, n_blocks int, block int, shingles binary")
 
 
 def first_of_each_class(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -329,4 +379,4 @@ def first_of_each_class(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             kept = pa.array(sorted(known), pa.int64())
             yield batch.select(list(range(width))).take(kept)
 
-    return addressed(docs).mapInArrow(keep, docs.schema)
+    return addressed(docs).mapInArrow(frugal(keep), docs.schema)
