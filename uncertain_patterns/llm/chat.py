@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from uncertain_patterns.llm.storage import frugal
 from uncertain_patterns.llm.template import compile_template
 
 MARK = "␛"
@@ -112,7 +113,7 @@ def format_conversations(turns: DataFrame, template: str = TEMPLATE, id_col: str
         .sortWithinPartitions("conv_id", "turn", "role", "text")
         .select("conv_id", "role", "text")
     )
-    return sorted_turns.mapInArrow(render, "conv_id bigint, part int, formatted string, learn array<array<int>>")
+    return sorted_turns.mapInArrow(frugal(render), "conv_id bigint, part int, formatted string, learn array<array<int>>")
 
 
 def parse_turns(parts: Iterable[str]) -> Iterator[tuple[str, list[str]]]:
@@ -175,4 +176,4 @@ def conversation_digests(formatted: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
                 rows = []
 
-    return formatted.mapInArrow(digest, "conv_id bigint, n_turns bigint, turns_sha256 string, loss_chars bigint, loss_sha256 string, formatted_chars bigint")
+    return formatted.mapInArrow(frugal(digest), "conv_id bigint, n_turns bigint, turns_sha256 string, loss_chars bigint, loss_sha256 string, formatted_chars bigint")

@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from uncertain_patterns.llm.storage import frugal
 from uncertain_patterns.llm.stretches import numbered, slices
 
 SEED_WORDS = 3
@@ -216,7 +217,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHO
 
     spark = docs.sparkSession
     chosen = docs.select(F.col(id_col).cast("bigint"), F.col(text_col).cast("string"))
-    found = [chosen.mapInArrow(finder(spark.sparkContext.broadcast(s)), LEAKS) for s in blocks(benchmark, item_col, text_col)]
+    found = [chosen.mapInArrow(frugal(finder(spark.sparkContext.broadcast(s))), LEAKS) for s in blocks(benchmark, item_col, text_col)]
     return reduce(DataFrame.unionByName, found) if found else spark.createDataFrame([], LEAKS)
 
 
@@ -239,5 +240,5 @@ def drop_leaking(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
 
     out = docs
     for seeds in blocks(benchmark, item_col, text_col):
-        out = out.mapInArrow(keeper(docs.sparkSession.sparkContext.broadcast(seeds)), docs.schema)
+        out = out.mapInArrow(frugal(keeper(docs.sparkSession.sparkContext.broadcast(seeds))), docs.schema)
     return out

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.storage import staged
+from uncertain_patterns.llm.storage import frugal, staged
 from uncertain_patterns.llm.stretches import slices
 from uncertain_patterns.llm.word_encoder import word_encoder
 
@@ -49,7 +49,7 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int, end_id: int | N
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in list(zip(columns, kinds))[: 5 + with_ids]], names=["doc_id", "piece", "start", "length", "ids_crc32", "ids"][: 5 + with_ids])
 
     chosen = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return chosen.mapInArrow(cut, "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint" + ", ids binary" * with_ids)
+    return chosen.mapInArrow(frugal(cut), "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint" + ", ids binary" * with_ids)
 
 
 def lower_bound(lengths: np.ndarray, capacity: int) -> int:

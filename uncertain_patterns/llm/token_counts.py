@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_patterns.llm.remembered import Remembered
+from uncertain_patterns.llm.storage import frugal
 
 #: Fixed value: the pre-token pattern of byte-level BPE; white space is Unicode White_Space.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
@@ -209,4 +210,4 @@ def token_counts(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_c
                 )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col)).mapInArrow(count, f"`{id_col}` {kind}, n_bytes bigint, n_tokens bigint")
+    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col)).mapInArrow(frugal(count), f"`{id_col}` {kind}, n_bytes bigint, n_tokens bigint")

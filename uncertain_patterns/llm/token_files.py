@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.storage import file_system, new_path
+from uncertain_patterns.llm.storage import file_system, frugal, new_path
 from uncertain_patterns.llm.stretches import slices
 from uncertain_patterns.llm.word_encoder import word_encoder
 
@@ -155,7 +155,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
                 got = encoder.encode([t or "" for t in part.column(0).to_pylist()], end_id)
                 yield pa.RecordBatch.from_arrays([pa.array([narrow(p[: 4 * SAMPLE_IDS], width) for p in got], pa.binary())], names=["ids"])
 
-    sample = docs.select(F.col(text_col).cast("string")).limit(DICTIONARY_DOCUMENTS).mapInArrow(payloads, "ids binary").collect()
+    sample = docs.select(F.col(text_col).cast("string")).limit(DICTIONARY_DOCUMENTS).mapInArrow(frugal(payloads), "ids binary").collect()
     data = train_dictionary([bytes(r[0]) for r in sample])
     name = dictionary_hash(data)
     fs, path = file_system(folder)
@@ -179,7 +179,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
 
     ranged = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).cast("string").alias("text"), F.xxhash64(text_col).alias("tie"))
     ranged = ranged.repartitionByRange("id", "tie").sortWithinPartitions("id", "tie").select("id", "text")
-    manifest = ranged.mapInArrow(write, "shard string, n_docs bigint, n_ids bigint, first_id bigint").collect()
+    manifest = ranged.mapInArrow(frugal(write), "shard string, n_docs bigint, n_ids bigint, first_id bigint").collect()
     return folder, sorted(manifest, key=lambda r: r["shard"])
 
 
@@ -211,7 +211,7 @@ def read_token_files(spark: SparkSession, folder: str, manifest: list, with_ids:
     shards = spark.createDataFrame(rows, "shard string, base bigint")
     if rows:
         shards = shards.repartition(min(len(rows), 10_000), "shard")
-    return shards.mapInArrow(read, "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + ", ids array<bigint>" * with_ids)
+    return shards.mapInArrow(frugal(read), "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + ", ids array<bigint>" * with_ids)
 
 
 def read_document(spark: SparkSession, folder: str, manifest: list, doc_id: int) -> list[np.ndarray]:
