@@ -120,11 +120,11 @@ class VoteModel:
         return 1 / (1 + math.exp(-max(-500.0, min(500.0, odds))))
 
     def log_odds(self, votes: dict[str, Column]) -> Column:
-        """Of good against bad, as a column."""
+        """Of good against bad, as a column; each vote is named once."""
         total = F.lit(math.log(self.good / (1 - self.good)))
         for name, vote in votes.items():
-            ratio = [math.log(g / b) for g, b in zip(self.given_good[name], self.given_bad[name])]
-            total = total + F.when(vote == -1, ratio[0]).when(vote == 1, ratio[2]).otherwise(ratio[1])
+            ratios = F.array(*(F.lit(math.log(g / b)) for g, b in zip(self.given_good[name], self.given_bad[name])))
+            total = total + F.get(ratios, vote + 1)
         return total
 
 
@@ -156,12 +156,12 @@ def fit_votes(patterns: list[tuple[tuple[int, ...], int]], names: list[str], rou
 def learn_votes(scored: DataFrame, votes: dict[str, Column]) -> VoteModel:
     """The model of the votes on the documents that pass the base test."""
     names = list(votes)
-    counted = scored.where(~F.col("base_failed")).groupBy(*(v.alias(f"v{i}") for i, v in enumerate(votes.values()))).count()
-    return fit_votes(sorted((tuple(r[:-1]), r[-1]) for r in counted.collect()), names)
+    counted = scored.groupBy("base_failed", *(v.alias(f"v{i}") for i, v in enumerate(votes.values()))).count()
+    return fit_votes(sorted((tuple(r[1:-1]), r[-1]) for r in counted.collect() if not r["base_failed"]), names)
 
 
 RESULT = (*FEATURES, "base_failed", "votes", "posterior", "kept")
-HELPERS = ("_words", "_windows", "_caps", "_marks", "_stops", "_digits", "_plain", "_lines", "_function_words")
+HELPERS = ("_words", "_windows", "_caps", "_marks", "_stops", "_digits", "_plain", "_lines", "_function_words", "_once")
 
 
 def judge_quality(docs: DataFrame, text_col: str = "text", threshold: float = 0.5, keep_columns: bool = True) -> DataFrame:
@@ -174,14 +174,16 @@ def judge_quality(docs: DataFrame, text_col: str = "text", threshold: float = 0.
     docs = set_aside(docs, (*RESULT, *HELPERS), but=text_col)
     measured = with_features(docs, text_col)
     if not keep_columns:
-        measured = staged(measured.drop(text_col), "quality")
+        measured = staged(measured.drop(text_col), "quality").withColumn("_once", F.lit(0))
+    else:
+        # a condition on ``kept`` is not to be pushed below the measures, which it would compute once more for each use
+        measured = measured.withColumn("_once", F.monotonically_increasing_id())
     votes = default_votes()
     model = learn_votes(measured, votes)
+    out = measured.withColumn("posterior", 1 / (1 + F.exp(-model.log_odds(votes))))
+    out = out.withColumn("kept", ~F.col("base_failed") & (F.col("posterior") >= threshold) & (F.col("_once") >= 0))
     listed = F.create_map(*(x for name, vote in votes.items() for x in (F.lit(name), vote)))
-    out = measured.withColumn("votes", listed)
-    odds = model.log_odds({name: F.col("votes")[name] for name in votes})
-    out = out.withColumn("posterior", 1 / (1 + F.exp(-odds))).withColumn("kept", ~F.col("base_failed") & (F.col("posterior") >= threshold))
-    return out.drop(*HELPERS)
+    return out.withColumn("votes", listed).drop(*HELPERS)
 
 
 def keep_good(docs: DataFrame, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
