@@ -2,7 +2,8 @@
 
 Texts are cut into pre-tokens; those not met before are laid out as one ragged array of byte symbols.  In each
 round every sequence finds its lowest-ranked adjacent pair and merges all its occurrences, all sequences at once;
-sequences without a known pair leave the array.  What survives of a sequence is its token count.
+sequences without a known pair leave the array.  What survives of a sequence is its token count.  A round costs the
+length of the whole array; of a very long sequence, a round visits only the occurrences of its lowest pair, kept by rank.
 
 Defined cases: null or empty text gives 0 bytes and 0 tokens; repeated rows give repeated rows; other columns are
 not read.  An added token inside a text counts as one token, as the tokenizers library does by default.
@@ -13,6 +14,7 @@ from __future__ import annotations
 import functools
 import heapq
 import json
+import os
 from collections.abc import Iterator
 from itertools import islice
 
@@ -27,7 +29,7 @@ from uncertain_patterns.llm.storage import frugal
 
 #: Fixed value: the pre-token pattern of byte-level BPE; white space is Unicode White_Space.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
-#: Pre-tokens of more bytes are merged one at a time with a heap: a round costs their whole length.
+#: Pre-tokens of more bytes are merged one at a time, with the occurrences of each pair at hand.
 LONG_SEQUENCE = 4096
 CACHE_ENTRIES = 250_000
 #: White space beside a space that no word follows: there the runs matter, and the whole text is matched.
@@ -65,7 +67,10 @@ class MergeTable:
         keys, order = np.unique(left * self.size + right, return_index=True)
         self.keys, self.ranks = keys, order.astype(np.int64)
         self.merged = np.array([vocab[merges[i][0] + merges[i][1]] for i in order], dtype=np.int64)
+        if any(t.get(flag) for t in spec.get("added_tokens", []) for flag in ("lstrip", "rstrip", "single_word")):
+            raise ValueError("added tokens that take white space or whole words are not supported")
         added = sorted((t["content"] for t in spec.get("added_tokens", [])), key=len, reverse=True)
+        self.added_start = os.path.commonprefix(added)
         self.build_lookup()
         self.added = regex.compile("|".join(map(regex.escape, added))) if added else None
         self.pattern = regex.compile(PRE_TOKEN)
@@ -127,25 +132,50 @@ class MergeTable:
         return counts
 
     def count_long(self, word: bytes) -> int:
-        """One very long sequence, by a heap of pairs over a linked list."""
-        ids = self.symbol[np.frombuffer(word, np.uint8)].tolist()
-        ranks = dict(zip(self.keys.tolist(), zip(self.ranks.tolist(), self.merged.tolist())))
-        after, before = [*range(1, len(ids)), -1], [-1, *range(len(ids) - 1)]
-        heap = [(ranks[k][0], i, k) for i in range(len(ids) - 1) if (k := ids[i] * self.size + ids[i + 1]) in ranks]
-        heapq.heapify(heap)
-        left = len(ids)
-        while heap:
-            _, i, k = heapq.heappop(heap)
-            j = after[i]
-            if ids[i] < 0 or j < 0 or ids[i] * self.size + ids[j] != k:
+        """One very long sequence: in each round all occurrences of its lowest-ranked pair merge at once; only they and
+        their neighbours are visited."""
+        ids = self.symbol[np.frombuffer(word, np.uint8)]
+        n = len(ids)
+        after, before = np.r_[np.arange(1, n), -1], np.arange(-1, n - 1)
+        places: dict[int, list[np.ndarray]] = {}
+        ranks: list[int] = []
+        left = n
+
+        def note(at: np.ndarray) -> None:
+            """Keep the places ``at`` under the ranks of the pairs that start there."""
+            rank, _ = self.find(ids[at] * self.size + ids[after[at]])
+            known = np.flatnonzero(rank != NO_RANK)
+            order = known[np.argsort(rank[known], kind="stable")]
+            starts = np.flatnonzero(np.r_[True, rank[order[1:]] != rank[order[:-1]]]) if len(order) else []
+            for lo, hi in zip(starts, [*starts[1:], len(order)]):
+                r = int(rank[order[lo]])
+                if r not in places:
+                    places[r] = []
+                    heapq.heappush(ranks, r)
+                places[r].append(at[order[lo:hi]])
+
+        note(np.arange(n - 1))
+        while ranks:
+            r = heapq.heappop(ranks)
+            at = np.unique(np.concatenate(places.pop(r)))
+            at = at[(ids[at] >= 0) & (after[at] >= 0)]
+            rank, merged = self.find(ids[at] * self.size + ids[after[at]])
+            at, merged = at[rank == r], merged[rank == r]
+            if not len(at):
                 continue
-            ids[i], ids[j] = ranks[k][1], -1
-            after[i], left = after[j], left - 1
-            if after[i] >= 0:
-                before[after[i]] = i
-            for a in (before[i], i):
-                if a >= 0 and after[a] >= 0 and (k := ids[a] * self.size + ids[after[a]]) in ranks:
-                    heapq.heappush(heap, (ranks[k][0], a, k))
+            # of overlapping occurrences (x x x) every second one merges, from the left
+            first = np.r_[True, after[at[:-1]] != at[1:]]
+            run_start = np.maximum.accumulate(np.where(first, np.arange(len(at)), 0))
+            taken = (np.arange(len(at)) - run_start) % 2 == 0
+            at, merged = at[taken], merged[taken]
+            gone = after[at]
+            ids[at], ids[gone] = merged, -1
+            after[at] = after[gone]
+            inner = after[at] >= 0
+            before[after[at[inner]]] = at[inner]
+            left -= len(at)
+            around = np.unique(np.r_[at[inner], before[at[before[at] >= 0]]])
+            note(around[after[around] >= 0])
         return left
 
     def count_pre_tokens(self, words: list[str]) -> int:
@@ -166,7 +196,7 @@ class MergeTable:
         such spaces count by themselves; their counts are remembered, as most are met again."""
         totals, held = [0] * len(texts), []
         for i, text in enumerate(texts):
-            parts = self.added.split(text) if self.added and "<|" in text else [text]
+            parts = self.added.split(text) if self.added and self.added_start in text else [text]
             totals[i] += len(parts) - 1
             for part in parts:
                 if len(part) > WINDOW * 8 or SPACE_RUN.search(part):

@@ -49,6 +49,7 @@ class WordEncoder:
         self.own_split = kinds == ["NFC", "Replace", "Lowercase"] and split["type"] == "Split" and split["invert"]
         self.pattern = regex.compile(split["pattern"]["Regex"].replace(r"[^\s", r"[^\p{White_Space}")) if self.own_split else None
         added = sorted(((t["content"], t["id"]) for t in spec["added_tokens"]), key=lambda t: -len(t[0]))
+        self.added_start = os.path.commonprefix([t for t, _ in added])
         self.added = {text: array("I", [i]).tobytes() for text, i in added}
         self.find_added = regex.compile("(" + "|".join(regex.escape(t) for t, _ in added) + ")") if added else None
         self.known = Computed(self.encode_stretch, CACHE_ENTRIES)
@@ -77,7 +78,7 @@ class WordEncoder:
         for i, text in enumerate(texts):
             if not text.isascii() and ODD.search(text):
                 out[i] = self.by_library(text) + end
-            elif "<|" in text or any(c in text for c in SEPARATORS):
+            elif self.added and self.added_start in text or any(c in text for c in SEPARATORS):
                 out[i] = self.by_parts(text) + end
             else:
                 plain.append(normal(text))
