@@ -2,12 +2,16 @@
 
 Documents become token ids; those longer than a sequence are cut into pieces of its capacity.  Full pieces stand
 alone.  The others are dealt evenly into partitions; each packs its own by best-fit decreasing and proves a lower
-bound on its bin count with dual feasible functions.  A partition that meets its bound is done.  One with a gap gives
-up its worst bins; those documents meet the ones of other partitions, fewer and fewer, and are packed again, until
-no gap, one partition or no round is left.  Every document is placed exactly once.
+bound on its bin count with dual feasible functions.  A partition that meets its bound gives up only its emptiest bin
+(what partitions have over adds up to whole bins).  One with a gap gives up its worst bins, some for each bin over the
+bound.  Documents given up meet the ones of other partitions, fewer and fewer, and are packed again, until one
+partition or no round is left.  Every document is placed exactly once.
+
+``certificate`` proves the result as a whole: the same bounds over the lengths of all pieces.  The gap that is left is
+what the bound or the packing misses; either may be not tight.
 
 Defined cases: null or empty text is the end id alone (one token); repeated rows are packed each by itself; an empty
-table gives no rows; other columns are not read.
+table gives no rows; other columns are not read; pieces of equal length are taken in order of their row.
 """
 
 from __future__ import annotations
@@ -21,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.llm.storage import frugal, staged
+from uncertain_patterns.llm.storage import frugal, set_aside, staged
 from uncertain_patterns.llm.stretches import slices
 from uncertain_patterns.llm.word_encoder import word_encoder
 
@@ -52,9 +56,10 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int, end_id: int | N
     return chosen.mapInArrow(frugal(cut), "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint" + ", ids binary" * with_ids)
 
 
-def lower_bound(lengths: np.ndarray, capacity: int) -> int:
-    """The largest bound on the bin count over two families of dual feasible functions, and the plain sum."""
-    sizes, n = np.unique(lengths, return_counts=True)
+def lower_bound(lengths: np.ndarray, capacity: int, counts: np.ndarray | None = None) -> int:
+    """The largest bound on the bin count over two families of dual feasible functions, and the plain sum; ``counts``:
+    how often each (distinct) length occurs."""
+    sizes, n = np.unique(lengths, return_counts=True) if counts is None else (lengths, counts)
     if not len(sizes):
         return 0
     best = -(-int(sizes @ n) // capacity)
@@ -125,7 +130,7 @@ def pack(pieces: DataFrame, capacity: int) -> DataFrame:
     Each round is one exchange of (row number, length) dealt by a hash, so that partitions are even whatever the
     documents are, and is staged; later rounds hold only what was given up.
     """
-    spark = pieces.sparkSession
+    pieces = set_aside(pieces, ("uid", "sequence_id", "offset"))
     pieces = staged(pieces.withColumn("uid", F.monotonically_increasing_id()), "pieces")
     left = pieces.where(F.col("length") < capacity).select("uid", "length")
     n, first, placed, turn = left.count(), True, [], 0
@@ -146,6 +151,17 @@ def pack(pieces: DataFrame, capacity: int) -> DataFrame:
     return pieces.where(F.col("length") < capacity).join(places, "uid").unionByName(whole).drop("uid")
 
 
+def certificate(packed: DataFrame, capacity: int) -> DataFrame:
+    """One row: sequences used, the bound below which no packing of the same pieces can go, and the gap between them.
+    What reaches the driver is a count for each length, at most ``capacity`` of them."""
+    sizes = packed.groupBy("length").count().collect()
+    n = packed.select("sequence_id").distinct().count()
+    whole = sum(r["count"] for r in sizes if r["length"] == capacity)
+    rest = [r for r in sizes if r["length"] < capacity]
+    bound = whole + lower_bound(np.array([r["length"] for r in rest], np.int64), capacity, np.array([r["count"] for r in rest], np.int64))
+    return packed.sparkSession.createDataFrame([(n, bound, n - bound)], "n_sequences bigint, bound bigint, gap bigint")
+
+
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int | None = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32[, ids], sequence_id, offset) of every piece."""
     return pack(token_pieces(docs, tokenizer, capacity, end_id, id_col, text_col, with_ids), capacity)

@@ -6,8 +6,8 @@ compressed by itself with a dictionary that all shards share, then an index, the
     magic | frames ... | index (zstandard): n, width; ids, null flags, frame ends, token counts, checksums | length of index | magic
 
 so one document is read with two small reads.  The dictionary lies beside the shards as ``<hash>.zdict`` and every
-shard names its hash.  It is trained on the ids of at most ``DICTIONARY_DOCUMENTS`` documents (it changes sizes, never
-contents).  Shards are written under a temporary name and renamed, so a task that runs again replaces its own output.
+shard names its hash.  It is trained on a bounded sample: the first ``SAMPLE_IDS`` ids of each of the first
+``DICTIONARY_DOCUMENTS`` documents (it changes sizes, never contents; the shards hold every id of every document).  Shards are written under a temporary name and renamed, so a task that runs again replaces its own output.
 
 Defined cases: null text is an empty document (its end id only); null ids come first; equal ids stay apart, in order
 of their text's hash; no documents give no shards.

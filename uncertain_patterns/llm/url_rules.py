@@ -8,8 +8,9 @@ run on every URL.  The plan is one projection: no shuffle, no join, whatever hos
 Token counts are one aggregation over all URLs, restricted to the rules' own tokens, so what reaches the driver is
 bounded by the rules.
 
-Defined cases: a null URL, or one without ``://``, has empty host and path and no rule; repeated rows stay; an empty
-table gives no rows.
+Defined cases: a null URL, or one without ``://``, has empty host and path and no rule; repeated rows stay; of rules of
+equal weight the smallest name decides; an empty table gives no rows; other columns stay, those named like a result
+column come back with ``_input`` added to their names.
 """
 
 from __future__ import annotations
@@ -20,6 +21,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from uncertain_patterns.llm.storage import set_aside
 
 BLOCK, ALLOW = "block", "allow"
 
@@ -115,6 +117,7 @@ def token_slot(token: Column, size: int) -> Column:
 
 def judge_urls(pages: DataFrame, rules: tuple[Rule, ...], url_col: str = "url", default: str = ALLOW) -> DataFrame:
     """``pages`` with host, path, rule (the name, or null), verdict and n_rules_run."""
+    pages = set_aside(pages, ("host", "path", "rule", "verdict", "n_rules_run", "_text", "_fetched", "_hit"), but=url_col)
     frequencies = token_frequencies(pages, rules, url_col)
     index, size, always = rule_index(rules, frequencies)
     host, path = url_parts(F.col(url_col))
