@@ -115,8 +115,11 @@ def test_schedules_decide_as_the_full_sum(spark):
         full = {pid: sum(r[4] for r in rows if r[0] == pid) / 20 >= min_sup for pid in range(6)}
         for order in schedule.ORDERS:
             assert {r["pid"]: r["frequent"] for r in schedule.replay(pairs, min_sup, 20, order).collect()} == full
-        got = schedule.waves(pairs, min_sup, 20, lambda df: df).collect()
-        assert {r["pid"]: r["frequent"] for r in got} == full
+        for order, first in itertools.product(schedule.ORDERS, (1, 3, 64)):
+            ranks, need = schedule.ranked(pairs, min_sup, order), min_sup * 20 - 1e-9
+            state = schedule.progress_of(ranks)
+            schedule.waves(ranks, state, need, lambda df: df.withColumn("route", F.lit("exact")), first)
+            assert {pid: p.low >= min_sup * 20 - 1e-9 for pid, p in state.items()} == full
 
 
 def test_bloom_has_no_false_negative_and_keeps_its_rate(db):
@@ -154,7 +157,7 @@ def test_directed_patterns(spark):
 def test_indexed_plan_has_no_product(db):
     i = ix.build_index(db)
     grown = [(k, k % 2, patterns.parse_text(t)) for k, t in enumerate(("(A)-[x]-(B)-[x]-(A)", "(A)-[x]-(B)-[x]-(B)"))]
-    lists = i.edges.select((F.col("graph_id") % 2).cast("int").alias("pid"), "graph_id", F.col("p_key").alias("bound"))
+    lists = i.edges.select((F.col("graph_id") % 2).cast("int").alias("pid"), "graph_id", F.col("p_key").alias("bound"), F.col("n_edges").alias("x"))
     keys = {patterns.triple_of(e): k for k, e in enumerate(e for g in grown for e in g[2])}
     plan = operators_of(ladder.intersect(lists, ladder.candidates(db.spark, grown, keys, 3, False), i.edges))
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan

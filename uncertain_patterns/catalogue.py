@@ -1,6 +1,7 @@
 """The query catalogue: every method and workload as (spark, sf_dir) -> DataFrame.
 
-Indexes and mined results are kept per session and input, as several queries ask for the same one.
+Handles of indexes and mined results are kept per session and input, as several queries ask for the same one; their
+data is staged, not cached, and ``forget`` drops the handles.
 """
 
 from __future__ import annotations
@@ -11,26 +12,29 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from uncertain_patterns import experiments
 from uncertain_patterns.operators import index as ix
 from uncertain_patterns.operators import ladder, match, measure, mine, model, patterns, post, schedule, support
+from uncertain_patterns.plans.staging import small_table, staged
 from uncertain_patterns.sources import datagen
 from uncertain_patterns.sources.builders import BUILDERS, table, toy_star
 from uncertain_patterns.streaming import sessions
 
 Query = Callable[[SparkSession, str], DataFrame]
-#: Database -> (threshold, most edges) of its mining query.
+#: Database -> (threshold, most edges) of its mining query; EVERY_LEVEL: until no candidate is frequent.
+EVERY_LEVEL = 1 << 30
 MINING = {
-    "page_tags": (0.04, 3),
+    "page_tags": (0.04, EVERY_LEVEL),
     "user_trans": (0.2, 3),
-    "conv_turns": (0.04, 3),
+    "conv_turns": (0.04, EVERY_LEVEL),
     "order_flow": (0.004, 3),
-    "doc_bigram": (0.004, 3),
-    "vec_sim": (0.1, 3),
+    "doc_bigram": (0.04, 3),
+    "vec_sim": (0.1, EVERY_LEVEL),
     "cust_net": (0.06, 2),
-    "event_day": (0.004, 2),
+    "event_day": (0.004, EVERY_LEVEL),
 }
-#: Databases whose mining query goes on until no candidate is frequent, whatever is in MINING.
-EVERY_LEVEL, COMPLETE = 1 << 30, ("conv_turns", "vec_sim", "page_tags", "event_day")
+#: The same with the parameter of most edges at 3.
+THREE_EDGES = ("page_tags", "conv_turns")
 SCAN_ALL = ("conv_turns", "vec_sim", "page_tags")
 EXACT_GRAPHS = {"conv_turns": (0.3, 3), "vec_sim": (0.3, 3), "event_day": (0.01, 2), "page_tags": (0.3, 3)}
 PATHS = ("order_flow", "page_tags", "conv_turns", "cust_net")
@@ -53,18 +57,34 @@ def database(spark: SparkSession, sf_dir: str, name: str):
     return _once(spark, (sf_dir, name, "db"), lambda: BUILDERS[name](spark, sf_dir))
 
 
+def forget() -> None:
+    """Drop all handles, so that the next query builds what it needs."""
+    _kept.clear()
+
+
 def index_of(spark: SparkSession, sf_dir: str, name: str, summary: str = "exact") -> ix.Index:
+    if summary == "bloom":
+        return _once(spark, (sf_dir, name, summary), lambda: index_of(spark, sf_dir, name).with_filters())
     return _once(spark, (sf_dir, name, summary), lambda: ix.build_index(database(spark, sf_dir, name), summary=summary))
 
 
 def mined(spark: SparkSession, sf_dir: str, name: str, min_sup: float, max_edges: int, method: str = "indexed", **options) -> mine.Mined:
+    """Mined without schedule, filters and sampling unless ``options`` say so: what ladders and measures are read from."""
+
     def run() -> mine.Mined:
         work = {"indexed": mine.indexed, "scan_all": mine.scan_all}[method]
-        return work(index_of(spark, sf_dir, name), min_sup, mine.Options(max_edges=max_edges, **{"evaluator": "exact", **options}))
+        return work(index_of(spark, sf_dir, name), min_sup, mine.Options(max_edges=max_edges, **{"evaluator": "exact", "plan": "all", **options}))
 
     return _once(spark, (sf_dir, name, min_sup, max_edges, method, repr(options)), run)
 
 
+def mined_whole(spark: SparkSession, sf_dir: str, name: str, min_sup: float, max_edges: int) -> mine.Mined:
+    """Mined by the proposed method as a whole: edge index, path filters, bounds, graphs by cost and benefit with early
+    stop, hybrid evaluation; then the sums of frequent patterns are finished."""
+    make = lambda: mine.indexed(index_of(spark, sf_dir, name, "bloom"), min_sup, mine.Options(max_edges=max_edges, observed=True))
+    return _once(spark, (sf_dir, name, min_sup, max_edges, "whole"), make)
+
+
 # ---- databases and their statistics
 
 
@@ -202,13 +222,13 @@ def pairs2(spark: SparkSession, sf_dir: str, name: str) -> tuple[dict[int, patte
     def make():
         i = index_of(spark, sf_dir, name)
         codes = _two_edge_codes(i)
-        return codes, match.clauses(match.embeddings_of(spark, codes, i.adj)).persist()
+        return codes, staged(match.clauses(match.embeddings_of(spark, codes, i.adj)), "pairs")
 
     return _once(spark, (sf_dir, name, "pairs2"), make)
 
 
 def _named(spark: SparkSession, codes: dict[int, patterns.Code], n_edges: int | None = None) -> DataFrame:
-    return F.broadcast(spark.createDataFrame([(k, patterns.to_text(c)) for k, c in codes.items() if n_edges in (None, len(c))], "pid int, code string"))
+    return small_table(spark, [(k, patterns.to_text(c)) for k, c in codes.items() if n_edges in (None, len(c))], "pid int, code string")
 
 
 def exact_support(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -249,7 +269,7 @@ def esup_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
 def ladder_report(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     m = mined(spark, sf_dir, name, LADDER[name], 2)
     t = m.table().where("n_edges = 2")
-    return t.select("code", "n_edge", "n_path", F.round("ub", 6).alias("ub"), F.when(F.col("stage").isin("count", "bound"), F.col("stage")).otherwise("match").alias("stage"))
+    return t.select("code", "n_edge", "n_path", F.round("ub", 6).alias("ub"), F.when(F.col("stage").isin("empty", "count", "bound"), F.col("stage")).otherwise("match").alias("stage"))
 
 
 def bound_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -258,23 +278,38 @@ def bound_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
     codes, pairs = pairs2(spark, sf_dir, "cust_net")
     keys = {(r["lu"], r["lv"], r["le"]): r["key"] for r in ix.label_triples(i.labelled).collect()}
     rows = [(pid, keys[t], float(m)) for pid, c in codes.items() for t, m in patterns.multiplicities(c).items()]
-    asked = F.broadcast(spark.createDataFrame(rows, "pid int, key bigint, mult double"))
+    asked = small_table(spark, rows, "pid int, key bigint, mult double")
     bounds = i.edges.join(asked, "key").groupBy("pid", "graph_id").agg(F.product(F.pow("p_key", F.col("mult"))).alias("bound"))
     both = support.evaluate(pairs, 0.1, "exact").join(bounds, ["pid", "graph_id"])
     return both.where(F.col("esup") > F.col("bound") + 1e-9).agg(F.count("*").alias("n_above"))
 
 
-def _mining(name: str) -> tuple[float, int]:
-    min_sup, most = MINING[name]
-    return min_sup, EVERY_LEVEL if name in COMPLETE else most
+def mine_indexed(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mined_whole(spark, sf_dir, name, *MINING[name]).patterns()
+
 
+def mine_three_edges(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with at most three edges."""
+    return mined_whole(spark, sf_dir, name, MINING[name][0], 3).patterns()
 
-def mine_indexed(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mined(spark, sf_dir, name, *_mining(name)).patterns()
+
+def mine_unscheduled(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every pair that the index leaves is evaluated, exactly; path pairs as rows."""
+    return mined(spark, sf_dir, name, MINING[name][0], min(3, MINING[name][1])).patterns()
 
 
 def mine_scan_all(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mined(spark, sf_dir, name, *_mining(name), method="scan_all").patterns()
+    return mined(spark, sf_dir, name, *MINING[name], method="scan_all").patterns()
+
+
+def mining_work(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What deciding cost both miners, by number of edges: candidates, graphs searched, evaluations by route."""
+    out = None
+    for miner, m in (("scan all", mined(spark, sf_dir, name, *MINING[name], method="scan_all")), ("indexed", mined_whole(spark, sf_dir, name, *MINING[name]))):
+        work = m.table().groupBy("n_edges").agg(F.count("*").alias("n_candidates"), F.sum(F.col("frequent").cast("bigint")).alias("n_frequent"), *(F.sum(c).alias(c) for c in ("n_tests", "n_eval", "n_sampled", "n_complete")))
+        work = work.select(F.lit(miner).alias("miner"), "*")
+        out = work if out is None else out.unionByName(work)
+    return out
 
 
 def mine_exact_graphs(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -283,17 +318,18 @@ def mine_exact_graphs(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def miner_equivalence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Patterns that one of the miners, matchers, plans or ladders finds and another does not (0)."""
+    """Patterns, or their expected supports, that one of the miners, matchers, plans or ladders finds and another does not (0)."""
     base = mined(spark, sf_dir, "conv_turns", 0.04, 3, "scan_all").patterns()
     bare = ladder.Rungs(use_edges=False, use_count_bound=False, use_paths=False, use_prob_bound=False)
     others = [
         mined(spark, sf_dir, "conv_turns", 0.04, 3),
-        mined(spark, sf_dir, "conv_turns", 0.04, 3, plan="waves", complete=True),
+        mined_whole(spark, sf_dir, "conv_turns", 0.04, 3),
+        mined(spark, sf_dir, "conv_turns", 0.04, 3, plan="sequential"),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, matcher="state"),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, matcher="refine"),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, rungs=bare),
     ]
-    diffs = [d for o in others for d in (base.select("code").exceptAll(o.patterns().select("code")), o.patterns().select("code").exceptAll(base.select("code")))]
+    diffs = [d for o in others for d in (base.exceptAll(o.patterns()), o.patterns().exceptAll(base))]
     out = diffs[0]
     for d in diffs[1:]:
         out = out.unionByName(d)
@@ -315,9 +351,9 @@ def hosts_with_bounds(spark: SparkSession, sf_dir: str, name: str, min_sup: floa
         stages = {d.code: d.stage for d in kept.decisions}
         codes = {k: c for k, c in codes.items() if stages.get(c) in ("frequent", "evaluated")}
         rows = [(pid, keys[t], float(m)) for pid, c in codes.items() for t, m in patterns.multiplicities(c).items()]
-        bounds = i.edges.join(F.broadcast(spark.createDataFrame(rows, "pid int, key bigint, mult double")), "key").groupBy("pid", "graph_id").agg(F.product(F.pow("p_key", F.col("mult"))).alias("bound"))
+        bounds = i.edges.join(small_table(spark, rows, "pid int, key bigint, mult double"), "key").groupBy("pid", "graph_id").agg(F.product(F.pow("p_key", F.col("mult"))).alias("bound"))
         pairs = match.clauses(match.embeddings_of(spark, codes, i.adj)).join(bounds, ["pid", "graph_id"])
-        return support.evaluate(pairs, min_sup, "exact").select("pid", "graph_id", "x", "esup", "bound").persist(), _named(spark, codes), i.n
+        return staged(support.evaluate(pairs, min_sup, "exact").select("pid", "graph_id", "x", "esup", "bound"), "hosts"), _named(spark, codes), i.n
 
     return _once(spark, (sf_dir, name, min_sup, "hosts"), make)
 
@@ -341,15 +377,15 @@ def cbr_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def test_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Candidates that occur, frequent ones, and tests of both miners at two edges, by threshold."""
+    """Candidates that occur, frequent ones, and searches that both miners made for them at two edges, by threshold."""
     name, sups = TEST_COUNTS
     codes, pairs = pairs2(spark, sf_dir, name)
     occur = {codes[r[0]] for r in pairs.select("pid").distinct().collect() if len(codes[r[0]]) == 2}
     rows = []
     for s in sups:
-        m = mined(spark, sf_dir, name, s, 2)
-        two = [d for d in m.decisions if len(d.code) == 2 and d.code in occur]
-        rows.append((s, len(two), sum(d.frequent for d in two), len(two) * m.n, sum(d.n_tests for d in two)))
+        two = lambda m: [d for d in m.decisions if len(d.code) == 2 and d.code in occur]
+        scan, ours = two(mined(spark, sf_dir, name, s, 2, "scan_all")), two(mined(spark, sf_dir, name, s, 2))
+        rows.append((s, len(scan), sum(d.frequent for d in ours), sum(d.n_tests for d in scan), sum(d.n_tests for d in ours)))
     return spark.createDataFrame(rows, "min_sup double, n_candidates bigint, n_frequent bigint, tests_scan bigint, tests_indexed bigint")
 
 
@@ -370,7 +406,7 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, r in rungs.items():
         m = mined(spark, sf_dir, "vec_sim", 0.1, 2, rungs=r)
         rows.append((name, m.tests(), sum(d.n_eval for d in m.decisions), len(m.frequent())))
-    m = mined(spark, sf_dir, "vec_sim", 0.1, 2, plan="waves")
+    m = mined(spark, sf_dir, "vec_sim", 0.1, 2, plan="waves", complete=False)
     rows.append(("early stop", m.tests(), sum(d.n_eval for d in m.decisions), len(m.frequent())))
     return spark.createDataFrame(rows, "config string, n_tests bigint, n_eval bigint, n_frequent bigint")
 
@@ -379,15 +415,15 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def maximal_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.maximal(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
+    return post.maximal(mined_whole(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
 
 
 def closed_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.closed(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
+    return post.closed(mined_whole(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
 
 
 def pattern_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return post.lattice(mined(spark, sf_dir, "conv_turns", *_mining("conv_turns")))
+    return post.lattice(mined_whole(spark, sf_dir, "conv_turns", *MINING["conv_turns"]))
 
 
 def top_k_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -404,20 +440,21 @@ def containing_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def replicate_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Patterns whose expected support changes when each graph is taken three times (0)."""
-    one = mined(spark, sf_dir, "conv_turns", *MINING["conv_turns"]).patterns()
     min_sup, most = MINING["conv_turns"]
+    one = mined(spark, sf_dir, "conv_turns", min_sup, most).patterns()
     three = mine.indexed(ix.build_index(datagen.replicate(database(spark, sf_dir, "conv_turns"), 3)), min_sup, mine.Options(max_edges=most, evaluator="exact")).patterns()
     return one.join(three.withColumnRenamed("esup", "e3"), ["code", "n_edges"], "full").where("esup IS NULL OR e3 IS NULL OR abs(esup - e3) > 2e-6").agg(F.count("*").alias("n_different"))
 
 
 def extend_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Patterns that differ when as many graphs on other labels are added and the threshold is halved (0)."""
+    """Patterns that differ when as many graphs on other labels are added and the threshold is halved (0): none of the
+    added graphs' patterns gets frequent, and all others stay."""
     min_sup, most = MINING["conv_turns"]
     db = database(spark, sf_dir, "conv_turns")
     n = db.size()
-    one = mined(spark, sf_dir, "conv_turns", min_sup, most).patterns()
-    two = mine.indexed(ix.build_index(datagen.extend(db, n)), min_sup / 2, mine.Options(max_edges=most, evaluator="exact")).patterns().where("code NOT LIKE '%(x%'")
-    return one.select("code").exceptAll(two.select("code")).unionByName(two.select("code").exceptAll(one.select("code"))).agg(F.count("*").alias("n_different"))
+    one = mined(spark, sf_dir, "conv_turns", min_sup, most).patterns().select("code")
+    two = mine.indexed(ix.build_index(datagen.extend(db, n)), min_sup / 2, mine.Options(max_edges=most, evaluator="exact")).patterns().select("code")
+    return one.exceptAll(two).unionByName(two.exceptAll(one)).agg(F.count("*").alias("n_different"))
 
 
 def assign_by_label(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -460,6 +497,37 @@ def mining_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.quality(s, mined(spark, sf_dir, "vec_sim", 0.1, 3).patterns())
 
 
+# ---- experiments
+
+
+def exp_threshold(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.thresholds(database(spark, sf_dir, name), 2 if name == "cust_net" else EVERY_LEVEL, (0.04, 0.08, 0.12))
+
+
+def exp_shares(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.shares(database(spark, sf_dir, "order_flow"), 0.08, 2, (0.02, 0.08, 0.20))
+
+
+def exp_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.copies(database(spark, sf_dir, "conv_turns"), 0.08, 3, (1, 3, 5))
+
+
+def exp_new_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    db = database(spark, sf_dir, "conv_turns")
+    n = db.size()
+    return experiments.new_graphs(db, 0.08, 3, (0, n // 2, n))
+
+
+def exp_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of several embeddings, over a grid of the sampler's tolerances."""
+    _, pairs = pairs2(spark, sf_dir, "vec_sim")
+    return experiments.accuracy(pairs.where("x > 1"), 0.1, (0.2, 0.4, 0.8))
+
+
+def exp_path_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.path_lengths(database(spark, sf_dir, "conv_turns"), 0.08, 4)
+
+
 def stream_session_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sessions.session_counts(spark, sf_dir)
 
@@ -483,7 +551,11 @@ QUERIES: dict[str, Query] = {
     **_per(ESUP2, esup2, "esup2_"),
     **_per(LADDER, ladder_report, "ladder_"),
     **_per(MINING, mine_indexed, "mine_indexed_"),
+    **_per(THREE_EDGES, mine_three_edges, "mine_three_edges_"),
+    **_per(("conv_turns", "order_flow"), mine_unscheduled, "mine_unscheduled_"),
+    **_per(("conv_turns", "cust_net"), exp_threshold, "exp_threshold_"),
     **_per(SCAN_ALL, mine_scan_all, "mine_scan_all_"),
+    **_per(("conv_turns", "vec_sim", "page_tags"), mining_work, "mining_work_"),
     **_per(EXACT_GRAPHS, mine_exact_graphs, "mine_exact_graphs_"),
     **{
         f.__name__: f
@@ -493,6 +565,7 @@ QUERIES: dict[str, Query] = {
             bound_soundness, miner_equivalence, cost_table, early_stop_replay, cbr_rank, test_counts, pruning_power, ablation, maximal_patterns, closed_patterns,
             pattern_lattice, top_k_patterns, containing_graphs, replicate_invariance, extend_invariance, assign_by_label, assign_by_vertex_mean, lambda_family,
             random_graphs, esup_sampled_error, mining_quality, stream_session_graphs, stream_index_maintenance,
+            exp_shares, exp_copies, exp_new_graphs, exp_accuracy, exp_path_lengths,
         )
     },
 }
@@ -500,8 +573,7 @@ QUERIES: dict[str, Query] = {
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Frequent patterns of up to three edges in the order graphs."""
-    db = BUILDERS["order_flow"](spark, sf_dir)
-    return mine.indexed(ix.build_index(db), 0.01, mine.Options(max_edges=3, evaluator="exact")).patterns()
+    return mine.indexed(ix.build_index(BUILDERS["order_flow"](spark, sf_dir)), 0.01, mine.Options(max_edges=3, observed=True)).patterns()
 
 
 __all__ = ["QUERIES", "flagship", "table"]

@@ -80,7 +80,7 @@ _CANDIDATES = """, sums AS (SELECT lu, lv, le, sum(p_key) AS s FROM entries GROU
 
 def ladder_sql(name: str, min_sup: float) -> str:
     return f"""{database_sql(name)}{_ADJ}{_INDEX}{_CANDIDATES.format(min_sup=min_sup)}
-        SELECT code, coalesce(n_edge, 0)::BIGINT AS n_edge, coalesce(n_path, 0)::BIGINT AS n_path, round(ub, 6) AS ub, CASE WHEN n_edge IS NULL THEN 'match' ELSE stage END AS stage
+        SELECT code, coalesce(n_edge, 0)::BIGINT AS n_edge, coalesce(n_path, 0)::BIGINT AS n_path, round(ub, 6) AS ub, CASE WHEN n_edge IS NULL THEN 'empty' ELSE stage END AS stage
         FROM (SELECT DISTINCT code FROM candidates) LEFT JOIN report USING (code)"""
 
 
@@ -115,7 +115,7 @@ def replay_sql(name: str, min_sup: float) -> str:
 
 def rank_sql(name: str, min_sup: float) -> str:
     return f"""{_ranked_sql(name, min_sup)}
-        SELECT code, graph_id, rank::BIGINT AS rank, round(cost, 6) AS cost, round(cost / bound, 6) AS cbr FROM ranked WHERE ordering = 'cbr' AND rank <= 10"""
+        SELECT code, graph_id, rank::BIGINT AS rank, round(cost, 6) AS cost, round(cost / bound, 6) AS cbr FROM ranked WHERE ordering = 'cbr'"""
 
 
 def _sql() -> dict[str, str]:
@@ -138,7 +138,7 @@ def _sql() -> dict[str, str]:
             UNION ALL SELECT DISTINCT m.graph_id, 3::BIGINT, least(x.lb, y.lb), greatest(x.lb, y.lb)
             FROM g_labelled m JOIN adj x ON x.graph_id = m.graph_id AND x.a = m.src AND x.b <> m.dst JOIN adj y ON y.graph_id = m.graph_id AND y.a = m.dst AND y.b <> m.src AND y.b <> x.b"""
     for name in ("conv_turns", "event_day"):
-        out[f"worlds_{name}"] = f"""{database_sql(name)}, small AS (SELECT graph_id, list(p ORDER BY eid) AS ps FROM g_edges GROUP BY 1 HAVING count(*) <= 8), w AS (SELECT *, unnest(range(1::BIGINT << len(ps))) AS world FROM small)
+        out[f"worlds_{name}"] = f"""{database_sql(name)}, small AS (SELECT graph_id, list(p ORDER BY eid) AS ps FROM g_edges GROUP BY 1), w AS (SELECT *, unnest(range(1::BIGINT << len(ps))) AS world FROM small)
             SELECT graph_id, world, bit_count(world)::BIGINT AS n_kept, round(list_product(list_transform(range(len(ps)), lambda i: CASE WHEN (world >> i) & 1 = 1 THEN ps[i + 1] ELSE 1 - ps[i + 1] END)), 6) AS prob FROM w"""
     for name in ("conv_turns", "order_flow", "vec_sim"):
         out[f"exact_support_{name}"] = f"{database_sql(name)}{_embeddings(2)} SELECT code, round(count(DISTINCT graph_id) / max(n), 6) AS sup FROM embeddings, g_size GROUP BY code"
@@ -146,10 +146,15 @@ def _sql() -> dict[str, str]:
         out[f"esup2_{name}"] = f"{database_sql(name)}{_embeddings(2)}{_PAIRS} SELECT code, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size WHERE n_edges = 2 GROUP BY code"
     for name, s in c.LADDER.items():
         out[f"ladder_{name}"] = ladder_sql(name, s)
+    # connected edge subsets are enumerated up to three edges; event_day and vec_sim have no frequent pattern of more
     for name, (s, most) in c.MINING.items():
-        out[f"mine_indexed_{name}"] = mining_sql(name, s, most)
-    for name in c.SCAN_ALL:
-        out[f"mine_scan_all_{name}"] = mining_sql(name, *c.MINING[name])
+        if name not in c.THREE_EDGES:
+            out[f"mine_indexed_{name}"] = mining_sql(name, s, min(3, most))
+    out["mine_scan_all_vec_sim"] = mining_sql("vec_sim", c.MINING["vec_sim"][0], 3)
+    for name in c.THREE_EDGES:
+        out[f"mine_three_edges_{name}"] = mining_sql(name, c.MINING[name][0], 3)
+    for name in ("conv_turns", "order_flow"):
+        out[f"mine_unscheduled_{name}"] = mining_sql(name, c.MINING[name][0], 3)
     for name, (s, most) in c.EXACT_GRAPHS.items():
         out[f"mine_exact_graphs_{name}"] = exact_graphs_sql(name, s, most)
     conv, zero = database_sql("conv_turns"), lambda name: f"SELECT 0::BIGINT AS {name}"
@@ -184,7 +189,7 @@ def _sql() -> dict[str, str]:
         "early_stop_replay": replay_sql(*c.REPLAY),
         "cbr_rank": rank_sql(*c.REPLAY),
         "test_counts": test_counts_sql(*c.TEST_COUNTS),
-        "top_k_patterns": f"{conv}{_embeddings(2)}{_PAIRS} SELECT code, n_edges::BIGINT AS n_edges, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size GROUP BY code, n_edges ORDER BY esup DESC, code LIMIT 10",
+        "top_k_patterns": f"{conv}{_embeddings(3)}{_PAIRS} SELECT code, n_edges::BIGINT AS n_edges, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size GROUP BY code, n_edges ORDER BY esup DESC, code LIMIT 10",
         "containing_graphs": f"{conv}{_embeddings(2)}{_PAIRS} SELECT graph_id, round(esup, 6) AS esup FROM pairs WHERE code = '(assistant)-[next]-(user)-[next]-(assistant)' AND esup >= 0.2",
         "assign_by_vertex_mean": f"{conv} SELECT graph_id, src, dst, label, round(least(1, (1 / src + 1 / dst) / 2), 6) AS p FROM g_edges",
         "stream_session_graphs": """WITH gaps AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS fresh FROM events),

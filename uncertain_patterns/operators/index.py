@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property, reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_patterns.functions.probability import noisy_or
 from uncertain_patterns.operators.model import adjacency, labelled_edges
+from uncertain_patterns.plans.staging import staged
 from uncertain_patterns.schema import GraphDB
 
 LONGEST_PATH = 3
@@ -71,8 +74,40 @@ def edge_stats_rollup(index: DataFrame, triples: DataFrame) -> DataFrame:
 def path_pairs(adj: DataFrame, l_max: int = LONGEST_PATH, directed: bool = False) -> DataFrame:
     """(graph_id, len, la, lb), la <= lb: label pairs joined by a simple path of each length 2..l_max.
 
-    Every simple path is followed, as a pair may be joined at several lengths; a path and its reverse are followed once.
+    Up to length 3 in undirected graphs the neighbours of a vertex are first summed up by label, so that a hub costs as
+    many pairs as it has labels around it, not neighbours; beyond, every simple path is followed.
     """
+    if directed or l_max > 3:
+        return _followed_pairs(adj, l_max, directed)
+    around = adj.groupBy("graph_id", "a", "lb").agg(F.count("*").alias("n"), F.min("b").alias("lo"), F.max("b").alias("hi"))
+    around = around.groupBy("graph_id", "a").agg(F.collect_list(F.struct(F.col("lb").alias("l"), "n", "lo", "hi")).alias("near"))
+    pair = lambda x, y: F.struct(F.least(x["l"], y["l"]).alias("la"), F.greatest(x["l"], y["l"]).alias("lb"))
+    # over a middle vertex: two labels around it, or one label twice
+    two = F.flatten(F.transform("near", lambda x: F.transform(F.filter("near", lambda y: (x["l"] < y["l"]) | ((x["l"] == y["l"]) & (x["n"] > 1))), lambda y: pair(x, y))))
+    out = [(2, around.select("graph_id", F.explode(two).alias("pair")))] if l_max >= 2 else []
+    if l_max >= 3:
+        # over a middle edge: what is around each end without the other; one vertex around both is no path
+        edge = adj.where("a < b").select("graph_id", "a", "la", "b", "lb")
+        side = lambda v, near: around.select("graph_id", F.col("a").alias(v), F.col("near").alias(near))
+        both = edge.join(side("a", "at_a"), ["graph_id", "a"]).join(side("b", "at_b"), ["graph_id", "b"])
+
+        def others(near: str, label: str, vertex: str) -> Column:
+            """Labels around an end, without the other end: the label, how many, and the vertex if it is one."""
+            less = lambda x: F.when(x["l"] == F.col(label), x["n"] - 1).otherwise(x["n"])
+            only = lambda x: F.when(less(x) == 1, F.when(x["lo"] == F.col(vertex), x["hi"]).otherwise(x["lo"]))
+            return F.filter(F.transform(near, lambda x: F.struct(x["l"].alias("l"), less(x).alias("n"), only(x).alias("only"))), lambda x: x["n"] > 0)
+
+        both = both.select("graph_id", others("at_a", "lb", "b").alias("xs"), others("at_b", "la", "a").alias("ys"))
+        apart = lambda x, y: ~F.coalesce(x["only"] == y["only"], F.lit(False))
+        three = F.flatten(F.transform("xs", lambda x: F.transform(F.filter("ys", lambda y: apart(x, y)), lambda y: pair(x, y))))
+        out.append((3, both.select("graph_id", F.explode(F.array_distinct(three)).alias("pair"))))
+    found = [df.select("graph_id", F.lit(length).alias("len"), "pair.la", "pair.lb").distinct() for length, df in out]
+    return reduce(DataFrame.unionByName, found)
+
+
+def _followed_pairs(adj: DataFrame, l_max: int, directed: bool) -> DataFrame:
+    """The same by following every simple path: a pair may be joined at several lengths; a path and its reverse are
+    followed once."""
     if directed:
         adj = adj.where("way >= 0")
     step = adj.select("graph_id", F.col("a").alias("end"), F.col("b").alias("next"), F.col("lb").alias("next_label"))
@@ -147,43 +182,80 @@ def maintain_paths(bloom: DataFrame, changed: GraphDB, shape: BloomShape, l_max:
     return bloom.join(changed.graphs.select("graph_id"), "graph_id", "left_anti").select(bloom.columns).unionByName(new)
 
 
-@dataclass(frozen=True)
 class Index:
-    """What the miner needs of a database, each part scanned or staged by the caller."""
+    """What the miner needs of a database.  Parts are made on first use, and written once, so that a lost executor costs
+    no rebuild; ``keep`` says how (with none, a part is computed where it is read)."""
 
-    labelled: DataFrame
-    adj: DataFrame
-    edges: DataFrame
-    paths: DataFrame
-    bloom: DataFrame | None
-    shape: BloomShape | None
-    n: int
-    l_max: int
-    directed: bool
+    def __init__(self, labelled: DataFrame, n: int, l_max: int = LONGEST_PATH, directed: bool = False, summary: str = "exact", fpp: float = 0.01, keep: Callable[[DataFrame, str], DataFrame] | None = staged):
+        self.keep = keep or (lambda df, label: df)
+        self._labelled, self.n, self.l_max, self.directed, self.summary, self.fpp = labelled, n, l_max, directed, summary, fpp
 
+    @cached_property
+    def labelled(self) -> DataFrame:
+        return self.keep(self._labelled, "labelled")
 
-def build_index(db: GraphDB, l_max: int = LONGEST_PATH, summary: str = "exact", fpp: float = 0.01, persist: bool = True) -> Index:
-    """``summary``: "exact" keeps label pairs as rows, "bloom" in filters of the given rate.
+    @cached_property
+    def adj(self) -> DataFrame:
+        return adjacency(self.labelled, self.directed)
+
+    @cached_property
+    def edges(self) -> DataFrame:
+        return self.keep(build_edge_index(self.labelled), "edge-index")
+
+    @cached_property
+    def paths(self) -> DataFrame:
+        return self.keep(path_pairs(self.adj, self.l_max, self.directed), "path-index")
+
+    @cached_property
+    def shape(self) -> BloomShape | None:
+        return shape_for(self.paths, self.fpp) if self.summary == "bloom" else None
+
+    @cached_property
+    def bloom(self) -> DataFrame | None:
+        return self.keep(path_bloom(self.paths, self.shape), "path-filters") if self.shape else None
 
-    ``persist``: keep the parts in executors' memory and disk; at scale write them with ``save_index`` instead.
-    """
-    keep = (lambda df: df.persist()) if persist else (lambda df: df)
-    labelled = keep(labelled_edges(db))
-    adj = keep(adjacency(labelled, db.directed))
-    pairs = keep(path_pairs(adj, l_max, db.directed))
-    shape = shape_for(pairs, fpp) if summary == "bloom" else None
-    bloom = keep(path_bloom(pairs, shape)) if shape else None
-    return Index(labelled, adj, keep(build_edge_index(labelled)), pairs, bloom, shape, db.size(), l_max, db.directed)
+
+    def with_filters(self, fpp: float = 0.01) -> Index:
+        """The same index with path filters; all other parts are shared."""
+        out = Index(self._labelled, self.n, self.l_max, self.directed, "bloom", fpp, self.keep)
+        out.labelled, out.edges, out.paths = self.labelled, self.edges, self.paths
+        return out
+
+
+def build_index(db: GraphDB, l_max: int = LONGEST_PATH, summary: str = "bloom", fpp: float = 0.01, stage: bool = True) -> Index:
+    """``summary``: "bloom" keeps label pairs of paths in filters of the given rate, "exact" as rows."""
+    return Index(labelled_edges(db), db.size(), l_max, db.directed, summary, fpp, staged if stage else None)
 
 
 def save_index(index: Index, folder: str, buckets: int = 64) -> None:
     """The parts as Parquet: entries sorted by key in buckets of keys (frequent keys prune files and row groups), the
-    others by graph."""
+    others by graph; and a row that says how they were made."""
     by_key = index.edges.withColumn("key_bucket", F.pmod("key", F.lit(buckets)).cast("int"))
     by_key.repartition(buckets, "key_bucket").sortWithinPartitions("key", "graph_id").write.partitionBy("key_bucket").parquet(f"{folder}/edge_index")
     index.labelled.repartitionByRange("graph_id").sortWithinPartitions("graph_id").write.parquet(f"{folder}/labelled")
     paths = index.paths if index.bloom is None else index.bloom
     paths.repartitionByRange("graph_id").sortWithinPartitions("graph_id").write.parquet(f"{folder}/paths")
+    shape = index.shape or BloomShape(0, 0)
+    made = [(index.n, index.l_max, index.directed, index.summary, index.fpp, buckets, shape.bits, shape.hashes)]
+    index.edges.sparkSession.createDataFrame(made, "n bigint, l_max int, directed boolean, summary string, fpp double, buckets int, bits int, hashes int").write.parquet(f"{folder}/made")
+
+
+def load_index(spark: SparkSession, folder: str) -> Index:
+    """A saved index; nothing is computed anew (an index with filters has no label pairs, only the filters)."""
+    made = spark.read.parquet(f"{folder}/made").first()
+    out = Index(spark.read.parquet(f"{folder}/labelled"), made["n"], made["l_max"], made["directed"], made["summary"], made["fpp"], None)
+    out.edges = spark.read.parquet(f"{folder}/edge_index").drop("key_bucket")
+    if made["summary"] == "bloom":
+        out.bloom, out.shape = spark.read.parquet(f"{folder}/paths"), BloomShape(made["bits"], made["hashes"])
+    else:
+        out.paths = spark.read.parquet(f"{folder}/paths")
+    return out
+
+
+def saved_postings(spark: SparkSession, folder: str, keys: list[int]) -> DataFrame:
+    """Entries of some keys of a saved index: only their buckets are listed, only their row groups read."""
+    buckets = spark.read.parquet(f"{folder}/made").first()["buckets"]
+    return spark.read.parquet(f"{folder}/edge_index").where(F.col("key_bucket").isin([k % buckets for k in keys]) & F.col("key").isin(keys)).drop("key_bucket")
 
 
 def index_memory(index: Index) -> DataFrame:

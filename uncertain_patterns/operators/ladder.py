@@ -17,7 +17,8 @@ from uncertain_patterns.operators.patterns import Code, path_pairs, triple_of
 from uncertain_patterns.plans.staging import small_table
 from uncertain_patterns.schema import TOLERANCE
 
-CANDIDATE = "cid int, pid int, lu string, lv string, le string, mult int, needed array<struct<len:int,la:string,lb:string>>"
+#: Estimates of embeddings stop here; evaluation of so many is sampled at any threshold.
+MOST_EMBEDDINGS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -43,10 +44,22 @@ def candidates(spark, grown: list[tuple[int, int, Code]], keys: dict[tuple[str,
 
 
 def intersect(parents: DataFrame, cands: DataFrame, edges: DataFrame) -> DataFrame:
-    """(cid, graph_id, bound, n_edges, mult): graphs of the parent's list with the new triple."""
-    asked = parents.withColumnRenamed("bound", "parent_bound").join(cands.select("cid", "pid", "key", "mult"), "pid")
+    """(cid, graph_id, bound, x, n_edges, mult): graphs of the parent's list with the new triple.
+
+    ``x`` is an estimate of the embeddings from the index alone, so that no graph is matched to be ranked: the parent's
+    times the edges of the new triple that are left for it (each embedding of the child is one of the parent and an edge).
+    """
+    asked = parents.withColumnRenamed("bound", "parent_bound").withColumnRenamed("x", "parent_x").join(cands.select("cid", "pid", "key", "mult"), "pid")
     joined = asked.join(edges.select("graph_id", "key", "p_key", "n_edges"), ["graph_id", "key"])
-    return joined.select("cid", "graph_id", (F.col("parent_bound") * F.col("p_key")).alias("bound"), "n_edges", "mult")
+    x = F.least(F.lit(MOST_EMBEDDINGS), F.col("parent_x") * F.greatest(F.lit(1), F.col("n_edges") - F.col("mult") + 1))
+    return joined.select("cid", "graph_id", (F.col("parent_bound") * F.col("p_key")).alias("bound"), x.cast("bigint").alias("x"), "n_edges", "mult")
+
+
+def observed_extensions(lists: DataFrame, vertex_labels: DataFrame, postings: DataFrame, need: float) -> DataFrame:
+    """(pid, key): the triples that meet a pattern at a label of its vertices in at least ``need`` of its graphs; lists:
+    (pid, graph_id), vertex_labels: (pid, label), postings: (graph_id, key, label) with a row for each end label."""
+    met = lists.select("pid", "graph_id").join(vertex_labels, "pid").join(postings, ["graph_id", "label"]).select("pid", "key", "graph_id").distinct()
+    return met.groupBy("pid", "key").agg(F.count("*").alias("n")).where(F.col("n") >= need).select("pid", "key")
 
 
 def path_lists(index: Index) -> DataFrame:

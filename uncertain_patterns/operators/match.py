@@ -52,18 +52,24 @@ def extend(embeddings: DataFrame, grown: DataFrame, adj: DataFrame, pairs: DataF
     return joined.where(fits).select(F.col("cid").alias("pid"), "graph_id", vmap.alias("vmap"), edges.alias("edges"))
 
 
-def embeddings_of(spark: SparkSession, codes: dict[int, Code], adj: DataFrame) -> DataFrame:
-    """Embeddings of each code by itself, prefix by prefix; codes with a common prefix share the work."""
+def embeddings_of(spark: SparkSession, codes: dict[int, Code], adj: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+    """Embeddings of each code by itself, prefix by prefix; codes with a common prefix share the work.  ``pairs``
+    (cid, graph_id): only there."""
     number: dict[Code, int] = {}
     for code in codes.values():
         for k in range(1, len(code) + 1):
             number.setdefault(code[:k], len(number))
     out, wanted = None, {number[c]: pid for pid, c in codes.items()}
+    if pairs is not None:  # a prefix is asked for wherever a code that starts with it is
+        uses = small_table(spark, [(pid, number[c[:k]]) for pid, c in codes.items() for k in range(1, len(c) + 1)], "cid int, prefix int")
+        asked = pairs.select("cid", "graph_id").join(uses, "cid").select(F.col("prefix").alias("cid"), "graph_id").distinct()
     names = small_table(spark, [(k, pid) for k, pid in wanted.items()], "pid int, wanted int")
     level = None
     for k in range(1, max(map(len, codes.values())) + 1):
         grown = steps(spark, [(n, number.get(c[:-1], -1), c) for c, n in number.items() if len(c) == k])
-        level = first_embeddings(adj, grown) if k == 1 else extend(level, grown, adj)
+        level = first_embeddings(adj, grown) if k == 1 else extend(level, grown, adj, None if pairs is None else asked)
+        if k == 1 and pairs is not None:
+            level = level.join(asked.withColumnRenamed("cid", "pid"), ["pid", "graph_id"], "left_semi")
         done = level.join(names, "pid").select(F.col("wanted").alias("pid"), "graph_id", "vmap", "edges")
         out = done if out is None else out.unionByName(done)
     return out
@@ -81,32 +87,48 @@ def contains(spark: SparkSession, codes: dict[int, Code], adj: DataFrame) -> Dat
 
 # ---- matchers on whole graphs
 
-Near = dict[int, list[tuple[int, str, int, str, int]]]  # vertex -> (neighbour, edge label, way, neighbour's label, eid)
 
+class View:
+    """One graph for a matcher: vertices by label, and neighbours of a vertex by what the step to them looks like."""
 
-def state_search(code: Code, label: dict[int, str], near: Near) -> Iterator[tuple[tuple[int, ...], list[int]]]:
+    def __init__(self, rows: pd.DataFrame):
+        self.label: dict[int, str] = {}
+        self.steps: dict[tuple, list[tuple[int, int]]] = {}
+        self.edge: dict[tuple[int, int], tuple[str, int, int]] = {}
+        self.near: dict[int, set[int]] = {}
+        self.by_label: dict[str, list[int]] = {}
+        for a, la, b, lb, le, way, eid in zip(*(rows[c] for c in ("a", "la", "b", "lb", "le", "way", "eid"))):
+            if a not in self.label:
+                self.label[a] = la
+                self.by_label.setdefault(la, []).append(a)
+            self.steps.setdefault((a, le, way, lb), []).append((b, eid))
+            self.edge[a, b] = (le, way, eid)
+            self.near.setdefault(a, set()).add(b)
+
+
+Found = Iterator[tuple[tuple[int, ...], list[int]]]  # a vertex for each pattern vertex, and the ids of the edges
+
+
+def state_search(code: Code, graph: View) -> Found:
     """All maps by depth-first search, extending a partial map along the code."""
-    want = labels(code)
 
-    def go(k: int, vmap: tuple[int, ...], used: list[int]) -> Iterator[tuple[tuple[int, ...], list[int]]]:
+    def go(k: int, vmap: tuple[int, ...], used: list[int]) -> Found:
         if k == len(code):
             yield vmap, used
             return
         i, j, _, (le, way), lj = code[k]
-        for b, e_label, e_way, b_label, eid in near.get(vmap[i], ()):
-            if (e_label, e_way, b_label) == (le, way, lj) and (b not in vmap if i < j else b == vmap[j]):
+        for b, eid in graph.steps.get((vmap[i], le, way, lj), ()):
+            if b not in vmap if i < j else b == vmap[j]:
                 yield from go(k + 1, (*vmap, b) if i < j else vmap, [*used, eid])
 
-    for v, name in label.items():
-        if name == want[0]:
-            yield from go(0, (v,), [])
+    for v in graph.by_label.get(labels(code)[0], ()):
+        yield from go(0, (v,), [])
 
 
-def refinement_search(code: Code, label: dict[int, str], near: Near) -> Iterator[tuple[tuple[int, ...], list[int]]]:
+def refinement_search(code: Code, graph: View) -> Found:
     """All maps from a matrix of candidates: a candidate falls when a pattern neighbour has none beside it, until nothing
     changes, before each choice."""
-    want, bonds = labels(code), links(code)
-    edge = {(a, b): (e_label, e_way, eid) for a, others in near.items() for b, e_label, e_way, _, eid in others}
+    want, bonds, edge = labels(code), links(code), graph.edge
 
     def refine(options: list[set[int]]) -> bool:
         changed = True
@@ -114,7 +136,7 @@ def refinement_search(code: Code, label: dict[int, str], near: Near) -> Iterator
             changed = False
             for v, others in bonds.items():
                 for b, le, _ in others:
-                    bad = {x for x in options[v] if not any(edge.get((x, y), (None, None))[:2] == le for y in options[b])}
+                    bad = {x for x in options[v] if not any(edge[x, y][:2] == le for y in graph.near[x] & options[b])}
                     if bad:
                         options[v] = options[v] - bad
                         changed = True
@@ -131,13 +153,13 @@ def refinement_search(code: Code, label: dict[int, str], near: Near) -> Iterator
             if all(left) and refine(left):
                 yield from go(v + 1, left)
 
-    first = [{x for x, name in label.items() if name == want[v]} for v in range(len(want))]
+    first = [set(graph.by_label.get(want[v], ())) for v in range(len(want))]
     if all(first) and refine(first):
         for vmap in go(0, first):
-            yield vmap, [edge[(vmap[i], vmap[j])][2] for i, j, *_ in code]
+            yield vmap, [edge[vmap[i], vmap[j]][2] for i, j, *_ in code]
 
 
-SEARCHES: dict[str, Callable] = {"state": state_search, "refine": refinement_search}
+SEARCHES: dict[str, Callable[[Code, View], Found]] = {"state": state_search, "refine": refinement_search}
 
 
 def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFrame:
@@ -145,13 +167,8 @@ def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFr
     search = SEARCHES[matcher]
 
     def match(rows: pd.DataFrame) -> pd.DataFrame:
-        near: Near = {}
-        label: dict[int, str] = {}
-        prob = dict(zip(rows["eid"], rows["p"]))
-        for a, la, b, lb, le, way, eid in zip(*(rows[c] for c in ("a", "la", "b", "lb", "le", "way", "eid"))):
-            near.setdefault(a, []).append((b, le, way, lb, eid))
-            label[a] = la
-        out = [(pid, vmap, sorted(used)) for pid, code in codes.items() for vmap, used in search(code, label, near)]
+        graph, prob = View(rows), dict(zip(rows["eid"], rows["p"]))
+        out = [(pid, vmap, sorted(used)) for pid, code in codes.items() for vmap, used in search(code, graph)]
         return pd.DataFrame(
             {
                 "pid": pd.Series([o[0] for o in out], dtype="int32"),
@@ -162,3 +179,29 @@ def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFr
         )
 
     return adj.groupBy("graph_id").applyInPandas(match, f"pid int, graph_id bigint, vmap array<bigint>, edges {EDGE}")
+
+
+def test_every_graph(codes: dict[int, Code], adj: DataFrame, matcher: str = "state") -> DataFrame:
+    """(pid, graph_id, clauses, x, n_tests): every pattern searched for in every graph, from scratch.  A row for each pattern
+    that a graph holds, and one of pid -1 for each graph with the number of searches that were made in it."""
+    search = SEARCHES[matcher]
+
+    def match(rows: pd.DataFrame) -> pd.DataFrame:
+        graph, prob, out, tests = View(rows), dict(zip(rows["eid"], rows["p"])), [], 0
+        for pid, code in codes.items():
+            tests += 1
+            sets = {tuple(sorted(used)) for _, used in search(code, graph)}
+            if sets:
+                out.append((pid, [[{"eid": e, "p": prob[e]} for e in s] for s in sorted(sets)], 0))
+        out.append((-1, [], tests))
+        return pd.DataFrame(
+            {
+                "pid": pd.Series([o[0] for o in out], dtype="int32"),
+                "graph_id": pd.Series([rows["graph_id"].iloc[0]] * len(out), dtype="int64"),
+                "clauses": pd.Series([o[1] for o in out], dtype=object),
+                "x": pd.Series([len(o[1]) for o in out], dtype="int32"),
+                "n_tests": pd.Series([o[2] for o in out], dtype="int64"),
+            }
+        )
+
+    return adj.groupBy("graph_id").applyInPandas(match, f"pid int, graph_id bigint, clauses array<{EDGE}>, x int, n_tests bigint")

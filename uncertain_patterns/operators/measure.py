@@ -36,8 +36,8 @@ def probability_histogram(db: GraphDB, bins: int = 10) -> DataFrame:
 
 def triple_frequency(db: GraphDB) -> DataFrame:
     """(lu, lv, le, n_edges, n_graphs) of each triple."""
-    lab = labelled_edges(db)
-    return lab.groupBy(F.least("lu", "lv").alias("lu"), F.greatest("lu", "lv").alias("lv"), F.col("label").alias("le")).agg(F.count("*").alias("n_edges"), F.countDistinct("graph_id").alias("n_graphs"))
+    lu, lv = (F.col("lu"), F.col("lv")) if db.directed else (F.least("lu", "lv"), F.greatest("lu", "lv"))
+    return labelled_edges(db).groupBy(lu.alias("lu"), lv.alias("lv"), F.col("label").alias("le")).agg(F.count("*").alias("n_edges"), F.countDistinct("graph_id").alias("n_graphs"))
 
 
 def test_counts(baseline: Mined, ours: Mined) -> dict[str, float]:

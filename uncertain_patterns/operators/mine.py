@@ -7,40 +7,51 @@ staged tables.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_patterns.operators import ladder, match, schedule, support
-from uncertain_patterns.operators.index import Index, build_index
+from uncertain_patterns.operators.index import Index, build_index, label_triples
 from uncertain_patterns.operators.model import certain
-from uncertain_patterns.operators.patterns import Code, Triple, grow, single_edge, to_text
+from uncertain_patterns.operators.patterns import Code, Triple, grow, labels, single_edge, to_text, triple_of
 from uncertain_patterns.plans.staging import small_table, staged
 from uncertain_patterns.schema import TOLERANCE, GraphDB
 
 
+#: The route of a graph in a list that does not hold the pattern.
+NO_MATCH = "none"
+
+
 @dataclass(frozen=True)
 class Options:
-    """``evaluator``: hybrid, exact, sampled or edges>30.  ``plan``: all (every pair is evaluated), waves, sequential.
-    ``complete``: after an early decision the sum is finished.  ``observed``: only candidates with an embedding count."""
+    """``plan``: waves (graphs by cost and benefit, until the candidate is decided), all (every pair is evaluated) or
+    sequential (one after the other).  ``evaluator`` of the decisions: hybrid (the cheaper by the cost model), exact,
+    sampled or edges>30.  ``complete``: the sums of frequent patterns are finished, exactly; without, they are where the
+    decision fell.  ``observed``: a pattern grows only by triples that meet it in enough of its graphs."""
 
     max_edges: int = 8
     rungs: ladder.Rungs = field(default_factory=ladder.Rungs)
     evaluator: str = "hybrid"
-    plan: str = "all"
+    plan: str = "waves"
     order: str = "cbr"
     eps: float = support.EPS
     delta: float = support.DELTA
     seed: int = 42
     matcher: str = "join"
     apriori: bool = True
-    complete: bool = False
+    complete: bool = True
+    observed: bool = False
 
 
 @dataclass
 class Decision:
-    """What became of a candidate: list lengths by rung, bound, evaluations, and the outcome."""
+    """What became of a candidate: its stage (empty, count, bound: dropped by the index; evaluated or frequent), list
+    lengths by rung, bound; graphs matched (``n_tests``) and evaluated (``n_eval``, of these ``n_sampled`` by sampling)
+    until it was decided, graphs matched to complete its sum, and the outcome."""
 
     code: Code
     stage: str
@@ -50,6 +61,8 @@ class Decision:
     n_tests: int = 0
     n_hosts: int = 0
     n_eval: int = 0
+    n_sampled: int = 0
+    n_complete: int = 0
     esup_low: float = 0.0
     esup_high: float = 0.0
     frequent: bool = False
@@ -73,12 +86,12 @@ class Mined:
 
     def table(self) -> DataFrame:
         """Every decision as a row."""
-        rows = [(to_text(d.code), len(d.code), d.stage, d.n_edge, d.n_path, d.ub, d.n_tests, d.n_hosts, d.n_eval, d.esup_low, d.esup_high, d.frequent) for d in self.decisions]
-        return self.spark.createDataFrame(rows, "code string, n_edges bigint, stage string, n_edge bigint, n_path bigint, ub double, n_tests bigint, n_hosts bigint, n_eval bigint, esup_low double, esup_high double, frequent boolean")
+        rows = [(to_text(d.code), len(d.code), d.stage, d.n_edge, d.n_path, d.ub, d.n_tests, d.n_hosts, d.n_eval, d.n_sampled, d.n_complete, d.esup_low, d.esup_high, d.frequent) for d in self.decisions]
+        return self.spark.createDataFrame(rows, "code string, n_edges bigint, stage string, n_edge bigint, n_path bigint, ub double, n_tests bigint, n_hosts bigint, n_eval bigint, n_sampled bigint, n_complete bigint, esup_low double, esup_high double, frequent boolean")
 
     def tests(self) -> int:
-        """(pattern, graph) pairs sent to the matcher, single edges left out."""
-        return sum(d.n_tests for d in self.decisions if len(d.code) > 1)
+        """(pattern, graph) pairs sent to the matcher to decide; single edges need none with an index."""
+        return sum(d.n_tests for d in self.decisions)
 
 
 def first_level(index: Index, min_sup: float) -> tuple[list[Decision], dict[Triple, int]]:
@@ -86,18 +99,19 @@ def first_level(index: Index, min_sup: float) -> tuple[list[Decision], dict[Trip
     need = min_sup * index.n - TOLERANCE
     sums = index.edges.groupBy("key").agg(F.sum("p_key").alias("s"), F.count("*").alias("k")).where(F.col("s") >= need)
     lu, lv = (F.col("lu"), F.col("lv")) if index.directed else (F.least("lu", "lv"), F.greatest("lu", "lv"))
-    named = index.labelled.join(F.broadcast(sums), "key").groupBy("key").agg(F.first(F.struct(lu.alias("lu"), lv.alias("lv"), F.col("label").alias("le"))).alias("t"), F.first("s").alias("s"), F.first("k").alias("k"))
+    names = index.labelled.groupBy("key").agg(F.first(F.struct(lu.alias("lu"), lv.alias("lv"), F.col("label").alias("le"))).alias("t"))
     decisions, keys = [], {}
-    for r in named.select("key", "t.*", "s", "k").orderBy("lu", "lv", "le").collect():
+    for r in names.join(sums, "key").select("key", "t.*", "s", "k").orderBy("lu", "lv", "le").collect():
         triple = (r["lu"], r["lv"], r["le"])
         keys[triple] = r["key"]
         esup = r["s"] / index.n
-        decisions.append(Decision(single_edge(triple, index.directed), "closed", r["k"], r["k"], esup, r["k"], r["k"], 0, esup, esup, True))
+        decisions.append(Decision(single_edge(triple, index.directed), "closed", r["k"], r["k"], esup, 0, r["k"], esup_low=esup, esup_high=esup, frequent=True))
     return decisions, keys
 
 
 def indexed(index: Index, min_sup: float, options: Options | None = None) -> Mined:
-    """The indexed miner.  A level: grow codes, intersect lists, climb the ladder, match what is left, evaluate, decide."""
+    """The indexed miner.  A level: grow codes, intersect lists, climb the ladder, then match and evaluate the graphs of
+    each list in their order until the candidate is decided."""
     o = options or Options()
     spark, n = index.edges.sparkSession, index.n
     if n == 0:
@@ -107,114 +121,173 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
     mined = Mined(spark, n, decisions)
     if not frontier or o.max_edges < 2:
         return mined
-    frequent_keys = small_table(spark, [(k, pid) for pid, d in frontier.items() for k in [keys[_triple(d)]]], "key bigint, pid int")
+    frequent_keys = small_table(spark, [(keys[triple_of(d[0])], pid) for pid, d in frontier.items()], "key bigint, pid int")
     # only edges of frequent triples can be in a frequent pattern
     adj = staged(index.adj.join(frequent_keys.select("key"), "key", "left_semi"), "adjacency")
     edges = staged(index.edges.join(frequent_keys.select("key"), "key", "left_semi"), "postings")
-    lists = staged(edges.join(frequent_keys, "key").select("pid", "graph_id", F.col("p_key").alias("bound")), "lists")
+    lists = staged(edges.join(frequent_keys, "key").select("pid", "graph_id", F.col("p_key").alias("bound"), F.col("n_edges").cast("bigint").alias("x")), "lists")
     path_lists = staged(ladder.path_lists(index), "paths") if o.rungs.use_paths else None
-    embeddings = match.first_embeddings(adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()]))
+    ends = small_table(spark, [(k, label) for t, k in keys.items() for label in {*t[:2]}], "key bigint, label string")
+    at_ends = staged(edges.select("graph_id", "key").join(ends, "key"), "ends") if o.observed else None
+    # with whole sums every embedding of a frequent pattern is known, and its children grow from these
+    embeddings = match.first_embeddings(adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()])) if o.complete else None
     for _ in range(2, o.max_edges + 1):
-        grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori))]
+        seen = _observed(spark, frontier, lists, at_ends, keys, min_sup * n - TOLERANCE) if o.observed else None
+        grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori, seen))]
         if not grown:
             break
         cands = ladder.candidates(spark, grown, keys, index.l_max, index.directed)
         if o.rungs.use_edges:
             pairs = ladder.intersect(lists, cands, edges)
         else:
-            pairs = lists.select("graph_id").distinct().crossJoin(cands.select("cid", "mult")).select("cid", "graph_id", F.lit(1.0).alias("bound"), F.lit(1 << 30).alias("n_edges"), "mult")
+            every = cands.select("cid", "mult").withColumn("n_edges", F.lit(1 << 30))
+            pairs = lists.select("graph_id").distinct().crossJoin(every).select("cid", "graph_id", F.lit(1.0).alias("bound"), F.lit(ladder.MOST_EMBEDDINGS).cast("bigint").alias("x"), "n_edges", "mult")
         left, report = ladder.climb(staged(pairs, "intersected"), cands, path_lists, index.shape, n, min_sup, o.rungs)
-        left = staged(left, "ladder")
+        left = staged(left.select(F.col("cid").alias("pid"), "graph_id", "bound", "x"), "ladder")
         found, embeddings, lists, frontier = decide(spark, grown, left, embeddings, adj, n, min_sup, o)
-        for r in report.collect():
-            d = found[r["cid"]]
+        listed = {r["cid"]: r for r in report.collect()}
+        for cid, d in found.items():
+            r = listed.get(cid)
+            if r is None:
+                d.stage = "empty"
+                continue
             d.n_edge, d.n_path, d.ub = r["n_edge"], r["n_path"], r["ub"]
-            d.stage = r["stage"] if r["stage"] != "match" else d.stage
+            d.stage = r["stage"] if r["stage"] != "match" else "frequent" if d.frequent else "evaluated"
         mined.decisions += [found[cid] for cid, _, _ in grown]
         if not frontier:
             break
     return mined
 
 
-def _triple(code: Code) -> Triple:
-    from uncertain_patterns.operators.patterns import triple_of
-
-    return triple_of(code[0])
-
-
-def decide(spark: SparkSession, grown: list[tuple[int, int, Code]], left: DataFrame, embeddings: DataFrame, adj: DataFrame, n: int, min_sup: float, o: Options) -> tuple[dict[int, Decision], DataFrame, DataFrame, dict[int, Code]]:
-    """Match the pairs (cid, graph_id, bound), evaluate, and make the next level's embeddings, lists and frontier."""
-    need = min_sup * n - TOLERANCE
-    if o.matcher == "join":
-        new = match.extend(embeddings, match.steps(spark, grown), adj, left)
+def _observed(spark: SparkSession, frontier: dict[int, Code], lists: DataFrame, at_ends: DataFrame, keys: dict[Triple, int], need: float) -> dict[int, set[Triple]]:
+    """By pattern, the triples that meet it in enough graphs."""
+    vertex_labels = small_table(spark, [(pid, label) for pid, c in frontier.items() for label in set(labels(c).values())], "pid int, label string")
+    triple, out = {k: t for t, k in keys.items()}, {}
+    for r in ladder.observed_extensions(lists, vertex_labels, at_ends, need).collect():
+        out.setdefault(r["pid"], set()).add(triple[r["key"]])
+    return out
+
+
+def decide(spark: SparkSession, grown: list[tuple[int, int, Code]], left: DataFrame, embeddings: DataFrame | None, adj: DataFrame, n: int, min_sup: float, o: Options) -> tuple[dict[int, Decision], DataFrame | None, DataFrame, dict[int, Code]]:
+    """Decide candidates on their lists ``left`` (pid, graph_id, bound, x), and make the next level's embeddings (with
+    ``complete``), lists and frontier.  Graphs are matched only when a wave asks for them."""
+    need, codes = min_sup * n - TOLERANCE, {cid: code for cid, _, code in grown}
+    found = {cid: Decision(code, "evaluated") for cid, code in codes.items()}
+    embedded: list[DataFrame] = []
+    evaluated: list[DataFrame] = []
+
+    def matched(pairs: DataFrame) -> DataFrame:
+        asked = pairs.select(F.col("pid").alias("cid"), "graph_id")
+        if o.matcher != "join":
+            whole = match.match_graphs(codes, adj.join(asked.select("graph_id").distinct(), "graph_id", "left_semi"), o.matcher)
+            return whole.join(asked.withColumnRenamed("cid", "pid"), ["pid", "graph_id"], "left_semi")
+        return match.embeddings_of(spark, codes, adj, asked) if embeddings is None else match.extend(embeddings, match.steps(spark, grown), adj, asked)
+
+    def evaluate(pairs: DataFrame, evaluator: str = o.evaluator) -> DataFrame:
+        new = staged(matched(pairs), "embeddings")
+        embedded.append(new)
+        asked = pairs.select("pid", "graph_id", "bound").join(match.clauses(new), ["pid", "graph_id"], "left")
+        hosts = support.evaluate(asked.where("clauses IS NOT NULL"), min_sup, evaluator, o.eps, o.delta, o.seed).withColumn("esup", F.least("esup", "bound"))
+        none = asked.where("clauses IS NULL").withColumns({"route": F.lit(NO_MATCH), "esup": F.lit(0.0)})
+        both = staged(hosts.unionByName(none.select(hosts.columns)), "evaluated")
+        evaluated.append(both.where(F.col("route") != NO_MATCH))
+        return both
+
+    state = schedule.progress_of(left)
+    if o.plan != "waves" or all(p.n_list <= schedule.FIRST_WAVE for p in state.values()):
+        # every list is one wave, in which the order does not matter
+        ranks = left.withColumn("rank", F.lit(1))
+        schedule.waves(ranks, state, need, evaluate, first=1 + max((p.n_list for p in state.values()), default=0))
     else:
-        whole = match.match_graphs({cid: code for cid, _, code in grown}, adj, o.matcher)
-        new = whole.join(left.select(F.col("cid").alias("pid"), "graph_id"), ["pid", "graph_id"], "left_semi")
-    new = staged(new, "embeddings")
-    hosts = match.clauses(new).join(left.select(F.col("cid").alias("pid"), "graph_id", "bound"), ["pid", "graph_id"])
-    evaluate = lambda df: support.evaluate(df, min_sup, o.evaluator, o.eps, o.delta, o.seed).withColumn("esup", F.least("esup", "bound"))
-    hosts = staged(hosts, "hosts")
-    tests = {r["cid"]: r["n"] for r in left.groupBy("cid").agg(F.count("*").alias("n")).collect()}
-    found = {cid: Decision(code, "match", n_tests=tests.get(cid, 0)) for cid, _, code in grown}
-    for r in hosts.groupBy("pid").count().collect():
-        found[r["pid"]].n_hosts = r["count"]
-    if o.plan == "all":
-        sums = evaluate(hosts).groupBy("pid").agg((F.sum("esup") / n).alias("esup_low"), (F.sum("esup") / n).alias("esup_high"), (F.sum("esup") >= need).alias("frequent"), F.count("*").alias("n_eval"))
-    elif o.plan == "sequential":
-        sums = schedule.sequential(hosts, min_sup, n, o.order, o.eps, o.delta)
-    else:
-        sums = schedule.waves(hosts, min_sup, n, evaluate, o.order, 2, o.eps, o.delta)
-    for r in sums.collect():
-        d = found[r["pid"]]
-        d.esup_low, d.esup_high, d.frequent, d.n_eval = r["esup_low"], r["esup_high"], r["frequent"], r["n_eval"]
-        d.stage = "frequent" if d.frequent else "evaluated"
-    frontier = {cid: code for cid, _, code in grown if found[cid].frequent}
-    if o.complete and o.plan != "all" and frontier:
-        kept = small_table(spark, [(cid,) for cid in frontier], "pid int")
-        for r in evaluate(hosts.join(kept, "pid")).groupBy("pid").agg((F.sum("esup") / n).alias("esup")).collect():
-            found[r["pid"]].esup_low = found[r["pid"]].esup_high = r["esup"]
+        ranks = staged(schedule.ranked(left, min_sup, o.order, o.eps, o.delta).select("pid", "graph_id", "bound", "x", "rank"), "ranks")
+        schedule.waves(ranks, state, need, evaluate)
+    for pid, p in state.items():
+        d = found[pid]
+        d.n_tests, d.n_hosts, d.n_sampled = p.seen, p.seen - p.routes[NO_MATCH], p.routes["sampled"]
+        d.n_eval = d.n_hosts
+        d.esup_low, d.esup_high, d.frequent = p.low / n, p.high() / n, p.low >= need
+    if o.plan == "sequential" and evaluated:
+        order = schedule.ranked(evaluated[0].drop("esup", "route"), min_sup, o.order, o.eps, o.delta)
+        for r in schedule.sequential(order, min_sup, n, o.evaluator, o.eps, o.delta, o.seed).collect():
+            d = found[r["pid"]]
+            d.n_eval, d.n_sampled, d.frequent, d.esup_low, d.esup_high = r["n_eval"], 0, r["frequent"], r["esup_low"], r["esup_high"]
+    frontier = {cid: code for cid, code in codes.items() if found[cid].frequent}
+    if o.complete and frontier:
+        _complete(spark, found, frontier, state, ranks, evaluate, evaluated, need, n, o)
+        frontier = {cid: code for cid, code in codes.items() if found[cid].frequent}
     kept = small_table(spark, [(cid,) for cid in frontier] or [(-1,)], "pid int")
-    # graphs without the pattern leave its list
-    lists = hosts.join(kept, "pid", "left_semi").select("pid", "graph_id", "bound")
-    return found, new.join(kept, "pid", "left_semi"), lists, frontier
+    hosts = _union(evaluated).join(kept, "pid", "left_semi").select("pid", "graph_id", "bound", F.col("x").cast("bigint").alias("x")) if evaluated else left.limit(0)
+    if o.complete:
+        # graphs without the pattern leave its list
+        return found, (_union(embedded).join(kept, "pid", "left_semi") if embedded else None), staged(hosts, "lists"), frontier
+    stops = small_table(spark, [(cid, state[cid].seen) for cid in frontier] or [(-1, 0)], "pid int, seen bigint")
+    unseen = ranks.join(stops, "pid").where(F.col("rank") > F.col("seen")).select("pid", "graph_id", "bound", F.col("x").cast("bigint").alias("x"))
+    return found, None, staged(hosts.unionByName(unseen) if o.plan == "waves" else hosts, "lists"), frontier
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+def _complete(spark: SparkSession, found: dict[int, Decision], frontier: dict[int, Code], state: dict[int, schedule.Progress], ranks: DataFrame, evaluate: Callable[..., DataFrame], evaluated: list[DataFrame], need: float, n: int, o: Options) -> None:
+    """Whole, exact sums of the patterns found frequent; one that is below the threshold after all is dropped."""
+    if o.plan == "waves" and any(state[cid].seen < state[cid].n_list for cid in frontier):
+        stops = small_table(spark, [(cid, state[cid].seen) for cid in frontier], "pid int, seen bigint")
+        rest = ranks.join(stops, "pid").where(F.col("rank") > F.col("seen"))
+        for r in rest.groupBy("pid").count().collect():
+            found[r["pid"]].n_complete = r["count"]
+        evaluate(rest, "exact" if o.evaluator != "sampled" else "sampled")
+    exactly = o.evaluator != "sampled"
+    kept = small_table(spark, [(cid,) for cid in frontier], "pid int")
+    done = _union(evaluated).join(kept, "pid", "left_semi")
+    parts = [done.where("route <> 'sampled'") if exactly else done]
+    if exactly and any(found[cid].n_sampled for cid in frontier):
+        again = done.where("route = 'sampled'").drop("esup", "route")
+        parts.append(support.evaluate(again, 0.1, "exact").withColumn("esup", F.least("esup", "bound")))
+    for r in _union(parts).groupBy("pid").agg(F.sum("esup").alias("s"), F.count("*").alias("k")).collect():
+        d = found[r["pid"]]
+        d.esup_low = d.esup_high = r["s"] / n
+        d.n_hosts, d.frequent = r["k"], r["s"] >= need
 
 
 def scan_all(index: Index, min_sup: float, options: Options | None = None) -> Mined:
-    """The baseline: the same candidates, each tested in every graph; no lists, no bounds, no schedule.  The pairs are a
-    product of the candidates with the catalogue, by definition."""
+    """The baseline: the same candidates, each searched for in every graph from scratch, single edges too; no index, no
+    lists, no bounds, no schedule.  The tests reported are the searches that the tasks counted."""
     o = options or Options()
     spark, n = index.edges.sparkSession, index.n
+    mined = Mined(spark, n, [])
     if n == 0:
-        return Mined(spark, 0, [])
-    decisions, keys = first_level(index, min_sup)
-    for d in decisions:
-        d.n_tests = n
-    frontier = dict(enumerate(d.code for d in decisions))
-    mined = Mined(spark, n, decisions)
-    if not frontier or o.max_edges < 2:
         return mined
-    graphs = staged(index.edges.select("graph_id").distinct(), "graphs")
-    embeddings = match.first_embeddings(index.adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()]))
-    for _ in range(2, o.max_edges + 1):
-        grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori))]
-        if not grown:
-            break
-        every = graphs.crossJoin(small_table(spark, [(cid,) for cid, _, _ in grown], "cid int")).withColumn("bound", F.lit(1.0))
-        found, embeddings, _, frontier = decide(spark, grown, every, embeddings, index.adj, n, min_sup, o)
-        for d in found.values():
-            d.n_tests = n  # graphs without edges too
-        mined.decisions += [found[cid] for cid, _, _ in grown]
-        if not frontier:
-            break
+    need = min_sup * n - TOLERANCE
+    triples = {tuple(r)[1:] for r in label_triples(index.labelled, index.directed).collect()}
+    frontier = {pid: single_edge(t, index.directed) for pid, t in enumerate(sorted(triples))}
+    adj, k = staged(index.adj, "graphs"), 1
+    while frontier and k <= o.max_edges:
+        tested = staged(match.test_every_graph(frontier, adj, "state" if o.matcher == "join" else o.matcher), "tested")
+        made = tested.where("pid = -1").agg(F.count("*"), F.sum("n_tests")).first()
+        sums = support.evaluate(tested.where("pid >= 0").drop("n_tests"), min_sup, o.evaluator, o.eps, o.delta, o.seed)
+        found = {pid: Decision(code, "evaluated", n_tests=(made[1] or 0) // len(frontier)) for pid, code in frontier.items()}
+        for r in sums.groupBy("pid").agg(F.sum("esup").alias("s"), F.count("*").alias("k"), F.sum((F.col("route") == "sampled").cast("int")).alias("sampled")).collect():
+            d = found[r["pid"]]
+            d.n_hosts = d.n_eval = r["k"]
+            d.esup_low = d.esup_high = r["s"] / n
+            d.n_sampled, d.frequent = r["sampled"], r["s"] >= need
+            d.stage = "frequent" if d.frequent else "evaluated"
+        mined.decisions += found.values()
+        frequent = {pid: code for pid, code in frontier.items() if found[pid].frequent}
+        if k == 1:
+            triples = {triple_of(c[0]) for c in frequent.values()}
+        k += 1
+        frontier = dict(enumerate(code for _, code in grow(frequent, triples, index.directed, o.apriori))) if k <= o.max_edges else {}
     return mined
 
 
 def naive(db: GraphDB, min_sup: float, max_edges: int) -> Mined:
     """All patterns that occur, every graph, every world of it; for tiny databases."""
-    index = build_index(db, persist=False)
+    index = build_index(db, stage=False)
     spark, n = db.spark, index.n
     decisions, _ = first_level(index, 0.0)
-    triples = {_triple(d.code) for d in decisions}
+    triples = {triple_of(d.code[0]) for d in decisions}
     frontier, mined = dict(enumerate(d.code for d in decisions)), Mined(spark, n, [])
     while frontier and len(next(iter(frontier.values()))) <= max_edges:
         sums = support.per_database(support.by_worlds(spark, frontier, index.adj, db.edges), n)

@@ -29,6 +29,8 @@ def violations(db: GraphDB) -> DataFrame:
 
 def labelled_edges(db: GraphDB) -> DataFrame:
     """Edges with the labels of their ends and the key of their label triple."""
+    if db.labelled is not None:
+        return db.labelled.withColumn("key", label_key(F.col("lu"), F.col("lv"), F.col("label"), db.directed))
     u = db.vertices.select("graph_id", F.col("vid").alias("src"), F.col("label").alias("lu"))
     v = db.vertices.select("graph_id", F.col("vid").alias("dst"), F.col("label").alias("lv"))
     e = db.edges.join(u, ["graph_id", "src"]).join(v, ["graph_id", "dst"])
@@ -45,9 +47,11 @@ def adjacency(labelled: DataFrame, directed: bool = False) -> DataFrame:
 
 
 def possible_worlds(edges: DataFrame, max_edges: int = MOST_WORLD_EDGES) -> DataFrame:
-    """(graph_id, world, eids, prob): every exact graph that a graph of at most ``max_edges`` edges implies; a set bit of
-    ``world`` keeps the edge of that place.  Larger graphs are left out: 2^edges rows each."""
-    listed = edges.groupBy("graph_id").agg(F.array_sort(F.collect_list(F.struct("eid", "p"))).alias("es")).where(F.size("es") <= max_edges)
+    """(graph_id, world, eids, prob): every exact graph that a graph implies; a set bit of ``world`` keeps the edge of that
+    place.  A graph has 2^edges of them, so one of more than ``max_edges`` edges is an error, not left out."""
+    listed = edges.groupBy("graph_id").agg(F.array_sort(F.collect_list(F.struct("eid", "p"))).alias("es"))
+    message = F.concat(F.lit("graph "), F.col("graph_id").cast("string"), F.lit(f" has more than {max_edges} edges, so too many worlds"))
+    listed = listed.withColumn("es", F.when(F.size("es") <= max_edges, F.col("es")).otherwise(F.raise_error(message)))
     each = listed.withColumn("world", F.explode(F.sequence(F.lit(0).cast("bigint"), F.call_function("shiftleft", F.lit(1).cast("bigint"), F.size("es")) - 1)))
     bit = lambda i: F.call_function("shiftright", F.col("world"), i).bitwiseAND(F.lit(1).cast("bigint"))
     prob = product_of(F.transform("es", lambda e, i: F.when(bit(i) == 1, e["p"]).otherwise(1 - e["p"])))

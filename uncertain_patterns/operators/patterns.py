@@ -120,12 +120,19 @@ def direct_subpatterns(code: Code) -> set[Code]:
     return out
 
 
-def grow(frontier: dict[int, Code], triples: Iterable[Triple], directed: bool = False, apriori: bool = True) -> list[tuple[int, Code]]:
+def grow(frontier: dict[int, Code], triples: Iterable[Triple], directed: bool = False, apriori: bool = True, observed: dict[int, set[Triple]] | None = None) -> list[tuple[int, Code]]:
     """(parent's id, child) of each canonical child, once; with ``apriori``, only children whose direct subpatterns are all
-    in the frontier."""
-    triples, known, out = sorted(triples), set(frontier.values()), []
+    in the frontier; with ``observed``, a parent grows by its own triples only."""
+    by_label: dict[str, set[Triple]] = {}
+    for t in triples:
+        for label in t[:2]:
+            by_label.setdefault(label, set()).add(t)
+    known, out = set(frontier.values()), []
     for pid, code in frontier.items():
-        for edge in set(extensions(code, triples, directed)):
+        near = set().union(*(by_label.get(label, ()) for label in labels(code).values()))
+        if observed is not None:
+            near &= observed.get(pid, set())
+        for edge in set(extensions(code, near, directed)):
             child = (*code, edge)
             if is_canonical(child) and (not apriori or direct_subpatterns(child) <= known):
                 out.append((pid, child))

@@ -5,10 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_patterns.operators.index import Index
+from uncertain_patterns.operators.index import Index, label_triples
 from uncertain_patterns.operators.mine import Mined, Options, indexed
 from uncertain_patterns.operators.patterns import Code, direct_subpatterns, multiplicities, to_text
 from uncertain_patterns.operators.support import expected_support
+from uncertain_patterns.plans.staging import small_table
 
 
 def lattice(mined: Mined) -> DataFrame:
@@ -46,10 +47,9 @@ def containing(index: Index, code: Code, at_least: float) -> DataFrame:
     """(graph_id, esup): graphs that hold a pattern with a probability of ``at_least`` or more.  The index bounds come
     first: only graphs whose bound reaches it are matched."""
     spark = index.edges.sparkSession
-    keyed = index.labelled.select("key", F.least("lu", "lv").alias("lu"), F.greatest("lu", "lv").alias("lv"), F.col("label").alias("le"))
-    wanted = spark.createDataFrame([(*t, m) for t, m in multiplicities(code).items()], "lu string, lv string, le string, mult int")
-    keys = keyed.join(F.broadcast(wanted), ["lu", "lv", "le"]).select("key", "mult").distinct()
-    lists = index.edges.join(F.broadcast(keys), "key").groupBy("graph_id").agg(F.count("*").alias("n"), F.product(F.pow("p_key", F.col("mult").cast("double"))).alias("bound"))
+    wanted = small_table(spark, [(*t, m) for t, m in multiplicities(code).items()], "lu string, lv string, le string, mult int")
+    keys = label_triples(index.labelled, index.directed).join(wanted, ["lu", "lv", "le"]).select("key", "mult")
+    lists = index.edges.join(keys, "key").groupBy("graph_id").agg(F.count("*").alias("n"), F.product(F.pow("p_key", F.col("mult").cast("double"))).alias("bound"))
     left = lists.where((F.col("n") == len(multiplicities(code))) & (F.col("bound") >= at_least)).select("graph_id")
     near = index.adj.join(left, "graph_id", "left_semi")
     return expected_support(spark, {0: code}, near, evaluator="exact").where(F.col("esup") >= at_least).select("graph_id", "esup")

@@ -6,7 +6,9 @@ So a candidate is frequent as soon as the former reaches the threshold, and infr
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Callable
+from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
@@ -16,7 +18,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.functions.probability import evaluation_cost
 from uncertain_patterns.operators.support import DELTA, EPS
-from uncertain_patterns.plans.staging import staged
+from uncertain_patterns.plans.staging import small_table, staged
 from uncertain_patterns.schema import TOLERANCE
 
 ORDERS = ("cbr", "cost", "benefit", "none")
@@ -27,18 +29,38 @@ def cost_by_benefit(cost: Column, bound: Column) -> Column:
 
 
 def ranked(pairs: DataFrame, min_sup: float, order: str = "cbr", eps: float = EPS, delta: float = DELTA) -> DataFrame:
-    """``pairs`` (pid, graph_id, x, bound, ...) with ``cost``, ``cbr`` and ``rank`` within the candidate, ties by graph."""
+    """``pairs`` (pid, graph_id, x, bound, ...) with ``cost``, ``cbr``, ``rank`` within the candidate (ties by graph) and
+    ``part``: consecutive ranks that lie together.
+
+    The pairs are dealt by ranges of (candidate, key, graph) and numbered within a range, so a candidate whose list has
+    all graphs is ranked by many tasks.  Only the sizes of the ranges are joined back: at most one row for each candidate
+    and one for each range.
+    """
     out = pairs.withColumn("cost", evaluation_cost(F.col("x").cast("double"), min_sup, eps, delta))
     out = out.withColumn("cbr", cost_by_benefit(F.col("cost"), F.col("bound")))
-    by = {"cbr": F.col("cbr"), "cost": F.col("cost"), "benefit": -F.col("bound"), "none": F.lit(0)}[order]
-    return out.withColumn("_by", F.round(by, 9)).withColumn("rank", F.row_number().over(W.partitionBy("pid").orderBy("_by", "graph_id"))).drop("_by")
+    by = {"cbr": F.col("cbr"), "cost": F.col("cost"), "benefit": -F.col("bound"), "none": F.lit(0.0)}[order]
+    keys = ("pid", "_by", "graph_id")
+    sorted_pairs = out.withColumn("_by", F.round(by, 9)).repartitionByRange(*keys).sortWithinPartitions(*keys)
+    placed = staged(sorted_pairs.withColumn("_id", F.monotonically_increasing_id()).drop("_by"), "ranked")
+    part = F.shiftrightunsigned("_id", 33).cast("int")
+    sizes = placed.groupBy("pid", part.alias("part")).agg(F.min("_id").alias("_first"), F.count("*").alias("_size"))
+    before = F.sum("_size").over(W.partitionBy("pid").orderBy("part")) - F.col("_size")
+    offsets = sizes.withColumn("_before", before).drop("_size")
+    numbered = placed.withColumn("part", part).join(offsets, ["pid", "part"])
+    return numbered.withColumn("rank", (F.col("_id") - F.col("_first") + F.col("_before") + 1).cast("bigint")).drop("_id", "_first", "_before")
 
 
 def running(pairs: DataFrame) -> DataFrame:
-    """Ranked pairs with ``confirmed`` (sum of esup so far) and ``remaining`` (sum of the bounds that follow)."""
-    w = W.partitionBy("pid").orderBy("rank")
-    ahead = w.rowsBetween(1, W.unboundedFollowing)
-    return pairs.withColumn("confirmed", F.sum("esup").over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("remaining", F.coalesce(F.sum("bound").over(ahead), F.lit(0.0)))
+    """Ranked pairs with ``confirmed`` (sum of esup so far) and ``remaining`` (sum of the bounds that follow): sums within
+    each part, and of the parts before and after it."""
+    parts = pairs.groupBy("pid", "part").agg(F.sum("esup").alias("e"), F.sum("bound").alias("b"))
+    p = W.partitionBy("pid").orderBy("part")
+    ahead = lambda w: w.rowsBetween(1, W.unboundedFollowing)
+    around = parts.select("pid", "part", (F.sum("e").over(p) - F.col("e")).alias("_before"), F.coalesce(F.sum("b").over(ahead(p)), F.lit(0.0)).alias("_after"))
+    w = W.partitionBy("pid", "part").orderBy("rank")
+    inside = pairs.withColumn("confirmed", F.sum("esup").over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("remaining", F.coalesce(F.sum("bound").over(ahead(w)), F.lit(0.0)))
+    joined = inside.join(around, ["pid", "part"])
+    return joined.withColumns({"confirmed": F.col("confirmed") + F.col("_before"), "remaining": F.col("remaining") + F.col("_after")}).drop("_before", "_after")
 
 
 def replay(pairs: DataFrame, min_sup: float, n: int, order: str = "cbr", eps: float = EPS, delta: float = DELTA) -> DataFrame:
@@ -55,38 +77,54 @@ def replay(pairs: DataFrame, min_sup: float, n: int, order: str = "cbr", eps: fl
     return first.join(cost, "pid").select("pid", "n_list", "n_eval", "modelled", "frequent")
 
 
-Evaluate = Callable[[DataFrame], DataFrame]
+@dataclass
+class Progress:
+    """What is known of a candidate: confirmed sum, bound of the graphs not yet looked at, and how many were."""
 
+    left: float
+    n_list: int
+    low: float = 0.0
+    seen: int = 0
+    routes: Counter = field(default_factory=Counter)
 
-def waves(pairs: DataFrame, min_sup: float, n: int, evaluate: Evaluate, order: str = "cbr", growth: int = 2, eps: float = EPS, delta: float = DELTA) -> DataFrame:
-    """(pid, esup_low, esup_high, frequent, n_eval): rank ranges that grow by ``growth`` are evaluated for all undecided
-    candidates at once, until all are decided.  A decision inside a wave holds at its end."""
-    need = min_sup * n - TOLERANCE
-    order_of = staged(ranked(pairs, min_sup, order, eps, delta), "ranked")
-    state = order_of.groupBy("pid").agg(F.lit(0.0).alias("low"), F.sum("bound").alias("left"), F.lit(0).cast("bigint").alias("n_eval"), F.count("*").alias("n_list"))
-    state = staged(state, "state")
-    start, size = 1, 1
-    while True:
-        undecided = state.where((F.col("low") < need) & (F.col("low") + F.col("left") >= need) & (F.col("n_eval") < F.col("n_list")))
-        if undecided.isEmpty():
-            break
-        wave = order_of.where(F.col("rank").between(start, start + size - 1)).join(undecided.select("pid"), "pid", "left_semi")
-        got = evaluate(wave).groupBy("pid").agg(F.sum("esup").alias("d_low"), F.sum("bound").alias("d_left"), F.count("*").alias("d_n"))
-        state = staged(
-            state.join(got, "pid", "left").select(
-                "pid", (F.col("low") + F.coalesce("d_low", F.lit(0.0))).alias("low"), (F.col("left") - F.coalesce("d_left", F.lit(0.0))).alias("left"), (F.col("n_eval") + F.coalesce("d_n", F.lit(0))).alias("n_eval"), "n_list"
-            ),
-            "state",
-        )
+    def decided(self, need: float) -> bool:
+        return self.low >= need or self.low + self.left < need or self.seen == self.n_list
+
+    def high(self) -> float:
+        return self.low if self.seen == self.n_list else self.low + max(0.0, self.left)
+
+
+#: Evaluates pairs: each of them with its esup (0 where the graph does not hold the pattern), route and bound.
+Evaluate = Callable[[DataFrame], DataFrame]
+FIRST_WAVE, WAVE_GROWTH = 64, 4
+
+
+def waves(ranks: DataFrame, state: dict[int, Progress], need: float, evaluate: Evaluate, first: int = FIRST_WAVE, growth: int = WAVE_GROWTH) -> None:
+    """Bring the progress of each candidate of ranked pairs to its decision: ranges of ranks that grow by ``growth`` are
+    evaluated for all undecided candidates at once; a decision inside a wave holds at its end.  Pairs beyond are not
+    touched.  The driver holds a few numbers for each candidate."""
+    spark, start, size = ranks.sparkSession, 1, first
+    while undecided := [pid for pid, p in state.items() if not p.decided(need)]:
+        whole = start == 1 and len(undecided) == len(state) and all(p.n_list < size for p in state.values())
+        wave = ranks if whole else ranks.where(F.col("rank").between(start, start + size - 1)).join(small_table(spark, [(pid,) for pid in undecided], "pid int"), "pid", "left_semi")
+        for r in evaluate(wave).groupBy("pid", "route").agg(F.sum("esup").alias("s"), F.sum("bound").alias("b"), F.count("*").alias("n")).collect():
+            p = state[r["pid"]]
+            p.low += r["s"]
+            p.left -= r["b"]
+            p.seen += r["n"]
+            p.routes[r["route"]] += r["n"]
         start, size = start + size, size * growth
-    high = F.when(F.col("n_eval") == F.col("n_list"), F.col("low")).otherwise(F.col("low") + F.greatest("left", F.lit(0.0)))
-    return state.select("pid", (F.col("low") / n).alias("esup_low"), (high / n).alias("esup_high"), (F.col("low") >= need).alias("frequent"), "n_eval")
 
 
-def sequential(pairs: DataFrame, min_sup: float, n: int, order: str = "cbr", eps: float = EPS, delta: float = DELTA) -> DataFrame:
-    """The same, one graph after the other and each evaluated (exactly) only when its turn comes; a candidate is one
-    group, so its list must fit a task."""
-    from uncertain_patterns.operators.support import exact_factor
+def progress_of(pairs: DataFrame) -> dict[int, Progress]:
+    """The start of each candidate: its whole list and the sum of its bounds."""
+    return {r["pid"]: Progress(r["left"], r["n"]) for r in pairs.groupBy("pid").agg(F.sum("bound").alias("left"), F.count("*").alias("n")).collect()}
+
+
+def sequential(ranks: DataFrame, min_sup: float, n: int, evaluator: str = "exact", eps: float = EPS, delta: float = DELTA, seed: int = 42) -> DataFrame:
+    """(pid, esup_low, esup_high, frequent, n_eval) of ranked pairs with their clauses, one graph after the other: each is
+    evaluated only when its turn comes.  A candidate is one group, so its list must fit a task."""
+    from uncertain_patterns.operators.support import evaluate_one
 
     need = min_sup * n - TOLERANCE
 
@@ -95,15 +133,14 @@ def sequential(pairs: DataFrame, min_sup: float, n: int, order: str = "cbr", eps
         bounds = rows["bound"].to_numpy()
         after = np.r_[np.cumsum(bounds[::-1])[::-1][1:], 0.0]
         low, k = 0.0, 0
-        for clauses in rows["clauses"]:
-            p = {int(e["eid"]): float(e["p"]) for c in clauses for e in c}
-            low += exact_factor(frozenset(frozenset(int(e["eid"]) for e in c) for c in clauses), p)
+        for clauses, bound in zip(rows["clauses"], bounds):
+            low += min(bound, evaluate_one(clauses, min_sup, evaluator, eps, delta, seed + k))
             k += 1
             if low >= need or low + after[k - 1] < need:
                 break
         return pd.DataFrame({"pid": [rows["pid"].iloc[0]], "esup_low": [low / n], "esup_high": [(low + after[k - 1]) / n], "frequent": [low >= need], "n_eval": [k]})
 
-    chosen = ranked(pairs, min_sup, order, eps, delta).select("pid", "rank", "bound", "clauses")
+    chosen = ranks.select("pid", "rank", "bound", "clauses")
     return chosen.groupBy("pid").applyInPandas(run, "pid int, esup_low double, esup_high double, frequent boolean, n_eval bigint")
 
 

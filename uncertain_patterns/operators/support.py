@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.functions.probability import exact_cost, product_of, sampling_cost
 from uncertain_patterns.operators.match import clauses, embeddings_of
-from uncertain_patterns.operators.model import possible_worlds
+from uncertain_patterns.operators.model import MOST_WORLD_EDGES, possible_worlds
 from uncertain_patterns.operators.patterns import Code
 
 EPS = DELTA = 0.4
@@ -31,13 +31,22 @@ def exact_support(hosts: DataFrame, n: int) -> DataFrame:
 
 
 def by_worlds(spark, codes: dict[int, Code], adj: DataFrame, edges: DataFrame) -> DataFrame:
-    """(pid, graph_id, esup): the definition: every world of a graph is matched, weights of hosting ones are summed."""
-    worlds = possible_worlds(edges)
+    """(pid, graph_id, esup): the definition: every world of a graph is matched, weights of hosting ones are summed.
+
+    A graph has 2^edges worlds.  Of graphs with more than MOST_WORLD_EDGES edges, the worlds of the edges that take part in
+    an embedding are summed instead (the others change nothing); more than MOST_RELEVANT_EDGES of these raise an error.
+    """
+    sizes = edges.groupBy("graph_id").agg(F.count("*").alias("n"))
+    small = edges.join(sizes.where(F.col("n") <= MOST_WORLD_EDGES), "graph_id", "left_semi")
+    large = adj.join(sizes.where(F.col("n") > MOST_WORLD_EDGES), "graph_id", "left_semi")
+    worlds = possible_worlds(small)
     in_world = worlds.select("graph_id", "world", F.explode("eids").alias("eid"))
     # a world is a graph by itself
     world_adj = adj.join(in_world, ["graph_id", "eid"]).withColumn("graph_id", F.struct("graph_id", "world"))
     hosts = embeddings_of(spark, codes, world_adj).select("pid", F.col("graph_id.graph_id").alias("graph_id"), F.col("graph_id.world").alias("world")).distinct()
-    return hosts.join(worlds, ["graph_id", "world"]).groupBy("pid", "graph_id").agg(F.sum("prob").alias("esup"))
+    literal = hosts.join(worlds, ["graph_id", "world"]).groupBy("pid", "graph_id").agg(F.sum("prob").alias("esup"))
+    relevant = evaluate(clauses(embeddings_of(spark, codes, large)), 0.1, "exact", exact_route="worlds", closed=False)
+    return literal.unionByName(relevant.select("pid", "graph_id", "esup"))
 
 
 def per_database(per_graph: DataFrame, n: int) -> DataFrame:
@@ -51,30 +60,45 @@ def distribution_by_worlds(database_worlds: DataFrame, hosts: DataFrame, n: int)
     return counted.groupBy((F.col("k") / n).alias("s")).agg(F.sum("prob").alias("prob"))
 
 
-def distribution(per_graph: DataFrame, n: int, buckets: int = 64) -> DataFrame:
+def distribution(per_graph: DataFrame, n: int, bucket_graphs: int = 256) -> DataFrame:
     """(pid, k, prob): law of the number of hosting graphs.  Graphs are independent, so it is the convolution of one
-    coin each: folded within buckets of graphs first, then over the buckets; graphs without the pattern add nothing."""
-    fold = lambda ps: F.aggregate(
-        ps,
-        F.array(F.lit(1.0)),
-        lambda law, p: F.zip_with(F.concat(F.transform(law, lambda x: x * (1 - p)), F.array(F.lit(0.0))), F.concat(F.array(F.lit(0.0)), F.transform(law, lambda x: x * p)), lambda a, b: a + b),
-    )
-    parts = per_graph.groupBy("pid", F.pmod(F.xxhash64("graph_id"), F.lit(buckets)).alias("b")).agg(fold(F.array_sort(F.collect_list("esup"))).alias("law"))
+    coin each: folded within buckets of about ``bucket_graphs`` graphs, whose laws are then put together two by two in
+    rounds; graphs without the pattern add nothing.  A law has a number for each possible count, so the last row of a
+    pattern holds as many as its list has graphs."""
+
+    @F.pandas_udf("array<double>")
+    def fold(coins: pd.Series) -> pd.Series:
+        return coins.map(lambda ps: _convolve_all([np.array([1 - p, p]) for p in ps]))
 
     @F.pandas_udf("array<double>")
     def convolve(laws: pd.Series) -> pd.Series:
         return laws.map(lambda ls: _convolve_all([np.asarray(x, float) for x in ls]))
 
-    whole = parts.groupBy("pid").agg(F.array_sort(F.collect_list("law")).alias("laws")).select("pid", convolve("laws").alias("law"))
-    return whole.select("pid", F.posexplode("law").alias("k", "prob")).where(F.col("k") <= n)
+    counts = per_graph.groupBy("pid").agg(F.ceil(F.count("*") / bucket_graphs).alias("buckets"))
+    most = counts.agg(F.max("buckets")).first()[0] or 1
+    bucket = F.pmod(F.xxhash64("graph_id"), F.col("buckets"))
+    laws = per_graph.join(counts, "pid").groupBy("pid", bucket.alias("b")).agg(F.array_sort(F.collect_list("esup")).alias("ps")).select("pid", "b", fold("ps").alias("law"))
+    while most > 1:
+        laws = laws.groupBy("pid", F.floor(F.col("b") / 2).alias("b")).agg(F.sort_array(F.collect_list(F.struct("b", "law"))).alias("ls")).select("pid", "b", convolve(F.transform("ls", lambda x: x["law"])).alias("law"))
+        most = -(-most // 2)
+    return laws.select("pid", F.posexplode("law").alias("k", "prob")).where(F.col("k") <= n)
 
 
 def _convolve_all(laws: list[np.ndarray]) -> np.ndarray:
+    """Two by two, by the fast Fourier transform where both are long."""
     while len(laws) > 1:
-        laws = [np.convolve(a, b) for a, b in zip(laws[::2], laws[1::2])] + laws[len(laws) - len(laws) % 2 :]
+        laws = [_convolve(a, b) for a, b in zip(laws[::2], laws[1::2])] + laws[len(laws) - len(laws) % 2 :]
     return laws[0]
 
 
+def _convolve(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    if min(len(a), len(b)) < 512:
+        return np.convolve(a, b)
+    n = len(a) + len(b) - 1
+    size = 1 << (n - 1).bit_length()
+    return np.clip(np.fft.irfft(np.fft.rfft(a, size) * np.fft.rfft(b, size), size)[:n], 0.0, 1.0)
+
+
 # ---- one pattern in one graph, as column expressions
 
 
@@ -194,6 +218,16 @@ def union_sample(sets: frozenset[frozenset[int]], p: np.ndarray, eps: float, del
 ROUTES = {"factor": exact_factor, "worlds": exact_worlds, "incl_excl": exact_incl_excl}
 
 
+def evaluate_one(clauses: list[list[dict]], min_sup: float, evaluator: str = "hybrid", eps: float = EPS, delta: float = DELTA, seed: int = 42) -> float:
+    """Expected support of one pattern in one graph by the route that ``evaluate`` would choose, closed forms aside."""
+    probability = {int(e["eid"]): float(e["p"]) for c in clauses for e in c}
+    place = {e: k for k, e in enumerate(sorted(probability))}
+    sets = frozenset(frozenset(place[int(e["eid"])] for e in c) for c in clauses)
+    p, x = np.array([probability[e] for e in place]), len(clauses)
+    exact = {"exact": True, "sampled": False, "edges>30": len(place) <= 30, "hybrid": x < 64 and 2.0 ** (x - 5) / x <= math.log(2 / delta) / (eps * min_sup) ** 2}[evaluator]
+    return exact_factor(sets, p) if exact else union_sample(sets, p, eps, delta, min_sup, seed)
+
+
 def _sets(flat: np.ndarray, sizes: np.ndarray) -> frozenset[frozenset[int]]:
     out, at = [], 0
     for k in sizes:

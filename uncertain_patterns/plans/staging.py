@@ -1,7 +1,7 @@
 """Tables written between rounds, and broadcasts behind a check of size.
 
 Lineage is cut by Parquet tables in the folder that the session names in ``spark.checkpoint.dir``, which all executors
-share; only where it is unset (tests) a folder of this process is made.
+share; only in local mode, where it may be unset (tests), a folder of this process is made.
 """
 
 from __future__ import annotations
@@ -20,6 +20,8 @@ BROADCAST_ROWS = 100_000
 def shared_dir(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if not named:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         named = _own.setdefault(spark.sparkContext.applicationId, "file://" + tempfile.mkdtemp(prefix="rounds-"))
     return named.rstrip("/")
 

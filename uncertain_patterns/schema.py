@@ -17,13 +17,15 @@ TOLERANCE = 1e-9
 class GraphDB:
     """Uncertain graphs: a catalogue, labelled vertices, and edges with probabilities in (0, 1].
 
-    ``directed``: edges run from ``src`` to ``dst`` and label triples keep that order.
+    ``directed``: edges run from ``src`` to ``dst`` and label triples keep that order.  ``labelled``: the edges with the
+    labels ``lu`` and ``lv`` of their ends, where whoever made the database had them at hand.
     """
 
     graphs: DataFrame
     vertices: DataFrame
     edges: DataFrame
     directed: bool = False
+    labelled: DataFrame | None = None
 
     @property
     def spark(self):

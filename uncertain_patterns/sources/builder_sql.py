@@ -22,7 +22,7 @@ RAW_SQL: dict[str, str] = {
     "user_trans": f"""g_keyed AS (SELECT *, event_type || (hour(ts) // 12) AS k FROM events), raw AS (
         SELECT user_id AS graph_id, k AS u_key, k AS u_label, lead(k) OVER w AS v_key, lead(k) OVER w AS v_label, 'next' AS e_label, {_EVENT_P} AS p
         FROM g_keyed WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))""",
-    "doc_bigram": f"""g_listed AS (SELECT doc_id AS graph_id, regexp_extract_all(lower(text), '\\p{{L}}+')[1:40] AS words FROM documents), raw AS ({_ADJACENT})""",
+    "doc_bigram": f"""g_listed AS (SELECT doc_id AS graph_id, regexp_extract_all(lower(text), '\\p{{L}}+') AS words FROM documents), raw AS ({_ADJACENT})""",
     "page_tags": f"""g_listed AS (SELECT page_id AS graph_id, regexp_extract_all(html, '<([a-z][a-z0-9]*)', 1) AS words FROM pages), raw AS ({_ADJACENT})""",
     "vec_sim": """vectors AS (SELECT vec_id // 10 AS graph_id, vec_id AS id, 'L' || (label % 3) AS label, embedding::DOUBLE[] AS x FROM embeddings), g_pairs AS (
         SELECT a.graph_id, a.id AS u, a.label AS lu, b.id AS v, b.label AS lv, list_cosine_similarity(a.x, b.x) AS c FROM vectors a JOIN vectors b ON a.graph_id = b.graph_id AND a.id < b.id), raw AS (

@@ -24,7 +24,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def assemble(raw: DataFrame, origin: str, directed: bool = False) -> GraphDB:
     """Database of raw rows: loops, null ends and p <= 0 go; parallel edges of a label merge by noisy-or; of several
-    labels on a pair the likeliest stays, then the smallest."""
+    labels on a pair the likeliest stays, then the smallest.
+
+    One exchange, by graph: merging, numbering and labelling all work within a graph and keep that partitioning.
+    """
     raw = raw.select(*RAW).where("p > 0 AND u_key IS NOT NULL AND v_key IS NOT NULL AND u_key <> v_key")
     if not directed:
         swap = F.col("u_key") > F.col("v_key")
@@ -35,16 +38,20 @@ def assemble(raw: DataFrame, origin: str, directed: bool = False) -> GraphDB:
             "p",
         )
     pair = ["graph_id", "u_key", "v_key"]
-    merged = raw.groupBy(*pair, "e_label").agg(noisy_or("p").alias("p"), F.min("u_label").alias("u_label"), F.min("v_label").alias("v_label"))
+    merged = raw.repartition("graph_id").groupBy(*pair, "e_label").agg(noisy_or("p").alias("p"), F.min("u_label").alias("u_label"), F.min("v_label").alias("v_label"))
     best = merged.groupBy(*pair).agg(F.min(F.struct((-F.col("p")).alias("np"), "e_label", "u_label", "v_label")).alias("b"))
-    kept = best.select(*pair, "b.u_label", "b.v_label", F.col("b.e_label").alias("label"), F.round(F.greatest(-F.col("b.np"), F.lit(1e-6)), 6).alias("p"))
-    ends = kept.select("graph_id", F.col("u_key").alias("key"), F.col("u_label").alias("label")).unionByName(kept.select("graph_id", F.col("v_key").alias("key"), F.col("v_label").alias("label")))
-    numbered = ends.groupBy("graph_id", "key").agg(F.min("label").alias("label")).withColumn("vid", F.row_number().over(W.partitionBy("graph_id").orderBy("key")).cast("bigint"))
-    vertices = numbered.select("graph_id", "vid", "label")
-    u, v = numbered.select("graph_id", F.col("key").alias("u_key"), F.col("vid").alias("src")), numbered.select("graph_id", F.col("key").alias("v_key"), F.col("vid").alias("dst"))
-    edges = kept.join(u, ["graph_id", "u_key"]).join(v, ["graph_id", "v_key"])
-    edges = edges.withColumn("eid", F.row_number().over(W.partitionBy("graph_id").orderBy("src", "dst"))).select("graph_id", "eid", "src", "dst", "label", "p")
-    return GraphDB(catalogue(vertices, edges, origin), vertices, edges, directed)
+    ends = F.array(F.struct(F.col("u_key").alias("key"), F.col("b.u_label").alias("label"), F.lit(True).alias("first")), F.struct(F.col("v_key").alias("key"), F.col("b.v_label").alias("label"), F.lit(False).alias("first")))
+    each = best.select(*pair, F.col("b.e_label").alias("e_label"), F.round(F.greatest(-F.col("b.np"), F.lit(1e-6)), 6).alias("p"), F.explode(ends).alias("end"))
+    each = each.select(*pair, "e_label", "p", "end.key", "end.first", "end.label")
+    each = each.withColumn("vid", F.dense_rank().over(W.partitionBy("graph_id").orderBy("key")).cast("bigint"))
+    each = each.withColumn("label", F.min("label").over(W.partitionBy("graph_id", "key")))
+    at = lambda c, first: F.max(F.when(F.col("first") == first, F.col(c)))
+    labelled = each.groupBy(*pair).agg(at("vid", True).alias("src"), at("vid", False).alias("dst"), F.first("e_label").alias("label"), F.first("p").alias("p"), at("label", True).alias("lu"), at("label", False).alias("lv"))
+    eid = F.row_number().over(W.partitionBy("graph_id").orderBy("src", "dst"))
+    labelled = labelled.withColumn("eid", eid).select("graph_id", "eid", "src", "dst", "label", "p", "lu", "lv")
+    vertices = each.select("graph_id", "vid", "label").distinct()
+    edges = labelled.drop("lu", "lv")
+    return GraphDB(catalogue(vertices, edges, origin), vertices, edges, directed, labelled)
 
 
 def catalogue(vertices: DataFrame, edges: DataFrame, origin: str) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.functions.probability import unit_hash
 from uncertain_patterns.operators.model import labelled_edges
+from uncertain_patterns.plans.staging import staged
 from uncertain_patterns.schema import GraphDB
 from uncertain_patterns.sources.builders import assemble, catalogue
 
@@ -30,12 +31,13 @@ def random_graphs(spark: SparkSession, n_graphs: int, avg_edges: int = 40, verte
 def replicate(db: GraphDB, times: int) -> GraphDB:
     """Each graph ``times`` times under ids of its own; expected supports stay as they are."""
     copies = lambda df: df.withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).withColumn("graph_id", F.col("graph_id") * times + F.col("copy")).drop("copy")
-    return GraphDB(copies(db.graphs), copies(db.vertices), copies(db.edges), db.directed)
+    return GraphDB(copies(db.graphs), copies(db.vertices), copies(db.edges), db.directed, None if db.labelled is None else copies(db.labelled))
 
 
 def union(a: GraphDB, b: GraphDB) -> GraphDB:
     """Both databases; their graph ids must differ."""
-    return GraphDB(a.graphs.unionByName(b.graphs), a.vertices.unionByName(b.vertices), a.edges.unionByName(b.edges), a.directed)
+    labelled = None if a.labelled is None or b.labelled is None else a.labelled.unionByName(b.labelled)
+    return GraphDB(a.graphs.unionByName(b.graphs), a.vertices.unionByName(b.vertices), a.edges.unionByName(b.edges), a.directed, labelled)
 
 
 def extend(db: GraphDB, extra: int, seed: int = 42) -> GraphDB:
@@ -48,9 +50,9 @@ def extend(db: GraphDB, extra: int, seed: int = 42) -> GraphDB:
 
 def sample_graphs(db: GraphDB, n: int, seed: int = 42) -> GraphDB:
     """The n graphs of the least hash."""
-    ids = db.graphs.select("graph_id").orderBy(F.xxhash64("graph_id", F.lit(seed))).limit(n)
-    keep = lambda df: df.join(F.broadcast(ids), "graph_id", "left_semi")
-    return GraphDB(keep(db.graphs), keep(db.vertices), keep(db.edges), db.directed)
+    ids = staged(db.graphs.select("graph_id").orderBy(F.xxhash64("graph_id", F.lit(seed))).limit(n), "sampled")
+    keep = lambda df: df.join(ids, "graph_id", "left_semi")
+    return GraphDB(keep(db.graphs), keep(db.vertices), keep(db.edges), db.directed, None if db.labelled is None else keep(db.labelled))
 
 
 def relabel(db: GraphDB, n_triples: int, seed: int = 42) -> GraphDB:
@@ -60,7 +62,7 @@ def relabel(db: GraphDB, n_triples: int, seed: int = 42) -> GraphDB:
     base = max(1, old.select("key").distinct().count())
     spread = max(1, round(n_triples / base))
     label = F.concat("label", F.lit("#"), F.pmod(F.xxhash64("graph_id", "eid", F.lit(seed)), F.lit(spread)).cast("string"))
-    return GraphDB(db.graphs, db.vertices, db.edges.withColumn("label", label), db.directed)
+    return GraphDB(db.graphs, db.vertices, db.edges.withColumn("label", label), db.directed, None if db.labelled is None else db.labelled.withColumn("label", label))
 
 
 def lambda_family(db: GraphDB, lambdas: list[float], graphs: int = 1572, extra: int = 428, seed: int = 42) -> dict[float, GraphDB]:
