@@ -60,7 +60,7 @@ def test_possible_databases(spark):
     assert len(rows) == 16 and abs(sum(r["prob"] for r in rows) - 1) < 1e-9
 
 
-@pytest.mark.parametrize("options", [{}, {"plan": "waves", "complete": True}, {"plan": "sequential", "complete": True}, {"matcher": "state"}, {"matcher": "refine"}, {"rungs": ladder.Rungs(multiplicity_filter=True)}])
+@pytest.mark.parametrize("options", [{}, {"plan": "waves", "complete": True}, {"plan": "sequential", "complete": True}, {"matcher": "join"}, {"matcher": "join", "complete": True, "plan": "all"}, {"matcher": "refine"}, {"observed": True}, {"paths": "frequent"}, {"rungs": ladder.Rungs(multiplicity_filter=True)}])
 def test_indexed_miner_gives_the_naive_result(db, truth, options):
     i = ix.build_index(db, summary="bloom" if not options else "exact")
     assert found(mine.indexed(i, 0.05, mine.Options(max_edges=3, evaluator="exact", **options))) == pytest.approx(truth)

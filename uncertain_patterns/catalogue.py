@@ -80,8 +80,10 @@ def mined(spark: SparkSession, sf_dir: str, name: str, min_sup: float, max_edges
 
 def mined_whole(spark: SparkSession, sf_dir: str, name: str, min_sup: float, max_edges: int) -> mine.Mined:
     """Mined by the proposed method as a whole: edge index, path filters, bounds, graphs by cost and benefit with early
-    stop, hybrid evaluation; then the sums of frequent patterns are finished."""
-    make = lambda: mine.indexed(index_of(spark, sf_dir, name, "bloom"), min_sup, mine.Options(max_edges=max_edges, observed=True))
+    stop, hybrid evaluation; then the sums of frequent patterns are finished.  Document graphs have too many paths to list
+    them all: there the filters are of the edges of frequent triples."""
+    options = mine.Options(max_edges=max_edges, observed=True, paths="frequent" if name == "doc_bigram" else "whole")
+    make = lambda: mine.indexed(index_of(spark, sf_dir, name, "bloom"), min_sup, options)
     return _once(spark, (sf_dir, name, min_sup, max_edges, "whole"), make)
 
 
@@ -325,7 +327,7 @@ def miner_equivalence(spark: SparkSession, sf_dir: str) -> DataFrame:
         mined(spark, sf_dir, "conv_turns", 0.04, 3),
         mined_whole(spark, sf_dir, "conv_turns", 0.04, 3),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, plan="sequential"),
-        mined(spark, sf_dir, "conv_turns", 0.04, 3, matcher="state"),
+        mined(spark, sf_dir, "conv_turns", 0.04, 3, matcher="join"),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, matcher="refine"),
         mined(spark, sf_dir, "conv_turns", 0.04, 3, rungs=bare),
     ]

@@ -126,44 +126,43 @@ def _followed_pairs(adj: DataFrame, l_max: int, directed: bool) -> DataFrame:
 
 @dataclass(frozen=True)
 class BloomShape:
-    """Bits (a multiple of 64) and hash functions of each filter."""
+    """Hash functions of a filter and bits for each item.  Every graph has filters of its own size, a multiple of 64 bits,
+    so that one large graph does not set the size of all."""
 
-    bits: int
     hashes: int
+    bits_per_item: float
 
     @staticmethod
-    def for_items(n: int, fpp: float = 0.01) -> BloomShape:
-        bits = max(64, math.ceil(-max(1, n) * math.log(fpp) / math.log(2) ** 2 / 64) * 64)
-        return BloomShape(bits, max(1, round(bits / max(1, n) * math.log(2))))
+    def for_rate(fpp: float = 0.01) -> BloomShape:
+        return BloomShape(max(1, round(-math.log2(fpp))), -math.log(fpp) / math.log(2) ** 2)
 
-    def fpp(self, n: int) -> float:
-        """Modelled rate of false positives with ``n`` items."""
-        return (1 - math.exp(-self.hashes * n / self.bits)) ** self.hashes
-
-    def places(self, la: Column | str, lb: Column | str) -> Column:
-        """Bits of a label pair."""
-        return F.array(*(F.pmod(F.xxhash64(la, lb, F.lit(k)), F.lit(self.bits)) for k in range(self.hashes)))
+    def bits(self, n: Column) -> Column:
+        return (F.greatest(F.lit(1), F.ceil(n * F.lit(self.bits_per_item) / 64)) * 64).cast("bigint")
 
+    def fpp(self, n: Column) -> Column:
+        """Modelled rate of false positives of a filter with ``n`` items."""
+        return F.pow(1 - F.exp(-self.hashes * n / self.bits(n)), F.lit(float(self.hashes)))
 
-def shape_for(pairs: DataFrame, fpp: float = 0.01) -> BloomShape:
-    """The shape that holds the graph with most pairs at the wanted rate."""
-    most = pairs.groupBy("graph_id", "len").count().agg(F.max("count")).first()[0]
-    return BloomShape.for_items(most or 1, fpp)
+    def places(self, la: Column | str, lb: Column | str) -> Column:
+        """Hashes of a label pair; each modulo a filter's size is the place of a bit."""
+        return F.array(*(F.xxhash64(la, lb, F.lit(k)) for k in range(self.hashes)))
 
 
 def path_bloom(pairs: DataFrame, shape: BloomShape) -> DataFrame:
     """(graph_id, len, bits): one filter a graph and length, as 64-bit words."""
-    bit = pairs.select("graph_id", "len", F.explode(shape.places("la", "lb")).alias("bit"))
-    words = bit.groupBy("graph_id", "len", F.floor(F.col("bit") / 64).cast("int").alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("bit") % 64).cast("int"))).alias("bits"))
-    by_word = words.groupBy("graph_id", "len").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"))
-    filled = F.transform(F.sequence(F.lit(0), F.lit(shape.bits // 64 - 1)), lambda w: F.coalesce(F.try_element_at("m", w), F.lit(0).cast("bigint")))
+    sizes = pairs.groupBy("graph_id", "len").agg(shape.bits(F.count("*")).alias("size"))
+    bit = pairs.join(sizes, ["graph_id", "len"]).select("graph_id", "len", "size", F.explode(shape.places("la", "lb")).alias("hash"))
+    bit = bit.withColumn("bit", F.pmod("hash", "size"))
+    words = bit.groupBy("graph_id", "len", "size", F.floor(F.col("bit") / 64).cast("int").alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("bit") % 64).cast("int"))).alias("bits"))
+    by_word = words.groupBy("graph_id", "len", "size").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"))
+    filled = F.transform(F.sequence(F.lit(0), (F.col("size") / 64 - 1).cast("int")), lambda w: F.coalesce(F.try_element_at("m", w), F.lit(0).cast("bigint")))
     return by_word.select("graph_id", "len", filled.alias("bits"))
 
 
-def probe(bits: Column, places: Column) -> Column:
+def probe(bits: Column, hashes: Column) -> Column:
     """Whether a filter has all the bits."""
-    word = lambda b: F.get(bits, F.floor(b / 64).cast("int"))
-    return F.forall(places, lambda b: F.call_function("shiftright", word(b), (b % 64).cast("int")).bitwiseAND(F.lit(1).cast("bigint")) == 1)
+    place = lambda h: F.pmod(h, F.size(bits).cast("bigint") * 64)
+    return F.forall(hashes, lambda h: F.call_function("shiftright", F.get(bits, F.floor(place(h) / 64).cast("int")), (place(h) % 64).cast("int")).bitwiseAND(F.lit(1).cast("bigint")) == 1)
 
 
 def bloom_false_positives(pairs: DataFrame, bloom: DataFrame, shape: BloomShape) -> DataFrame:
@@ -171,7 +170,7 @@ def bloom_false_positives(pairs: DataFrame, bloom: DataFrame, shape: BloomShape)
     vocabulary = pairs.select("len", "la", "lb").distinct()
     asked = bloom.join(vocabulary, "len").join(pairs, ["graph_id", "len", "la", "lb"], "left_anti")
     sizes = pairs.groupBy("graph_id", "len").count()
-    model = sizes.groupBy("len").agg(F.avg(F.pow(1 - F.exp(-shape.hashes * F.col("count") / shape.bits), F.lit(float(shape.hashes)))).alias("modelled"))
+    model = sizes.groupBy("len").agg(F.avg(shape.fpp(F.col("count"))).alias("modelled"))
     hit = probe(F.col("bits"), shape.places("la", "lb")).cast("int")
     return asked.groupBy("len").agg(F.count("*").alias("n_absent"), F.sum(hit).cast("bigint").alias("n_false"), F.avg(hit).alias("measured")).join(model, "len")
 
@@ -208,17 +207,23 @@ class Index:
 
     @cached_property
     def shape(self) -> BloomShape | None:
-        return shape_for(self.paths, self.fpp) if self.summary == "bloom" else None
+        return BloomShape.for_rate(self.fpp) if self.summary == "bloom" else None
 
     @cached_property
     def bloom(self) -> DataFrame | None:
         return self.keep(path_bloom(self.paths, self.shape), "path-filters") if self.shape else None
 
 
+    def of_edges(self, adj: DataFrame) -> Index:
+        """A path index over some edges only: where patterns can have no others, it denies more and costs less."""
+        out = Index(self._labelled, self.n, self.l_max, self.directed, self.summary, self.fpp, self.keep)
+        out.paths = self.keep(path_pairs(adj, self.l_max, self.directed), "path-index")
+        return out
+
     def with_filters(self, fpp: float = 0.01) -> Index:
-        """The same index with path filters; all other parts are shared."""
+        """The same index with path filters; parts that are made already are shared."""
         out = Index(self._labelled, self.n, self.l_max, self.directed, "bloom", fpp, self.keep)
-        out.labelled, out.edges, out.paths = self.labelled, self.edges, self.paths
+        out.__dict__.update({name: part for name, part in self.__dict__.items() if name in ("labelled", "adj", "edges", "paths")})
         return out
 
 
@@ -235,9 +240,8 @@ def save_index(index: Index, folder: str, buckets: int = 64) -> None:
     index.labelled.repartitionByRange("graph_id").sortWithinPartitions("graph_id").write.parquet(f"{folder}/labelled")
     paths = index.paths if index.bloom is None else index.bloom
     paths.repartitionByRange("graph_id").sortWithinPartitions("graph_id").write.parquet(f"{folder}/paths")
-    shape = index.shape or BloomShape(0, 0)
-    made = [(index.n, index.l_max, index.directed, index.summary, index.fpp, buckets, shape.bits, shape.hashes)]
-    index.edges.sparkSession.createDataFrame(made, "n bigint, l_max int, directed boolean, summary string, fpp double, buckets int, bits int, hashes int").write.parquet(f"{folder}/made")
+    made = [(index.n, index.l_max, index.directed, index.summary, index.fpp, buckets)]
+    index.edges.sparkSession.createDataFrame(made, "n bigint, l_max int, directed boolean, summary string, fpp double, buckets int").write.parquet(f"{folder}/made")
 
 
 def load_index(spark: SparkSession, folder: str) -> Index:
@@ -246,7 +250,7 @@ def load_index(spark: SparkSession, folder: str) -> Index:
     out = Index(spark.read.parquet(f"{folder}/labelled"), made["n"], made["l_max"], made["directed"], made["summary"], made["fpp"], None)
     out.edges = spark.read.parquet(f"{folder}/edge_index").drop("key_bucket")
     if made["summary"] == "bloom":
-        out.bloom, out.shape = spark.read.parquet(f"{folder}/paths"), BloomShape(made["bits"], made["hashes"])
+        out.bloom = spark.read.parquet(f"{folder}/paths")
     else:
         out.paths = spark.read.parquet(f"{folder}/paths")
     return out

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from uncertain_patterns.operators.index import BloomShape, Index, probe
 from uncertain_patterns.operators.patterns import Code, path_pairs, triple_of
-from uncertain_patterns.plans.staging import small_table
+from uncertain_patterns.plans.staging import small_table, staged
 from uncertain_patterns.schema import TOLERANCE
 
 #: Estimates of embeddings stop here; evaluation of so many is sampled at any threshold.
@@ -81,21 +81,40 @@ def path_filter(pairs: DataFrame, cands: DataFrame, lists: DataFrame, shape: Blo
     return pairs.join(needs, "cid").join(lists, "graph_id", "left").where(has).drop("asked", "paths")
 
 
-def climb(pairs: DataFrame, cands: DataFrame, lists: DataFrame | None, shape: BloomShape | None, n: int, min_sup: float, rungs: Rungs) -> tuple[DataFrame, DataFrame]:
-    """The pairs that are left, and of each candidate (cid, n_edge, n_path, ub, stage): list lengths after each rung, the
-    bound, and the rung that dropped it ('count', 'bound') or 'match'."""
-    need = min_sup * n - TOLERANCE
+@dataclass
+class Rung:
+    """What the ladder found for a candidate: list lengths before and after the path index, the sum of bounds, and the
+    rung that dropped it ('count', 'bound') or 'match'."""
+
+    n_edge: int
+    n_path: int = 0
+    bound: float = 0.0
+    stage: str = "match"
+
+
+def climb(pairs: DataFrame, cands: DataFrame, lists: DataFrame | None, shape: BloomShape | None, n: int, min_sup: float, rungs: Rungs) -> tuple[DataFrame, dict[int, Rung]]:
+    """The pairs (pid, graph_id, bound, x) that are left, and the rungs of each candidate with a list; ``pairs``: a written
+    table.  Two aggregations by candidate reach the driver, which says what goes on."""
+    need, spark = min_sup * n - TOLERANCE, pairs.sparkSession
     if rungs.multiplicity_filter:
         pairs = pairs.where(F.col("n_edges") >= F.col("mult"))
-    counted = pairs.groupBy("cid").agg(F.count("*").alias("n_edge"))
-    left = pairs
-    if rungs.use_count_bound:
-        left = left.join(counted.where(F.col("n_edge") >= need).select("cid"), "cid", "left_semi")
+    report = {r["cid"]: Rung(r["n"]) for r in pairs.groupBy("cid").agg(F.count("*").alias("n")).collect()}
+    for r in report.values():
+        if rungs.use_count_bound and r.n_edge < need:
+            r.stage = "count"
+    left = _of(spark, pairs, [cid for cid, r in report.items() if r.stage == "match"], len(report))
     if rungs.use_paths and lists is not None:
         left = path_filter(left, cands, lists, shape)
-    bounded = left.groupBy("cid").agg(F.count("*").alias("n_path"), (F.sum("bound") / F.lit(float(n))).alias("ub"))
-    if rungs.use_prob_bound:
-        left = left.join(bounded.where(F.col("ub") * n >= need).select("cid"), "cid", "left_semi")
-    report = counted.join(bounded, "cid", "left")
-    dropped = F.when(F.lit(rungs.use_count_bound) & (F.col("n_edge") < need), "count").when(F.lit(rungs.use_prob_bound) & (F.coalesce("ub", F.lit(0.0)) * n < need), "bound").otherwise("match")
-    return left, report.select("cid", "n_edge", F.coalesce("n_path", F.lit(0)).alias("n_path"), "ub", dropped.alias("stage"))
+    left = staged(left.select(F.col("cid").alias("pid"), "graph_id", "bound", "x"), "ladder")
+    for row in left.groupBy("pid").agg(F.count("*").alias("n"), F.sum("bound").alias("bound")).collect():
+        report[row["pid"]].n_path, report[row["pid"]].bound = row["n"], row["bound"]
+    for r in report.values():
+        if rungs.use_prob_bound and r.stage == "match" and r.bound < need:
+            r.stage = "bound"
+    alive = [cid for cid, r in report.items() if r.stage == "match"]
+    return _of(spark, left, alive, sum(r.n_path > 0 for r in report.values()), "pid"), report
+
+
+def _of(spark, pairs: DataFrame, cids: list[int], n: int, name: str = "cid") -> DataFrame:
+    """The pairs of some of ``n`` candidates."""
+    return pairs if len(cids) == n else pairs.join(small_table(spark, [(c,) for c in cids] or [(-1,)], f"{name} int"), name, "left_semi")

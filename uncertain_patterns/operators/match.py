@@ -9,9 +9,10 @@ an embedding's identity is its set of edges.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Callable, Iterable, Iterator
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -88,22 +89,28 @@ def contains(spark: SparkSession, codes: dict[int, Code], adj: DataFrame) -> Dat
 # ---- matchers on whole graphs
 
 
+STEPS = ("a", "la", "b", "lb", "le", "way", "eid", "p")
+
+
 class View:
     """One graph for a matcher: vertices by label, and neighbours of a vertex by what the step to them looks like."""
 
-    def __init__(self, rows: pd.DataFrame):
+    def __init__(self, steps: Iterable[tuple]):
+        """``steps``: STEPS of each edge, seen from both ends."""
         self.label: dict[int, str] = {}
         self.steps: dict[tuple, list[tuple[int, int]]] = {}
         self.edge: dict[tuple[int, int], tuple[str, int, int]] = {}
         self.near: dict[int, set[int]] = {}
         self.by_label: dict[str, list[int]] = {}
-        for a, la, b, lb, le, way, eid in zip(*(rows[c] for c in ("a", "la", "b", "lb", "le", "way", "eid"))):
+        self.prob: dict[int, float] = {}
+        for a, la, b, lb, le, way, eid, p in steps:
             if a not in self.label:
                 self.label[a] = la
                 self.by_label.setdefault(la, []).append(a)
             self.steps.setdefault((a, le, way, lb), []).append((b, eid))
             self.edge[a, b] = (le, way, eid)
             self.near.setdefault(a, set()).add(b)
+            self.prob[eid] = p
 
 
 Found = Iterator[tuple[tuple[int, ...], list[int]]]  # a vertex for each pattern vertex, and the ids of the edges
@@ -162,46 +169,76 @@ def refinement_search(code: Code, graph: View) -> Found:
 SEARCHES: dict[str, Callable[[Code, View], Found]] = {"state": state_search, "refine": refinement_search}
 
 
-def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFrame:
-    """(pid, graph_id, vmap, edges) by a matcher on whole graphs; a graph is one group, so graphs must fit a task."""
-    search = SEARCHES[matcher]
+def graph_rows(adj: DataFrame) -> DataFrame:
+    """(graph_id, steps): a row for each graph, for matchers on whole graphs; a graph must fit a task."""
+    return adj.groupBy("graph_id").agg(F.collect_list(F.struct(*STEPS)).alias("steps"))
+
+
+FOUND = f"pid int, graph_id bigint, x int, esup double, route string, clauses array<{EDGE}>, n_tests bigint"
+_clause = pa.list_(pa.list_(pa.struct([("eid", pa.int32()), ("p", pa.float64())])))
+#: (edge sets, probability of each edge, a seed) -> (esup, route)
+Evaluator = Callable[[list[tuple[int, ...]], dict[int, float], int], tuple[float, str]]
+
 
-    def match(rows: pd.DataFrame) -> pd.DataFrame:
-        graph, prob = View(rows), dict(zip(rows["eid"], rows["p"]))
-        out = [(pid, vmap, sorted(used)) for pid, code in codes.items() for vmap, used in search(code, graph)]
-        return pd.DataFrame(
-            {
-                "pid": pd.Series([o[0] for o in out], dtype="int32"),
-                "graph_id": pd.Series([rows["graph_id"].iloc[0]] * len(out), dtype="int64"),
-                "vmap": pd.Series([list(map(int, o[1])) for o in out], dtype=object),
-                "edges": pd.Series([[{"eid": e, "p": prob[e]} for e in o[2]] for o in out], dtype=object),
-            }
-        )
+def _views(batch: pa.RecordBatch) -> Iterator[View]:
+    """The graphs of a batch's ``steps``, column by column rather than struct by struct."""
+    steps = batch.column("steps")
+    offsets = steps.offsets.to_pylist()
+    rows = list(zip(*(c.to_pylist() for c in steps.values.flatten())))
+    return (View(rows[lo:hi]) for lo, hi in zip(offsets, offsets[1:]))
 
-    return adj.groupBy("graph_id").applyInPandas(match, f"pid int, graph_id bigint, vmap array<bigint>, edges {EDGE}")
 
+def _search(rows: DataFrame, codes: dict[int, Code], matcher: str, evaluate: Evaluator, whole: bool, pids_of: Callable[[pa.RecordBatch, int], list[int]]) -> DataFrame:
+    search = SEARCHES[matcher]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = (pa.int32(), pa.int64(), pa.int32(), pa.float64(), pa.string(), _clause, pa.int64())
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 256):
+                part = pa.RecordBatch.from_arrays([pa.concat_arrays([c]) for c in batch.slice(lo, 256).columns], names=batch.schema.names)
+                out = []
+                for i, graph in enumerate(_views(part)):
+                    graph_id, pids = part.column("graph_id")[i].as_py(), pids_of(part, i)
+                    for pid in pids:
+                        sets = sorted({tuple(sorted(used)) for _, used in search(codes[pid], graph)})
+                        if sets:
+                            esup, route = evaluate(sets, graph.prob, zlib.crc32(f"{graph_id} {codes[pid]}".encode()))
+                            clauses = [[{"eid": e, "p": graph.prob[e]} for e in s] for s in sets] if whole or route == "sampled" else None
+                            out.append((pid, graph_id, len(sets), esup, route, clauses, 0))
+                    out.append((-1, graph_id, 0, 0.0, None, None, len(pids)))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["pid", "graph_id", "x", "esup", "route", "clauses", "n_tests"])
+
+    return rows.mapInArrow(run, FOUND)
+
+
+def search_pairs(codes: dict[int, Code], graphs: DataFrame, pairs: DataFrame, evaluate: Evaluator, matcher: str = "state", whole: bool = False) -> DataFrame:
+    """(pid, graph_id, x, esup, route, clauses): the pairs (pid, graph_id) whose graph holds the pattern, by a matcher on
+    whole graphs (``graph_rows``), evaluated where they are found; clauses of sampled ones, or of all (``whole``).  Only
+    graphs that are asked for are looked at."""
+    asked = pairs.groupBy("graph_id").agg(F.collect_list("pid").alias("pids"))
+    found = _search(graphs.join(asked, "graph_id").select("graph_id", "steps", "pids"), codes, matcher, evaluate, whole, lambda part, i: part.column("pids")[i].as_py())
+    return found.where("pid >= 0").drop("n_tests")
 
-def test_every_graph(codes: dict[int, Code], adj: DataFrame, matcher: str = "state") -> DataFrame:
-    """(pid, graph_id, clauses, x, n_tests): every pattern searched for in every graph, from scratch.  A row for each pattern
-    that a graph holds, and one of pid -1 for each graph with the number of searches that were made in it."""
+
+def match_graphs(codes: dict[int, Code], adj: DataFrame, matcher: str) -> DataFrame:
+    """(pid, graph_id, vmap, edges) by a matcher on whole graphs: every map, as the join matcher gives them."""
     search = SEARCHES[matcher]
+    kinds = (pa.int32(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.struct([("eid", pa.int32()), ("p", pa.float64())])))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            part = pa.RecordBatch.from_arrays([pa.concat_arrays([c]) for c in batch.columns], names=batch.schema.names)
+            out = []
+            for graph_id, graph in zip(part.column("graph_id").to_pylist(), _views(part)):
+                out += [(pid, graph_id, vmap, [{"eid": e, "p": graph.prob[e]} for e in sorted(used)]) for pid, code in codes.items() for vmap, used in search(code, graph)]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=["pid", "graph_id", "vmap", "edges"])
+
+    return graph_rows(adj).mapInArrow(run, f"pid int, graph_id bigint, vmap array<bigint>, edges {EDGE}")
+
 
-    def match(rows: pd.DataFrame) -> pd.DataFrame:
-        graph, prob, out, tests = View(rows), dict(zip(rows["eid"], rows["p"])), [], 0
-        for pid, code in codes.items():
-            tests += 1
-            sets = {tuple(sorted(used)) for _, used in search(code, graph)}
-            if sets:
-                out.append((pid, [[{"eid": e, "p": prob[e]} for e in s] for s in sorted(sets)], 0))
-        out.append((-1, [], tests))
-        return pd.DataFrame(
-            {
-                "pid": pd.Series([o[0] for o in out], dtype="int32"),
-                "graph_id": pd.Series([rows["graph_id"].iloc[0]] * len(out), dtype="int64"),
-                "clauses": pd.Series([o[1] for o in out], dtype=object),
-                "x": pd.Series([len(o[1]) for o in out], dtype="int32"),
-                "n_tests": pd.Series([o[2] for o in out], dtype="int64"),
-            }
-        )
-
-    return adj.groupBy("graph_id").applyInPandas(match, f"pid int, graph_id bigint, clauses array<{EDGE}>, x int, n_tests bigint")
+def test_every_graph(codes: dict[int, Code], graphs: DataFrame, evaluate: Evaluator, matcher: str = "state") -> DataFrame:
+    """FOUND: every pattern searched for in every graph, from scratch, and evaluated where it is found.  A row for each
+    pattern that a graph holds, and one of pid -1 for each graph with the number of searches that were made in it."""
+    every = sorted(codes)
+    return _search(graphs, codes, matcher, evaluate, False, lambda part, i: every)

@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field
-from functools import reduce
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,7 +31,9 @@ class Options:
     """``plan``: waves (graphs by cost and benefit, until the candidate is decided), all (every pair is evaluated) or
     sequential (one after the other).  ``evaluator`` of the decisions: hybrid (the cheaper by the cost model), exact,
     sampled or edges>30.  ``complete``: the sums of frequent patterns are finished, exactly; without, they are where the
-    decision fell.  ``observed``: a pattern grows only by triples that meet it in enough of its graphs."""
+    decision fell.  ``observed``: a pattern grows only by triples that meet it in enough of its graphs.  ``paths``: the
+    path index of whole graphs, or of the edges of frequent triples only, made for this run (graphs of many paths).
+    ``matcher``: state or refine search a graph as a whole, join extends the embeddings of parents."""
 
     max_edges: int = 8
     rungs: ladder.Rungs = field(default_factory=ladder.Rungs)
@@ -41,10 +43,11 @@ class Options:
     eps: float = support.EPS
     delta: float = support.DELTA
     seed: int = 42
-    matcher: str = "join"
+    matcher: str = "state"
     apriori: bool = True
     complete: bool = True
     observed: bool = False
+    paths: str = "whole"
 
 
 @dataclass
@@ -126,11 +129,14 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
     adj = staged(index.adj.join(frequent_keys.select("key"), "key", "left_semi"), "adjacency")
     edges = staged(index.edges.join(frequent_keys.select("key"), "key", "left_semi"), "postings")
     lists = staged(edges.join(frequent_keys, "key").select("pid", "graph_id", F.col("p_key").alias("bound"), F.col("n_edges").cast("bigint").alias("x")), "lists")
-    path_lists = staged(ladder.path_lists(index), "paths") if o.rungs.use_paths else None
+    paths_of = index if o.paths == "whole" else index.of_edges(adj)
+    path_lists = staged(ladder.path_lists(paths_of), "paths") if o.rungs.use_paths else None
     ends = small_table(spark, [(k, label) for t, k in keys.items() for label in {*t[:2]}], "key bigint, label string")
     at_ends = staged(edges.select("graph_id", "key").join(ends, "key"), "ends") if o.observed else None
     # with whole sums every embedding of a frequent pattern is known, and its children grow from these
-    embeddings = match.first_embeddings(adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()])) if o.complete else None
+    grows = o.matcher == "join" and o.complete
+    embeddings = match.first_embeddings(adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()])) if grows else None
+    graphs = staged(match.graph_rows(adj), "graphs") if o.matcher != "join" else adj
     for _ in range(2, o.max_edges + 1):
         seen = _observed(spark, frontier, lists, at_ends, keys, min_sup * n - TOLERANCE) if o.observed else None
         grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori, seen))]
@@ -142,17 +148,16 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
         else:
             every = cands.select("cid", "mult").withColumn("n_edges", F.lit(1 << 30))
             pairs = lists.select("graph_id").distinct().crossJoin(every).select("cid", "graph_id", F.lit(1.0).alias("bound"), F.lit(ladder.MOST_EMBEDDINGS).cast("bigint").alias("x"), "n_edges", "mult")
-        left, report = ladder.climb(staged(pairs, "intersected"), cands, path_lists, index.shape, n, min_sup, o.rungs)
-        left = staged(left.select(F.col("cid").alias("pid"), "graph_id", "bound", "x"), "ladder")
-        found, embeddings, lists, frontier = decide(spark, grown, left, embeddings, adj, n, min_sup, o)
-        listed = {r["cid"]: r for r in report.collect()}
+        left, report = ladder.climb(staged(pairs, "intersected"), cands, path_lists, paths_of.shape, n, min_sup, o.rungs)
+        state = {cid: schedule.Progress(r.bound, r.n_path) for cid, r in report.items() if r.stage == "match" and r.n_path}
+        found, embeddings, lists, frontier = decide(spark, grown, left, state, embeddings, graphs, n, min_sup, o)
         for cid, d in found.items():
-            r = listed.get(cid)
+            r = report.get(cid)
             if r is None:
                 d.stage = "empty"
                 continue
-            d.n_edge, d.n_path, d.ub = r["n_edge"], r["n_path"], r["ub"]
-            d.stage = r["stage"] if r["stage"] != "match" else "frequent" if d.frequent else "evaluated"
+            d.n_edge, d.n_path, d.ub = r.n_edge, r.n_path, r.bound / n if r.stage != "count" and r.n_path else None
+            d.stage = r.stage if r.stage != "match" else "frequent" if d.frequent else "evaluated"
         mined.decisions += [found[cid] for cid, _, _ in grown]
         if not frontier:
             break
@@ -168,86 +173,88 @@ def _observed(spark: SparkSession, frontier: dict[int, Code], lists: DataFrame,
     return out
 
 
-def decide(spark: SparkSession, grown: list[tuple[int, int, Code]], left: DataFrame, embeddings: DataFrame | None, adj: DataFrame, n: int, min_sup: float, o: Options) -> tuple[dict[int, Decision], DataFrame | None, DataFrame, dict[int, Code]]:
-    """Decide candidates on their lists ``left`` (pid, graph_id, bound, x), and make the next level's embeddings (with
-    ``complete``), lists and frontier.  Graphs are matched only when a wave asks for them."""
+def decide(spark: SparkSession, grown: list[tuple[int, int, Code]], left: DataFrame, state: dict[int, schedule.Progress], embeddings: DataFrame | None, graphs: DataFrame, n: int, min_sup: float, o: Options) -> tuple[dict[int, Decision], DataFrame | None, DataFrame, dict[int, Code]]:
+    """Decide candidates on their lists ``left`` (pid, graph_id, bound, x), and make the next level's lists and frontier
+    (and, for the join matcher with whole sums, embeddings).  Graphs are matched only when a wave asks for them."""
     need, codes = min_sup * n - TOLERANCE, {cid: code for cid, _, code in grown}
     found = {cid: Decision(code, "evaluated") for cid, code in codes.items()}
     embedded: list[DataFrame] = []
     evaluated: list[DataFrame] = []
 
-    def matched(pairs: DataFrame) -> DataFrame:
-        asked = pairs.select(F.col("pid").alias("cid"), "graph_id")
+    def searched(pairs: DataFrame) -> DataFrame:
+        """(pid, graph_id, bound, x, esup, route, clauses) of the pairs; no x where the graph does not hold the pattern."""
         if o.matcher != "join":
-            whole = match.match_graphs(codes, adj.join(asked.select("graph_id").distinct(), "graph_id", "left_semi"), o.matcher)
-            return whole.join(asked.withColumnRenamed("cid", "pid"), ["pid", "graph_id"], "left_semi")
-        return match.embeddings_of(spark, codes, adj, asked) if embeddings is None else match.extend(embeddings, match.steps(spark, grown), adj, asked)
-
-    def evaluate(pairs: DataFrame, evaluator: str = o.evaluator) -> DataFrame:
-        new = staged(matched(pairs), "embeddings")
-        embedded.append(new)
-        asked = pairs.select("pid", "graph_id", "bound").join(match.clauses(new), ["pid", "graph_id"], "left")
-        hosts = support.evaluate(asked.where("clauses IS NOT NULL"), min_sup, evaluator, o.eps, o.delta, o.seed).withColumn("esup", F.least("esup", "bound"))
-        none = asked.where("clauses IS NULL").withColumns({"route": F.lit(NO_MATCH), "esup": F.lit(0.0)})
-        both = staged(hosts.unionByName(none.select(hosts.columns)), "evaluated")
-        evaluated.append(both.where(F.col("route") != NO_MATCH))
-        return both
-
-    state = schedule.progress_of(left)
+            found_there = match.search_pairs(codes, graphs, pairs, evaluator_of(o, min_sup), o.matcher, o.plan == "sequential")
+            return pairs.select("pid", "graph_id", "bound").join(found_there, ["pid", "graph_id"], "left")
+        asked = pairs.select(F.col("pid").alias("cid"), "graph_id")
+        new = match.embeddings_of(spark, codes, graphs, asked) if embeddings is None else match.extend(embeddings, match.steps(spark, grown), graphs, asked)
+        embedded.append(staged(new, "embeddings"))
+        both = staged(pairs.select("pid", "graph_id", "bound").join(match.clauses(embedded[-1]), ["pid", "graph_id"], "left"), "matched")
+        hosts = support.evaluate(both.where("x IS NOT NULL"), min_sup, o.evaluator, o.eps, o.delta, o.seed)
+        return hosts.unionByName(both.where("x IS NULL").withColumns({"esup": F.lit(None).cast("double"), "route": F.lit(None).cast("string")}).select(hosts.columns))
+
+    def evaluate(pairs: DataFrame) -> DataFrame:
+        columns = ("pid", "graph_id", "bound", "x", F.when(F.col("x").isNull(), 0.0).otherwise(F.least("esup", "bound")).alias("esup"), F.coalesce("route", F.lit(NO_MATCH)).alias("route"), "clauses")
+        evaluated.append(staged(searched(pairs).select(*columns), "evaluated"))
+        return evaluated[-1]
+
     if o.plan != "waves" or all(p.n_list <= schedule.FIRST_WAVE for p in state.values()):
         # every list is one wave, in which the order does not matter
         ranks = left.withColumn("rank", F.lit(1))
         schedule.waves(ranks, state, need, evaluate, first=1 + max((p.n_list for p in state.values()), default=0))
     else:
         ranks = staged(schedule.ranked(left, min_sup, o.order, o.eps, o.delta).select("pid", "graph_id", "bound", "x", "rank"), "ranks")
-        schedule.waves(ranks, state, need, evaluate)
+        schedule.waves(ranks, state, need, evaluate, finish=o.complete)
     for pid, p in state.items():
         d = found[pid]
-        d.n_tests, d.n_hosts, d.n_sampled = p.seen, p.seen - p.routes[NO_MATCH], p.routes["sampled"]
-        d.n_eval = d.n_hosts
+        d.n_tests, d.n_complete, d.n_sampled = p.decided_at or 0, p.seen - (p.decided_at or 0), p.routes["sampled"]
+        d.n_hosts = d.n_eval = p.seen - p.routes[NO_MATCH]
         d.esup_low, d.esup_high, d.frequent = p.low / n, p.high() / n, p.low >= need
-    if o.plan == "sequential" and evaluated:
-        order = schedule.ranked(evaluated[0].drop("esup", "route"), min_sup, o.order, o.eps, o.delta)
+    hosts = _union(evaluated).where(F.col("route") != NO_MATCH) if evaluated else None
+    if o.plan == "sequential" and hosts is not None:
+        order = schedule.ranked(hosts.drop("esup", "route"), min_sup, o.order, o.eps, o.delta)
         for r in schedule.sequential(order, min_sup, n, o.evaluator, o.eps, o.delta, o.seed).collect():
-            d = found[r["pid"]]
-            d.n_eval, d.n_sampled, d.frequent, d.esup_low, d.esup_high = r["n_eval"], 0, r["frequent"], r["esup_low"], r["esup_high"]
+            found[r["pid"]].n_eval = r["n_eval"]
+            if not o.complete:
+                d = found[r["pid"]]
+                d.frequent, d.esup_low, d.esup_high = r["frequent"], r["esup_low"], r["esup_high"]
+    if o.complete and o.evaluator != "sampled":
+        _exactly(hosts, found, need, n)
     frontier = {cid: code for cid, code in codes.items() if found[cid].frequent}
-    if o.complete and frontier:
-        _complete(spark, found, frontier, state, ranks, evaluate, evaluated, need, n, o)
-        frontier = {cid: code for cid, code in codes.items() if found[cid].frequent}
     kept = small_table(spark, [(cid,) for cid in frontier] or [(-1,)], "pid int")
-    hosts = _union(evaluated).join(kept, "pid", "left_semi").select("pid", "graph_id", "bound", F.col("x").cast("bigint").alias("x")) if evaluated else left.limit(0)
-    if o.complete:
+    lists = (left.limit(0) if hosts is None else hosts.join(kept, "pid", "left_semi")).select("pid", "graph_id", "bound", F.col("x").cast("bigint").alias("x"))
+    if o.complete or o.plan != "waves":
         # graphs without the pattern leave its list
-        return found, (_union(embedded).join(kept, "pid", "left_semi") if embedded else None), staged(hosts, "lists"), frontier
+        return found, (_union(embedded).join(kept, "pid", "left_semi") if embedded and o.complete else None), lists, frontier
     stops = small_table(spark, [(cid, state[cid].seen) for cid in frontier] or [(-1, 0)], "pid int, seen bigint")
     unseen = ranks.join(stops, "pid").where(F.col("rank") > F.col("seen")).select("pid", "graph_id", "bound", F.col("x").cast("bigint").alias("x"))
-    return found, None, staged(hosts.unionByName(unseen) if o.plan == "waves" else hosts, "lists"), frontier
+    return found, None, lists.unionByName(unseen), frontier
+
+
+def evaluator_of(o: Options, min_sup: float) -> match.Evaluator:
+    return partial(_evaluated, min_sup, o.evaluator, o.eps, o.delta, o.seed)
+
+
+def _evaluated(min_sup: float, evaluator: str, eps: float, delta: float, seed: int, sets: list[tuple[int, ...]], probability: dict[int, float], salt: int) -> tuple[float, str]:
+    return support.evaluate_sets(sets, probability, min_sup, evaluator, eps, delta, seed ^ salt)
 
 
 def _union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def _complete(spark: SparkSession, found: dict[int, Decision], frontier: dict[int, Code], state: dict[int, schedule.Progress], ranks: DataFrame, evaluate: Callable[..., DataFrame], evaluated: list[DataFrame], need: float, n: int, o: Options) -> None:
-    """Whole, exact sums of the patterns found frequent; one that is below the threshold after all is dropped."""
-    if o.plan == "waves" and any(state[cid].seen < state[cid].n_list for cid in frontier):
-        stops = small_table(spark, [(cid, state[cid].seen) for cid in frontier], "pid int, seen bigint")
-        rest = ranks.join(stops, "pid").where(F.col("rank") > F.col("seen"))
-        for r in rest.groupBy("pid").count().collect():
-            found[r["pid"]].n_complete = r["count"]
-        evaluate(rest, "exact" if o.evaluator != "sampled" else "sampled")
-    exactly = o.evaluator != "sampled"
-    kept = small_table(spark, [(cid,) for cid in frontier], "pid int")
-    done = _union(evaluated).join(kept, "pid", "left_semi")
-    parts = [done.where("route <> 'sampled'") if exactly else done]
-    if exactly and any(found[cid].n_sampled for cid in frontier):
-        again = done.where("route = 'sampled'").drop("esup", "route")
-        parts.append(support.evaluate(again, 0.1, "exact").withColumn("esup", F.least("esup", "bound")))
-    for r in _union(parts).groupBy("pid").agg(F.sum("esup").alias("s"), F.count("*").alias("k")).collect():
+def _exactly(hosts: DataFrame | None, found: dict[int, Decision], need: float, n: int) -> None:
+    """Sums of the patterns found frequent, with what was sampled for the decision evaluated exactly; a pattern that is
+    below the threshold after all is dropped."""
+    inexact = [cid for cid, d in found.items() if d.frequent and d.n_sampled]
+    if not inexact:
+        return
+    sampled = hosts.where("route = 'sampled'").join(small_table(hosts.sparkSession, [(cid,) for cid in inexact], "pid int"), "pid", "left_semi")
+    exact = support.evaluate(sampled.withColumn("sampled", F.col("esup")).drop("esup", "route"), 0.1, "exact")
+    for r in exact.groupBy("pid").agg(F.sum(F.least("esup", "bound") - F.col("sampled")).alias("change")).collect():
         d = found[r["pid"]]
-        d.esup_low = d.esup_high = r["s"] / n
-        d.n_hosts, d.frequent = r["k"], r["s"] >= need
+        d.esup_low = d.esup_high = d.esup_low + r["change"] / n
+        d.frequent = d.esup_low * n >= need
 
 
 def scan_all(index: Index, min_sup: float, options: Options | None = None) -> Mined:
@@ -261,11 +268,11 @@ def scan_all(index: Index, min_sup: float, options: Options | None = None) -> Mi
     need = min_sup * n - TOLERANCE
     triples = {tuple(r)[1:] for r in label_triples(index.labelled, index.directed).collect()}
     frontier = {pid: single_edge(t, index.directed) for pid, t in enumerate(sorted(triples))}
-    adj, k = staged(index.adj, "graphs"), 1
+    graphs, k = staged(match.graph_rows(index.adj), "graphs"), 1
     while frontier and k <= o.max_edges:
-        tested = staged(match.test_every_graph(frontier, adj, "state" if o.matcher == "join" else o.matcher), "tested")
+        tested = staged(match.test_every_graph(frontier, graphs, evaluator_of(o, min_sup), "state" if o.matcher == "join" else o.matcher), "tested")
         made = tested.where("pid = -1").agg(F.count("*"), F.sum("n_tests")).first()
-        sums = support.evaluate(tested.where("pid >= 0").drop("n_tests"), min_sup, o.evaluator, o.eps, o.delta, o.seed)
+        sums = tested.where("pid >= 0")
         found = {pid: Decision(code, "evaluated", n_tests=(made[1] or 0) // len(frontier)) for pid, code in frontier.items()}
         for r in sums.groupBy("pid").agg(F.sum("esup").alias("s"), F.count("*").alias("k"), F.sum((F.col("route") == "sampled").cast("int")).alias("sampled")).collect():
             d = found[r["pid"]]

@@ -79,12 +79,14 @@ def replay(pairs: DataFrame, min_sup: float, n: int, order: str = "cbr", eps: fl
 
 @dataclass
 class Progress:
-    """What is known of a candidate: confirmed sum, bound of the graphs not yet looked at, and how many were."""
+    """What is known of a candidate: confirmed sum, bound of the graphs not yet looked at, how many were, and how many had
+    been when the decision fell."""
 
     left: float
     n_list: int
     low: float = 0.0
     seen: int = 0
+    decided_at: int | None = None
     routes: Counter = field(default_factory=Counter)
 
     def decided(self, need: float) -> bool:
@@ -99,12 +101,13 @@ Evaluate = Callable[[DataFrame], DataFrame]
 FIRST_WAVE, WAVE_GROWTH = 64, 4
 
 
-def waves(ranks: DataFrame, state: dict[int, Progress], need: float, evaluate: Evaluate, first: int = FIRST_WAVE, growth: int = WAVE_GROWTH) -> None:
+def waves(ranks: DataFrame, state: dict[int, Progress], need: float, evaluate: Evaluate, first: int = FIRST_WAVE, growth: int = WAVE_GROWTH, finish: bool = False) -> None:
     """Bring the progress of each candidate of ranked pairs to its decision: ranges of ranks that grow by ``growth`` are
     evaluated for all undecided candidates at once; a decision inside a wave holds at its end.  Pairs beyond are not
-    touched.  The driver holds a few numbers for each candidate."""
+    touched, but with ``finish`` for candidates that turn out frequent.  The driver holds a few numbers a candidate."""
     spark, start, size = ranks.sparkSession, 1, first
-    while undecided := [pid for pid, p in state.items() if not p.decided(need)]:
+    goes_on = lambda p: not p.decided(need) or finish and p.low >= need and p.seen < p.n_list
+    while undecided := [pid for pid, p in state.items() if goes_on(p)]:
         whole = start == 1 and len(undecided) == len(state) and all(p.n_list < size for p in state.values())
         wave = ranks if whole else ranks.where(F.col("rank").between(start, start + size - 1)).join(small_table(spark, [(pid,) for pid in undecided], "pid int"), "pid", "left_semi")
         for r in evaluate(wave).groupBy("pid", "route").agg(F.sum("esup").alias("s"), F.sum("bound").alias("b"), F.count("*").alias("n")).collect():
@@ -113,6 +116,9 @@ def waves(ranks: DataFrame, state: dict[int, Progress], need: float, evaluate: E
             p.left -= r["b"]
             p.seen += r["n"]
             p.routes[r["route"]] += r["n"]
+        for p in state.values():
+            if p.decided_at is None and p.decided(need):
+                p.decided_at = p.seen
         start, size = start + size, size * growth
 
 

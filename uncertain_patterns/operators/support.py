@@ -218,14 +218,25 @@ def union_sample(sets: frozenset[frozenset[int]], p: np.ndarray, eps: float, del
 ROUTES = {"factor": exact_factor, "worlds": exact_worlds, "incl_excl": exact_incl_excl}
 
 
+def evaluate_sets(clauses: list[tuple[int, ...]], probability: dict[int, float], min_sup: float, evaluator: str = "hybrid", eps: float = EPS, delta: float = DELTA, seed: int = 42) -> tuple[float, str]:
+    """Expected support of one pattern in one graph, from its distinct edge sets, and the route: closed where one set is
+    all there is or sets are disjoint, else exact or sampled as ``evaluate`` chooses."""
+    x, used = len(clauses), [e for c in clauses for e in c]
+    if x == 1:
+        return math.prod(probability[e] for e in clauses[0]), "closed"
+    edges = sorted(set(used))
+    if len(edges) == len(used):
+        return 1 - math.prod(1 - math.prod(probability[e] for e in c) for c in clauses), "closed"
+    place = {e: k for k, e in enumerate(edges)}
+    sets, p = frozenset(frozenset(place[e] for e in c) for c in clauses), np.array([probability[e] for e in edges])
+    exact = {"exact": True, "sampled": False, "edges>30": len(edges) <= 30, "hybrid": x < 64 and 2.0 ** (x - 5) / x <= math.log(2 / delta) / (eps * min_sup) ** 2}[evaluator]
+    return (exact_factor(sets, p), "exact") if exact else (union_sample(sets, p, eps, delta, min_sup, seed), "sampled")
+
+
 def evaluate_one(clauses: list[list[dict]], min_sup: float, evaluator: str = "hybrid", eps: float = EPS, delta: float = DELTA, seed: int = 42) -> float:
-    """Expected support of one pattern in one graph by the route that ``evaluate`` would choose, closed forms aside."""
+    """The same of clauses as rows have them."""
     probability = {int(e["eid"]): float(e["p"]) for c in clauses for e in c}
-    place = {e: k for k, e in enumerate(sorted(probability))}
-    sets = frozenset(frozenset(place[int(e["eid"])] for e in c) for c in clauses)
-    p, x = np.array([probability[e] for e in place]), len(clauses)
-    exact = {"exact": True, "sampled": False, "edges>30": len(place) <= 30, "hybrid": x < 64 and 2.0 ** (x - 5) / x <= math.log(2 / delta) / (eps * min_sup) ** 2}[evaluator]
-    return exact_factor(sets, p) if exact else union_sample(sets, p, eps, delta, min_sup, seed)
+    return evaluate_sets([tuple(int(e["eid"]) for e in c) for c in clauses], probability, min_sup, evaluator, eps, delta, seed)[0]
 
 
 def _sets(flat: np.ndarray, sizes: np.ndarray) -> frozenset[frozenset[int]]:
