@@ -28,7 +28,7 @@ MINING = {
     "user_trans": (0.2, 3),
     "conv_turns": (0.04, EVERY_LEVEL),
     "order_flow": (0.004, 3),
-    "doc_bigram": (0.04, 3),
+    "doc_bigram": (0.04, EVERY_LEVEL),
     "vec_sim": (0.1, EVERY_LEVEL),
     "cust_net": (0.06, 2),
     "event_day": (0.004, EVERY_LEVEL),

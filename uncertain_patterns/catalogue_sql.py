@@ -146,9 +146,10 @@ def _sql() -> dict[str, str]:
         out[f"esup2_{name}"] = f"{database_sql(name)}{_embeddings(2)}{_PAIRS} SELECT code, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size WHERE n_edges = 2 GROUP BY code"
     for name, s in c.LADDER.items():
         out[f"ladder_{name}"] = ladder_sql(name, s)
-    # connected edge subsets are enumerated up to three edges; event_day and vec_sim have no frequent pattern of more
+    # connected edge subsets are enumerated up to three edges: event_day and vec_sim have no frequent pattern of more;
+    # of whole documents they are too many
     for name, (s, most) in c.MINING.items():
-        if name not in c.THREE_EDGES:
+        if name not in (*c.THREE_EDGES, "doc_bigram"):
             out[f"mine_indexed_{name}"] = mining_sql(name, s, min(3, most))
     out["mine_scan_all_vec_sim"] = mining_sql("vec_sim", c.MINING["vec_sim"][0], 3)
     for name in c.THREE_EDGES:
