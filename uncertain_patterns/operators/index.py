@@ -32,6 +32,19 @@ def build_edge_index(labelled: DataFrame) -> DataFrame:
     return labelled.groupBy("key", "graph_id").agg(noisy_or("p").alias("p_key"), F.count("*").cast("int").alias("n_edges"))
 
 
+#: Tails are kept up to this many edges of a triple.
+MOST_TAILS = 8
+
+
+def edge_tails(labelled: DataFrame, most: int = MOST_TAILS) -> DataFrame:
+    """(key, graph_id, tails): the probabilities that a graph has at least 1, 2, .. ``most`` edges of the triple.  Each edge
+    moves mass one place up, so a fold over the edges of a triple in one graph gives them all."""
+    moved = lambda tails, p: F.transform(tails, lambda t, i: t * (1 - p) + F.when(i == 0, 1.0).otherwise(F.get(tails, i - 1)) * p)
+    none = F.array(*[F.lit(0.0)] * most)
+    listed = labelled.groupBy("key", "graph_id").agg(F.array_sort(F.collect_list("p")).alias("ps"))
+    return listed.select("key", "graph_id", F.aggregate("ps", none, moved).alias("tails"))
+
+
 def postings(index: DataFrame, keys: DataFrame) -> DataFrame:
     """Entries of the given keys."""
     return index.join(keys.select("key"), "key", "left_semi")

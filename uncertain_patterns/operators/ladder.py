@@ -9,7 +9,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_patterns.operators.index import BloomShape, Index, probe
@@ -23,13 +23,15 @@ MOST_EMBEDDINGS = 1_000_000
 
 @dataclass(frozen=True)
 class Rungs:
-    """Switches.  ``multiplicity_filter``: a graph needs as many edges of a triple as the pattern has."""
+    """Switches.  ``multiplicity_filter``: a graph needs as many edges of a triple as the pattern has.  ``tight_bound``: the
+    factor of a triple is the probability of so many edges of it, not that of one to the power."""
 
     use_edges: bool = True
     use_count_bound: bool = True
     use_paths: bool = True
     use_prob_bound: bool = True
     multiplicity_filter: bool = False
+    tight_bound: bool = False
 
 
 def candidates(spark, grown: list[tuple[int, int, Code]], keys: dict[tuple[str, str, str], int], l_max: int, directed: bool) -> DataFrame:
@@ -48,13 +50,25 @@ def intersect(parents: DataFrame, cands: DataFrame, edges: DataFrame) -> DataFra
 
     ``x`` is an estimate of the embeddings from the index alone, so that no graph is matched to be ranked: the parent's
     times the edges of the new triple that are left for it (each embedding of the child is one of the parent and an edge).
+    Where the postings have ``tails``, the bound is of so many edges of the triple, and graphs without them go.
     """
+    tight = "tails" in edges.columns
     asked = parents.withColumnRenamed("bound", "parent_bound").withColumnRenamed("x", "parent_x").join(cands.select("cid", "pid", "key", "mult"), "pid")
-    joined = asked.join(edges.select("graph_id", "key", "p_key", "n_edges"), ["graph_id", "key"])
+    joined = asked.join(edges.select("graph_id", "key", "p_key", "n_edges", *(["tails"] * tight)), ["graph_id", "key"])
+    if tight:
+        joined = joined.withColumn("p_key", tail_factor(F.col("mult"), F.col("tails"), F.col("p_key"))).where("p_key > 0")
     x = F.least(F.lit(MOST_EMBEDDINGS), F.col("parent_x") * F.greatest(F.lit(1), F.col("n_edges") - F.col("mult") + 1))
     return joined.select("cid", "graph_id", (F.col("parent_bound") * F.col("p_key")).alias("bound"), x.cast("bigint").alias("x"), "n_edges", "mult")
 
 
+def tail_factor(mult: Column, tails: Column, p_key: Column) -> Column:
+    """What one more edge of a triple, its ``mult``-th, multiplies a bound by: the chance of so many edges given one less.
+    It is never above ``p_key``, which stands for it beyond the tails that are kept."""
+    fewer = F.get(tails, mult - 2)
+    given = F.when(fewer > 0, F.get(tails, mult - 1) / fewer).otherwise(0.0)
+    return F.when((mult > 1) & (mult <= F.size(tails)), F.least(p_key, given)).otherwise(p_key)
+
+
 def observed_extensions(lists: DataFrame, vertex_labels: DataFrame, postings: DataFrame, need: float) -> DataFrame:
     """(pid, key): the triples that meet a pattern at a label of its vertices in at least ``need`` of its graphs; lists:
     (pid, graph_id), vertex_labels: (pid, label), postings: (graph_id, key, label) with a row for each end label."""

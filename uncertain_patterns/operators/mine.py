@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_patterns.operators import ladder, match, schedule, support
-from uncertain_patterns.operators.index import Index, build_index, label_triples
+from uncertain_patterns.operators.index import Index, build_index, edge_tails, label_triples
 from uncertain_patterns.operators.model import certain
 from uncertain_patterns.operators.patterns import Code, Triple, grow, labels, single_edge, to_text, triple_of
 from uncertain_patterns.plans.staging import small_table, staged
@@ -33,7 +33,9 @@ class Options:
     sampled or edges>30.  ``complete``: the sums of frequent patterns are finished, exactly; without, they are where the
     decision fell.  ``observed``: a pattern grows only by triples that meet it in enough of its graphs.  ``paths``: the
     path index of whole graphs, or of the edges of frequent triples only, made for this run (graphs of many paths).
-    ``matcher``: state or refine search a graph as a whole, join extends the embeddings of parents."""
+    ``matcher``: state or refine search a graph as a whole, join extends the embeddings of parents.  ``traversal``: level
+    (all candidates of a size at once) or depth (the children of one pattern at a time, descendants first: more jobs,
+    but the lists of one branch only; a child's other subpatterns may not be decided yet, so they are not asked)."""
 
     max_edges: int = 8
     rungs: ladder.Rungs = field(default_factory=ladder.Rungs)
@@ -48,6 +50,7 @@ class Options:
     complete: bool = True
     observed: bool = False
     paths: str = "whole"
+    traversal: str = "level"
 
 
 @dataclass
@@ -127,7 +130,8 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
     frequent_keys = small_table(spark, [(keys[triple_of(d[0])], pid) for pid, d in frontier.items()], "key bigint, pid int")
     # only edges of frequent triples can be in a frequent pattern
     adj = staged(index.adj.join(frequent_keys.select("key"), "key", "left_semi"), "adjacency")
-    edges = staged(index.edges.join(frequent_keys.select("key"), "key", "left_semi"), "postings")
+    entries = index.edges.join(edge_tails(index.labelled), ["key", "graph_id"]) if o.rungs.tight_bound else index.edges
+    edges = staged(entries.join(frequent_keys.select("key"), "key", "left_semi"), "postings")
     lists = staged(edges.join(frequent_keys, "key").select("pid", "graph_id", F.col("p_key").alias("bound"), F.col("n_edges").cast("bigint").alias("x")), "lists")
     paths_of = index if o.paths == "whole" else index.of_edges(adj)
     path_lists = staged(ladder.path_lists(paths_of), "paths") if o.rungs.use_paths else None
@@ -137,11 +141,15 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
     grows = o.matcher == "join" and o.complete
     embeddings = match.first_embeddings(adj, match.steps(spark, [(pid, -1, c) for pid, c in frontier.items()])) if grows else None
     graphs = staged(match.graph_rows(adj), "graphs") if o.matcher != "join" else adj
-    for _ in range(2, o.max_edges + 1):
+    todo = _branches(o, frontier, lists, embeddings)
+    while todo:
+        frontier, lists, embeddings = todo.pop()
+        if len(next(iter(frontier.values()))) >= o.max_edges:
+            continue
         seen = _observed(spark, frontier, lists, at_ends, keys, min_sup * n - TOLERANCE) if o.observed else None
-        grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori, seen))]
+        grown = [(cid, pid, code) for cid, (pid, code) in enumerate(grow(frontier, keys, index.directed, o.apriori and o.traversal == "level", seen))]
         if not grown:
-            break
+            continue
         cands = ladder.candidates(spark, grown, keys, index.l_max, index.directed)
         if o.rungs.use_edges:
             pairs = ladder.intersect(lists, cands, edges)
@@ -159,11 +167,18 @@ def indexed(index: Index, min_sup: float, options: Options | None = None) -> Min
             d.n_edge, d.n_path, d.ub = r.n_edge, r.n_path, r.bound / n if r.stage != "count" and r.n_path else None
             d.stage = r.stage if r.stage != "match" else "frequent" if d.frequent else "evaluated"
         mined.decisions += [found[cid] for cid, _, _ in grown]
-        if not frontier:
-            break
+        todo += _branches(o, frontier, lists, embeddings)
     return mined
 
 
+def _branches(o: Options, frontier: dict[int, Code], lists: DataFrame, embeddings: DataFrame | None) -> list[tuple[dict[int, Code], DataFrame, DataFrame | None]]:
+    """What is grown together: the whole frontier, or each of its patterns, the first one last (it is taken first)."""
+    if o.traversal == "level":
+        return [(frontier, lists, embeddings)] if frontier else []
+    of = lambda df, pid: None if df is None else df.where(F.col("pid") == pid)
+    return [({pid: frontier[pid]}, of(lists, pid), of(embeddings, pid)) for pid in sorted(frontier, key=frontier.get, reverse=True)]
+
+
 def _observed(spark: SparkSession, frontier: dict[int, Code], lists: DataFrame, at_ends: DataFrame, keys: dict[Triple, int], need: float) -> dict[int, set[Triple]]:
     """By pattern, the triples that meet it in enough graphs."""
     vertex_labels = small_table(spark, [(pid, label) for pid, c in frontier.items() for label in set(labels(c).values())], "pid int, label string")
