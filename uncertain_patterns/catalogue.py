@@ -252,6 +252,20 @@ def esup2(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return esup.join(_named(spark, codes), "pid").select("code", F.round("esup", 6).alias("esup"))
 
 
+def esup3(name: str, rings: bool, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Expected supports of three-edge patterns: triangles, or paths and stars."""
+    codes2, pairs = pairs2(spark, sf_dir, name)
+    i = index_of(spark, sf_dir, name)
+    met = {r[0] for r in pairs.select("pid").distinct().collect()}
+    triples = [tuple(r) for r in ix.label_triples(i.labelled).select("lu", "lv", "le").collect()]
+    grown = (c for _, c in patterns.grow({k: c for k, c in codes2.items() if k in met and len(c) == 2}, triples))
+    codes = dict(enumerate(c for c in grown if (len(patterns.labels(c)) == 3) == rings))
+    if not codes:
+        return spark.createDataFrame([], "code string, esup double")
+    found = support.evaluate(match.clauses(match.embeddings_of(spark, codes, i.adj)), 0.1, "exact")
+    return support.per_database(found, i.n).join(_named(spark, codes), "pid").select("code", F.round("esup", 6).alias("esup"))
+
+
 def esup_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Largest difference between the exact routes on the pairs with several embeddings (0); inclusion-exclusion, which
     has 2^x terms, only where there are at most 12."""
@@ -286,6 +300,21 @@ def bound_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.where(F.col("esup") > F.col("bound") + 1e-9).agg(F.count("*").alias("n_above"))
 
 
+def tight_bound_soundness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates whose bound by multiplicity is above the plain one, or below their expected support, and frequent
+    patterns that are lost by it (0)."""
+    plain, tight = (mined(spark, sf_dir, "conv_turns", 0.04, 3, rungs=ladder.Rungs(tight_bound=t)) for t in (False, True))
+    ub = F.col("ub").isNotNull()
+    both = tight.table().where(ub).join(plain.table().where(ub).select("code", F.col("ub").alias("plain")), "code", "left")
+    wrong = both.where((F.col("ub") > F.col("plain") + 1e-9) | (F.col("esup_low") > F.col("ub") + 1e-9)).select("code")
+    return wrong.unionByName(plain.patterns().exceptAll(tight.patterns()).select("code")).agg(F.count("*").alias("n_wrong"))
+
+
+def mine_depth_first(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One branch after the other, at most three edges; a branch costs the jobs of a level, so this is for small databases."""
+    return mined(spark, sf_dir, "conv_turns", MINING["conv_turns"][0], 3, traversal="depth", observed=True).patterns()
+
+
 def mine_indexed(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return mined_whole(spark, sf_dir, name, *MINING[name]).patterns()
 
@@ -403,6 +432,7 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
         "path index": ladder.Rungs(use_prob_bound=False),
         "probability bound": ladder.Rungs(),
         "multiplicities": ladder.Rungs(multiplicity_filter=True),
+        "bound by multiplicity": ladder.Rungs(tight_bound=True),
     }
     rows = []
     for name, r in rungs.items():
@@ -551,7 +581,10 @@ QUERIES: dict[str, Query] = {
     **_per(("conv_turns", "order_flow", "vec_sim"), exact_support, "exact_support_"),
     **_per(BUILDERS, esup1, "esup1_"),
     **_per(ESUP2, esup2, "esup2_"),
+    "esup_tree3_user_trans": partial(esup3, "user_trans", False),
+    "esup_triangle_user_trans": partial(esup3, "user_trans", True),
     **_per(LADDER, ladder_report, "ladder_"),
+    "mine_depth_first_conv_turns": mine_depth_first,
     **_per(MINING, mine_indexed, "mine_indexed_"),
     **_per(THREE_EDGES, mine_three_edges, "mine_three_edges_"),
     **_per(("conv_turns", "order_flow"), mine_unscheduled, "mine_unscheduled_"),
@@ -564,7 +597,7 @@ QUERIES: dict[str, Query] = {
         for f in (
             prob_histogram, triple_frequency, triple_ratio, edge_index_after_add, edge_index_after_remove, edge_index_after_update, edge_stats_rollup, edge_stats,
             path_bloom_no_false_negative, path_bloom_fpp, index_memory, toy_worlds, toy_esup, mine_naive_toy, toy_index, support_distribution_conv, esup_routes,
-            bound_soundness, miner_equivalence, cost_table, early_stop_replay, cbr_rank, test_counts, pruning_power, ablation, maximal_patterns, closed_patterns,
+            bound_soundness, tight_bound_soundness, miner_equivalence, cost_table, early_stop_replay, cbr_rank, test_counts, pruning_power, ablation, maximal_patterns, closed_patterns,
             pattern_lattice, top_k_patterns, containing_graphs, replicate_invariance, extend_invariance, assign_by_label, assign_by_vertex_mean, lambda_family,
             random_graphs, esup_sampled_error, mining_quality, stream_session_graphs, stream_index_maintenance,
             exp_shares, exp_copies, exp_new_graphs, exp_accuracy, exp_path_lengths,

@@ -144,6 +144,9 @@ def _sql() -> dict[str, str]:
         out[f"exact_support_{name}"] = f"{database_sql(name)}{_embeddings(2)} SELECT code, round(count(DISTINCT graph_id) / max(n), 6) AS sup FROM embeddings, g_size GROUP BY code"
     for name in c.ESUP2:
         out[f"esup2_{name}"] = f"{database_sql(name)}{_embeddings(2)}{_PAIRS} SELECT code, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size WHERE n_edges = 2 GROUP BY code"
+    for shape, which in (("tree3", "NOT LIKE"), ("triangle", "LIKE")):
+        out[f"esup_{shape}_user_trans"] = f"{database_sql('user_trans')}{_embeddings(3)}{_PAIRS} SELECT code, round(sum(esup) / max(n), 6) AS esup FROM pairs, g_size WHERE n_edges = 3 AND code {which} '%*' GROUP BY code"
+    out["mine_depth_first_conv_turns"] = mining_sql("conv_turns", c.MINING["conv_turns"][0], 3)
     for name, s in c.LADDER.items():
         out[f"ladder_{name}"] = ladder_sql(name, s)
     # connected edge subsets are enumerated up to three edges: event_day and vec_sim have no frequent pattern of more;
@@ -174,6 +177,7 @@ def _sql() -> dict[str, str]:
             SELECT count(*)::BIGINT AS n_keys, sum(k)::BIGINT AS n_postings, round(avg(k) / max(n), 6) AS selectivity, max(k)::BIGINT AS longest, (sum(k) * 16)::BIGINT AS bytes FROM lists, g_size""",
         "path_bloom_no_false_negative": zero("n_denied"),
         "bound_soundness": zero("n_above"),
+        "tight_bound_soundness": zero("n_wrong"),
         "miner_equivalence": zero("n_different"),
         "replicate_invariance": zero("n_different"),
         "extend_invariance": zero("n_different"),
