@@ -1,11 +1,12 @@
 """Passes over whole graphs against the ladder and the matchers, and what the queries write."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from uncertain_patterns import catalogue
 from uncertain_patterns.operators import index as ix
-from uncertain_patterns.operators import ladder, mine, passes, patterns, schedule
+from uncertain_patterns.operators import filters, ladder, mine, passes, patterns, schedule
 from uncertain_patterns.operators.batches import Evaluator
 from uncertain_patterns.plans import staging
 from uncertain_patterns.sources import datagen
@@ -65,3 +66,34 @@ def test_ranks_are_whole_in_every_order(graphs):
         by = 0 * got["rank"] if key is None else (got[key] * (-1 if key == "bound" else 1)).round(9)
         want = got.assign(by=by).sort_values(["pid", "by", "graph_id"]).groupby("pid").cumcount() + 1
         assert (want.sort_index() == got["rank"]).all() and len(got) == len(pairs)
+
+
+def test_filters_have_the_bits_of_the_index(spark, graphs):
+    words = ["", "a", "äö", "next", "abcdefgh", "x" * 31, "x" * 32, "é" * 40]
+    pairs = [(a, b) for a in range(len(words)) for b in range(len(words))]
+    shape = ix.BloomShape.for_rate(0.01)
+    frame = spark.createDataFrame([(k, words[a], words[b]) for k, (a, b) in enumerate(pairs)], "k int, la string, lb string")
+    want = [r["h"] for r in frame.select("k", shape.places("la", "lb").alias("h")).orderBy("k").collect()]
+    assert filters.pair_hashes(words, *np.array(pairs).T, shape.hashes).tolist() == want
+    i = ix.build_index(graphs, fpp=0.4)
+    options = {"max_edges": 3, "plan": "all", "evaluator": "exact"}
+    ours, lists = (mine.indexed(i, 0.04, mine.Options(matcher=m, **options)) for m in ("state", "refine"))
+    asked = lambda m: sorted((patterns.to_text(d.code), d.stage, d.n_edge, d.n_path, d.n_tests, d.n_hosts) for d in m.decisions)
+    assert asked(ours) == asked(lists) and passes.sizes(i) == (i.edges.select("key").distinct().count(), i.edges.count(), ix.index_memory(i).first()["path_bytes"] // 8)
+
+
+def test_waves_over_graphs_decide_as_lists_do(spark):
+    i = ix.build_index(datagen.random_graphs(spark, 500, avg_edges=9, vertex_labels=2, edge_labels=2, seed=8))
+    ours, lists = (mine.indexed(i, 0.03, mine.Options(max_edges=3, matcher=m, observed=True)) for m in ("state", "refine"))
+    assert {(d.code, round(d.esup_low, 9)) for d in ours.frequent()} == {(d.code, round(d.esup_low, 9)) for d in lists.frequent()}
+    assert [(d.code, d.n_edge, d.n_path) for d in ours.decisions] == [(d.code, d.n_edge, d.n_path) for d in lists.decisions]
+    assert max(len(d.code) for d in ours.frequent()) == 3 and any(0 < d.n_tests < d.n_path for d in ours.decisions)
+    quick = mine.indexed(i, 0.03, mine.Options(max_edges=3, complete=False, evaluator="exact"))
+    true = {d.code: d.esup_low for d in mine.indexed(i, 0.03, mine.Options(max_edges=3, plan="all", evaluator="exact")).decisions}
+    assert {d.code for d in quick.frequent()} == {d.code for d in ours.frequent()}
+    assert all(d.esup_low - 1e-9 <= true[d.code] <= d.esup_high + 1e-9 for d in quick.decisions if d.n_tests)
+    assert any(d.frequent and d.n_tests < d.n_path for d in quick.decisions)
+
+
+def test_scheduled_mining_writes_graphs_only(spark, written):
+    assert written(catalogue.QUERIES["mine_indexed_order_flow"], spark) == {"graphs"}
