@@ -97,3 +97,18 @@ def test_waves_over_graphs_decide_as_lists_do(spark):
 
 def test_scheduled_mining_writes_graphs_only(spark, written):
     assert written(catalogue.QUERIES["mine_indexed_order_flow"], spark) == {"graphs"}
+
+
+def test_scan_by_passes_is_the_baseline(spark, graphs, written):
+    i = ix.build_index(graphs)
+    ours, rows = (mine.scan_all(i, 0.04, mine.Options(max_edges=3, matcher=m)) for m in ("state", "refine"))
+    told = lambda m: sorted((patterns.to_text(d.code), d.stage, d.n_tests, d.n_hosts, d.n_sampled, round(d.esup_low, 9)) for d in m.decisions)
+    assert told(ours) == told(rows) and max(len(d.code) for d in ours.frequent()) > 1
+    few = mine.scan_all(i, 0.3, mine.Options(max_edges=2), singles=False)
+    every = mine.scan_all(i, 0.3, mine.Options(max_edges=2))
+    assert few.n_others and (few.tests(), few.n_candidates()) == (every.tests(), len(every.decisions))
+    assert [d.code for d in few.frequent()] == [d.code for d in every.frequent()]
+
+
+def test_thresholds_write_graphs_only(spark, written):
+    assert written(catalogue.QUERIES["exp_threshold_cust_net"], spark) == {"graphs"}
