@@ -112,3 +112,14 @@ def test_scan_by_passes_is_the_baseline(spark, graphs, written):
 
 def test_thresholds_write_graphs_only(spark, written):
     assert written(catalogue.QUERIES["exp_threshold_cust_net"], spark) == {"graphs"}
+
+
+def test_new_graphs_write_graphs_only(spark, written):
+    assert written(catalogue.exp_new_graphs, spark) == {"graphs"}
+
+
+def test_copies_and_unions_keep_whole_graphs(spark, graphs):
+    both = datagen.union(datagen.replicate(graphs, 2), datagen.random_graphs(spark, 5, first_id=1000))
+    assert both.rows.count() == both.size() == 125
+    flat = both.rows.select("graph_id", F.inline("edges")).select(both.labelled.columns)
+    assert flat.exceptAll(both.labelled).isEmpty() and both.labelled.exceptAll(flat).isEmpty()
