@@ -1,15 +1,17 @@
 """Passes over whole graphs against the ladder and the matchers, and what the queries write."""
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from uncertain_patterns import catalogue
 from uncertain_patterns.operators import index as ix
-from uncertain_patterns.operators import filters, ladder, mine, passes, patterns, schedule
+from uncertain_patterns.operators import batches, filters, ladder, mine, passes, patterns, schedule, support
 from uncertain_patterns.operators.batches import Evaluator
 from uncertain_patterns.plans import staging
 from uncertain_patterns.sources import datagen
+from uncertain_patterns.sources.builders import literal
 
 SF = "/root/testdata/sf0.001"
 
@@ -123,3 +125,27 @@ def test_copies_and_unions_keep_whole_graphs(spark, graphs):
     assert both.rows.count() == both.size() == 125
     flat = both.rows.select("graph_id", F.inline("edges")).select(both.labelled.columns)
     assert flat.exceptAll(both.labelled).isEmpty() and both.labelled.exceptAll(flat).isEmpty()
+
+
+def test_unions_of_many_sets_are_summed_at_once(monkeypatch):
+    rng = np.random.default_rng(5)
+    p = rng.uniform(0.05, 1, 12)
+    for x in (2, 5, 8):
+        sets = np.stack([np.stack([rng.choice(12, 3, replace=False) for _ in range(x)]) for _ in range(40)])
+        monkeypatch.setattr(batches, "TERMS_AT_ONCE", 1000)
+        got, overlap = batches._any_of(sets, p)
+        want = [support.exact_factor(frozenset(frozenset(map(int, s)) for s in g), p) for g in sets]
+        assert np.allclose(got, want, atol=1e-12) and overlap.tolist() == [len(np.unique(g)) < 3 * x for g in sets]
+
+
+def test_stars_need_no_evaluator(spark, monkeypatch):
+    star = [(1, k, 1, k + 1, "e", 0.2 * k) for k in range(1, 5)]
+    i = ix.build_index(literal(spark, [(1, 1, "A"), *((1, k, "B") for k in range(2, 6))], star), summary="exact")
+    edges = pa.array([[r.asDict() for r in i.rows.first()["edges"]]], pa.list_(pa.struct([("eid", pa.int32()), ("src", pa.int64()), ("dst", pa.int64()), ("label", pa.string()), ("p", pa.float64()), ("lu", pa.string()), ("lv", pa.string())])))
+    batch = batches.Batch(pa.RecordBatch.from_arrays([pa.array([1]), edges], names=["graph_id", "edges"]))
+    monkeypatch.setattr(Evaluator, "__call__", lambda *a: pytest.fail("evaluated one by one"))
+    (code,) = [c for _, c in patterns.grow({0: patterns.single_edge(("A", "B", "e"))}, [("A", "B", "e")]) if list(patterns.labels(c).values()).count("B") == 2]
+    _, x, esup, route, _ = batch.supports(code, batch.sets(code, True), Evaluator(0.1, "exact"))
+    none = np.prod([1 - 0.2 * k for k in range(1, 5)])
+    assert x.tolist() == [6] and route.tolist() == ["exact"]
+    assert esup[0] == pytest.approx(1 - none - sum(0.2 * k * none / (1 - 0.2 * k) for k in range(1, 5)))
